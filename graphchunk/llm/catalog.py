@@ -3,11 +3,15 @@
 from __future__ import annotations
 
 from .mixing import op4_source_mix
+from .near_dups import op3_simhash_bktree
+from .quality_rules import op7_robust_outliers
 from .sharding import op10_feistel_sharding
 
 
 def queries():
     return {
+        "op3_simhash_bktree": op3_simhash_bktree,
+        "op7_robust_outliers": op7_robust_outliers,
         "op4_source_mix": op4_source_mix,
         "op10_feistel_sharding": op10_feistel_sharding,
     }
