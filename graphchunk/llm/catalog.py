@@ -4,15 +4,21 @@ from __future__ import annotations
 
 from .mixing import op4_source_mix
 from .near_dups import op3_simhash_bktree
+from .neighbours import op9_projection_forest
 from .quality_rules import op7_robust_outliers
 from .sharding import op10_feistel_sharding
+from .substring_dedup import op2_debruijn_dedup
+from .warc import op5_warc_zstd
 
 
 def queries():
     return {
+        "op2_debruijn_dedup": op2_debruijn_dedup,
         "op3_simhash_bktree": op3_simhash_bktree,
         "op7_robust_outliers": op7_robust_outliers,
         "op4_source_mix": op4_source_mix,
+        "op5_warc_zstd": op5_warc_zstd,
+        "op9_projection_forest": op9_projection_forest,
         "op10_feistel_sharding": op10_feistel_sharding,
     }
 

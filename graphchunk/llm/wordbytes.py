@@ -28,11 +28,17 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
+_POWERS: dict[int, np.ndarray] = {}
+
+
 def powers(base: np.uint64, n: int) -> np.ndarray:
-    """base**0 ... base**n modulo 2^64."""
-    out = np.full(n + 1, base, dtype=U)
-    out[0] = 1
-    return np.multiply.accumulate(out, dtype=U)
+    """base**0 ... base**n modulo 2^64; the longest table of each base is kept for the next batch."""
+    held = _POWERS.get(int(base))
+    if held is None or len(held) <= n:
+        held = np.full(n + 1 + n // 4, base, dtype=U)
+        held[0] = 1
+        _POWERS[int(base)] = held = np.multiply.accumulate(held, dtype=U)
+    return held[: n + 1]
 
 
 def inverse(base: np.uint64) -> np.uint64:
@@ -97,7 +103,7 @@ class Words:
         return np.repeat(np.arange(len(self.first) - 1), self.count())
 
 
-def spans(column: pa.Array, most: int = 8 << 20):
+def spans(column: pa.Array, most: int = 2 << 20):
     """(start, length) of runs of texts that have at most ``most`` bytes together (one text at least)."""
     sizes = pc.binary_length(column).fill_null(0).to_numpy(zero_copy_only=False)
     at, held = 0, 0
