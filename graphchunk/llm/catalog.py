@@ -5,6 +5,7 @@ from __future__ import annotations
 from .mixing import op4_source_mix
 from .near_dups import op3_simhash_bktree
 from .neighbours import op9_projection_forest
+from .packing import op8_pattern_packing
 from .quality_rules import op7_robust_outliers
 from .sharding import op10_feistel_sharding
 from .substring_dedup import op2_debruijn_dedup
@@ -18,6 +19,7 @@ def queries():
         "op7_robust_outliers": op7_robust_outliers,
         "op4_source_mix": op4_source_mix,
         "op5_warc_zstd": op5_warc_zstd,
+        "op8_pattern_packing": op8_pattern_packing,
         "op9_projection_forest": op9_projection_forest,
         "op10_feistel_sharding": op10_feistel_sharding,
     }
