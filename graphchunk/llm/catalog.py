@@ -9,11 +9,13 @@ from .packing import op8_pattern_packing
 from .quality_rules import op7_robust_outliers
 from .sharding import op10_feistel_sharding
 from .substring_dedup import op2_debruijn_dedup
+from .toxicity import op1_toxicity_lexicon
 from .warc import op5_warc_zstd
 
 
 def queries():
     return {
+        "op1_toxicity_lexicon": op1_toxicity_lexicon,
         "op2_debruijn_dedup": op2_debruijn_dedup,
         "op3_simhash_bktree": op3_simhash_bktree,
         "op7_robust_outliers": op7_robust_outliers,
