@@ -77,6 +77,10 @@ def source_targets(sizes: DataFrame, weights: tuple[float, ...] = WEIGHTS, share
     return t.select("source", "ord", "source_size", target.alias("target"))
 
 
+def _row_hash(seed: int) -> Column:
+    return F.xxhash64(F.lit(seed), "doc_id", "text")
+
+
 def mix(
     docs: DataFrame,
     weights: tuple[float, ...] = WEIGHTS,
@@ -86,14 +90,14 @@ def mix(
     shard_words: int = 2_000_000,
     seed: int = 17,
 ) -> DataFrame:
-    """Per document: doc_id, source, size, source_size, target, taken, quota (blocks of its shard), passes.
+    """Per document: doc_id, source, size, source_size, target, taken, quota (blocks of its shard), passes, row_hash.
 
     A shard holds about ``shard_words`` words of one source, so a source with a third of all rows has a third of the
     shards.  Within a shard the documents stand in an order given by a seeded hash.  The shard's quota of
     ``block_words``-word blocks is read off that order from its start, again from the start when its end is passed;
     since a target is at most ``most`` times its source's size no document is taken more often than that.
     """
-    rows = docs.select(F.col("doc_id"), F.col("source"), word_count(F.col("text")).alias("size"), F.xxhash64(F.lit(seed), "doc_id", "text").alias("_h"))
+    rows = docs.select(F.col("doc_id"), F.col("source"), word_count(F.col("text")).alias("size"), _row_hash(seed).alias("_h"))
     per_source = rows.groupBy("source").agg(F.sum("size").alias("source_size"))
     targets = source_targets(per_source, weights, share, most)
     # whole blocks: the remainder of the pot (less than a block per source) is given up
@@ -116,10 +120,32 @@ def mix(
     left = wanted - whole * F.col("shard_size")
     part = F.greatest(F.lit(0), F.least(F.col("size"), left - F.col("_start"))).cast("long")
     out = joined.withColumn("_start", start).withColumn("passes", whole).withColumn("taken", F.col("size") * F.col("passes") + part)
-    return out.select("doc_id", "source", "size", "source_size", F.col("target").cast("double").alias("target"), "taken", "quota", "passes")
+    return out.select("doc_id", "source", "size", "source_size", F.col("target").cast("double").alias("target"), "taken", "quota", "passes", F.col("_h").alias("row_hash"))
 
 
 def op4_source_mix(spark, sf_dir):
     """Query: the mix over all documents."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return mix(docs).select("doc_id", "size", "source_size", "target", "taken")
+
+
+def mixed(docs: DataFrame, seed: int = 17, **options) -> DataFrame:
+    """The documents of the mix: each as often as it is taken; the one at a quota's end only with its first words."""
+    same = Window.partitionBy("row_hash").orderBy("doc_id")
+    decided = mix(docs, seed=seed, **options).select("row_hash", "size", "taken", "passes", F.row_number().over(same.orderBy("doc_id", "taken")).alias("copy"))
+    rows = docs.select(F.struct(*[F.col(c) for c in docs.columns]).alias("_row"), _row_hash(seed).alias("row_hash"), "doc_id").withColumn("copy", F.row_number().over(same)).drop("doc_id")
+    joined = rows.join(decided, ["row_hash", "copy"])
+    part = F.col("taken") - F.col("passes") * F.col("size")
+    takes = F.concat(F.array_repeat(F.col("size"), F.col("passes").cast("int")), F.when(part > 0, F.array(part)).otherwise(F.array().cast("array<bigint>")))
+    each = joined.where("taken > 0").withColumn("_words", F.explode(takes))
+    beginning = F.call_function("regexp_extract", F.col("_row.text"), F.concat(F.lit(r"^([\x20\x09-\x0D]*" + WORD + r"){"), F.col("_words"), F.lit("}")), F.lit(0))
+    text = F.when(F.col("_words") < F.col("size"), beginning).otherwise(F.col("_row.text"))
+    out = each.withColumn("_row", F.col("_row").withField("text", text))
+    if "n_chars" in docs.columns:
+        out = out.withColumn("_row", F.when(F.col("_words") < F.col("size"), F.col("_row").withField("n_chars", F.length("_row.text").cast(docs.schema["n_chars"].dataType))).otherwise(F.col("_row")))
+    return out.select("_row.*")
+
+
+def mixing_stage(spark, docs, sf_dir):
+    """Pipeline stage: the documents of the mix."""
+    return mixed(docs)

@@ -23,12 +23,16 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators.components import connected_components
 from ..plans.storage import discard, materialise
+from .substring_dedup import bitset, marked
+from .wordbytes import mix64
 
 U = np.uint64
 BITS = 64
@@ -76,7 +80,11 @@ class BKTree:
     """A BK-tree over distinct fingerprints whose leaves hold up to ``leaf`` of them, searched by many queries at once."""
 
     def __init__(self, fps: np.ndarray, leaf: int = 48):
-        self.fps, self.leaf = fps, leaf
+        self.fps, self.leaf = fps.reshape(len(fps), -1), leaf  # one row of 64-bit words per fingerprint
+
+    def distance(self, many: np.ndarray, one: np.ndarray) -> np.ndarray:
+        """Hamming distances, as numbers that can be subtracted."""
+        return np.bitwise_count(self.fps[many] ^ self.fps[one]).sum(-1, dtype=np.int16)
 
     def links(self, radius: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         """Pairs (positions of pivots, positions of queries) within ``radius``; every linked pair occurs at least once."""
@@ -87,26 +95,26 @@ class BKTree:
             if len(nodes) <= self.leaf:
                 for at in range(0, len(queries), 1 << 14):
                     q = queries[at : at + (1 << 14)]
-                    near = np.bitwise_count(self.fps[nodes][:, None] ^ self.fps[q][None, :]) <= radius
+                    near = self.distance(nodes[:, None], q[None, :]) <= radius
                     a, b = np.nonzero(near)
                     yield nodes[a], q[b]
                 continue
             pivot, rest = nodes[0], nodes[1:]
-            to_query = np.bitwise_count(self.fps[queries] ^ self.fps[pivot]).astype(np.int16)
+            to_query = self.distance(queries, pivot)
             hit = queries[to_query <= radius]
             yield np.full(len(hit), pivot), hit
-            edge = np.bitwise_count(self.fps[rest] ^ self.fps[pivot])
+            edge = self.distance(rest, pivot)
             order = np.argsort(edge, kind="stable")
             cuts = np.flatnonzero(np.diff(edge[order])) + 1
             for child in np.split(rest[order], cuts):
-                length = int(np.bitwise_count(self.fps[child[0]] ^ self.fps[pivot]))
+                length = int(self.distance(child[0], pivot))
                 follow = queries[np.abs(to_query - length) <= radius]
                 if len(follow):
                     todo.append((child, follow))
 
 
 def forest(fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Links of a spanning forest of the graph in which fingerprints within ``radius`` are linked."""
+    """Links (positions, positions) of a spanning forest of the graph in which fingerprints within ``radius`` are linked."""
     root = np.arange(len(fps))
 
     def settle() -> None:
@@ -126,7 +134,7 @@ def forest(fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
             np.minimum.at(root, hi, lo)
             settle()
     other = np.flatnonzero(root != np.arange(len(fps)))
-    return fps[root[other]], fps[other]
+    return root[other], other
 
 
 def _bit_blocks(bits: list[int], parts: int) -> list[list[int]]:
@@ -175,37 +183,35 @@ def links(distinct: DataFrame, radius: int, shard: int = 20_000) -> DataFrame:
     return _by_sorted_key(filed(distinct, radius, shard), radius).distinct()
 
 
-def _by_sorted_key(keyed: DataFrame, radius: int) -> DataFrame:
-    """Runs the trees shard by shard over partitions sorted by key: one Arrow stream, not one call per key."""
+def _by_sorted_key(keyed: DataFrame, radius: int, words: tuple[str, ...] = ("fp",), node: str = "fp") -> DataFrame:
+    """Runs the trees shard by shard over partitions sorted by key: one Arrow stream, not one call per key.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held_keys, held = [], []
+    Columns: key, the fingerprint's words, and the long that names the fingerprint in the links (a, b).
+    """
 
-        def emit(fps: list[np.ndarray]) -> pa.RecordBatch:
-            a, b = forest(np.unique(np.concatenate(fps)).view(U), radius)
-            return pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(b.view(np.int64))], names=["a", "b"])
+    def emit(held: list[np.ndarray]) -> pa.RecordBatch:
+        shard = np.unique(np.concatenate(held), axis=0)
+        a, b = forest(shard[:, 1:].view(U), radius)
+        return pa.RecordBatch.from_arrays([pa.array(shard[a, 0]), pa.array(shard[b, 0])], names=["a", "b"])
 
-        out_a, out_b, n = [], [], 0
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        current, held = None, []
         for batch in batches:
-            keys = batch.column("h").to_numpy()
-            fps = batch.column("fp").to_numpy()
-            cuts = np.flatnonzero(np.diff(keys)) + 1
-            for i, part in enumerate(np.split(np.arange(len(keys)), cuts)):
-                if not len(part):
-                    continue
-                if held_keys and held_keys[0] != keys[part[0]]:
+            if not batch.num_rows:
+                continue
+            table = np.stack([c.to_numpy() for c in batch.columns], axis=1)
+            cuts = np.flatnonzero(np.diff(table[:, 0])) + 1
+            for part in np.split(table, cuts):
+                if current != part[0, 0]:
                     if sum(map(len, held)) > 1:
-                        r = emit(held)
-                        if r.num_rows:
-                            yield r
-                    held_keys, held = [], []
-                held_keys = [keys[part[0]]]
-                held.append(fps[part])
+                        yield emit(held)
+                    current, held = part[0, 0], []
+                held.append(part[:, 1:])
         if sum(map(len, held)) > 1:
             yield emit(held)
 
     # keys that meet in one hash only widen a shard; links are tested on the fingerprints themselves
-    hashed = keyed.select(F.xxhash64("key").alias("h"), "fp")
+    hashed = keyed.select(F.xxhash64("key").alias("h"), F.col(node).alias("node"), *[F.col(w).alias(f"w{i}") for i, w in enumerate(words)])
     return hashed.repartition("h").sortWithinPartitions("h").mapInArrow(run, "a long, b long")
 
 
@@ -227,3 +233,61 @@ def op3_simhash_bktree(spark, sf_dir):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     out = near_duplicates(docs)
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+WIDE = 4
+WIDE_WORDS = tuple(f"f{i}" for i in range(WIDE))
+
+
+def wide_fingerprint(text: bytes, width: int) -> list[int]:
+    """A SimHash of WIDE * 64 bits: each word of it takes another mix of the shingle hashes."""
+    h = shingle_hashes(text, width)
+    return [majority(mix64(h ^ U(i * 0x1F123BB5159A55E5))) for i in range(WIDE)]
+
+
+def similar_groups(docs: DataFrame, width: int = 5, radius: int = 42, tables: int = 64, bits: int = 5) -> tuple[DataFrame, DataFrame]:
+    """Whole rows (uid, _row), and the group of similar texts of each (uid, group).
+
+    Texts whose shingle sets have a Jaccard similarity of 0.8 differ in about 39 of the 256 bits, and ``radius`` is set
+    accordingly.  At that distance blocks can no longer be asked to agree for certain, so keys are ``tables`` selections of
+    4 * ``bits`` bits: a pair at similarity 0.8 shares one with probability 0.9, at 0.85 0.98, at 0.9 0.999.  Within a key, BK-trees
+    as above.
+    """
+    rows = docs.select(F.monotonically_increasing_id().alias("uid"), F.struct(*[F.col(c) for c in docs.columns]).alias("_row"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = pc.struct_field(batch.column(1), "text")
+            found = np.array([wide_fingerprint(t.as_py().encode() if t.is_valid else b"", width) for t in texts], U).reshape(-1, WIDE).view(np.int64)
+            yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(np.ascontiguousarray(found[:, i])) for i in range(WIDE))], names=["uid", "_row", *WIDE_WORDS])
+
+    schema = T.StructType([*rows.schema.fields, *(T.StructField(w, T.LongType()) for w in WIDE_WORDS)])
+    kept = materialise(rows.mapInArrow(run, schema), "similar-rows")
+    prints = kept.select("uid", F.xxhash64(*WIDE_WORDS).alias("node"), *WIDE_WORDS)
+    distinct = prints.select("node", *WIDE_WORDS).distinct()
+    places = 64 // bits
+    mask = F.lit((1 << bits) - 1).cast("long")
+    picks = []
+    for t in range(tables):
+        at = [bits * ((t * (2 * i + 1) + (t // places) * (i + 1)) % places) for i in range(WIDE)]
+        value = F.lit(t).cast("long")
+        for w, shift in zip(WIDE_WORDS, at):
+            value = F.shiftleft(value, bits).bitwiseOR(F.shiftrightunsigned(w, shift).bitwiseAND(mask))
+        picks.append(value)
+    filed_by = distinct.select(F.explode(F.array(*picks)).alias("key"), "node", *WIDE_WORDS)
+    found = materialise(_by_sorted_key(filed_by, radius, WIDE_WORDS, "node").distinct(), "similar-links")
+    groups = connected_components(found.select(F.col("a").alias("src"), F.col("b").alias("dst")))
+    named = prints.select("uid", "node").join(groups.select(F.col("v").alias("node"), "label"), "node", "left")
+    return kept.select("uid", "_row"), named.select("uid", F.coalesce("label", "node").alias("group"))
+
+
+def near_dup_stage(spark, docs, sf_dir):
+    """Pipeline stage: of each group of similar texts the document with the smallest doc_id stays."""
+    rows, groups = similar_groups(docs)
+    numbered = groups.join(rows.select("uid", F.col("_row.doc_id").alias("id")), "uid")
+    stays = numbered.groupBy("group").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "uid")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    gone = materialise(numbered.join(stays, "group").where(F.col("uid") != F.col("first.uid")).select(F.col("uid").alias("doc"), F.lit(0).cast("long").alias("th")), "similar-gone")
+    bits = materialise(bitset(gone), "similar-bits")
+    keyed = rows.select(F.col("uid").alias("doc"), F.lit(0).cast("long").alias("th"), "_row")
+    kept = marked(keyed, bits, False).unionByName(marked(keyed, bits, True).join(gone, ["doc", "th"], "left_anti").select("doc", "th", "_row"))
+    return kept.select("_row.*")
