@@ -5,15 +5,222 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from . import oracles
+from .operators import components as cc
+from .operators import labelprop, partition, programs, quality, relational, stats, sweeps
+from .operators.labelprop import Config
+from .plans import memory, overlap
+from .sources import graphs
+
+Query = Callable[[SparkSession, str], DataFrame]
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    """Communities of the planted customer graph: concurrent chunks, exchange after every second local pass."""
+    edges = graphs.planted_customers(spark, sf_dir)
+    return labelprop.run(edges, Config(chunks=4, local_cap=2, schedule="concurrent", max_iter=10)).labels
+
+
+def _rounded(df: DataFrame, digits: int = 6) -> DataFrame:
+    return df.select(*[F.round(c, digits).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes])
+
+
+def _edges(name: str) -> Query:
+    return lambda s, d: graphs.build(s, d, name)
+
+
+def _profile(name: str) -> Query:
+    return lambda s, d: _rounded(stats.profile(graphs.build(s, d, name)))
+
+
+def _chunks(name: str, strategy: str, chunks: int) -> Query:
+    def query(s, d):
+        return partition.assign(None, graphs.vertices(graphs.build(s, d, name)), chunks, strategy).select("v", "chunk")
+
+    return query
+
+
+def _report(name: str, strategy: str, chunks: int) -> Query:
+    def query(s, d):
+        e = graphs.build(s, d, name)
+        return partition.report(e, partition.assign(e, graphs.vertices(e), chunks, strategy))
+
+    return query
+
+
+def _propagated(name: str, config: Config, start: str | None = None) -> Query:
+    def query(s, d):
+        e = graphs.build(s, d, name)
+        seeds = graphs.vertices(e).select("v", F.expr(start).cast("long").alias("label")) if start else None
+        return labelprop.run(e, config, start=seeds).labels
+
+    return query
+
+
+#: name: (graph, strategy, chunks, local cap, sweeps, batches, schedule)
+RUNS = {
+    "lp_baseline_batches": ("planted", "random", 1, 1, 3, 2, "sequential"),
+    "lp_sync_one_sweep": ("planted", "random", 1, 1, 1, 1, "sequential"),
+    "lp_chunked_vb_3_2": ("planted", "vertex_block", 3, 2, 1, 2, "sequential"),
+    "lp_chunked_eb_3_2": ("planted", "edge_block", 3, 2, 1, 2, "sequential"),
+    "lp_chunked_rnd_3_2": ("planted", "random", 3, 2, 1, 2, "sequential"),
+    "lp_concurrent_4_2": ("planted", "edge_block", 4, 2, 2, 2, "concurrent"),
+    "lp_concurrent_links_5_3": ("links", "edge_block", 5, 3, 2, 2, "concurrent"),
+    "lp_weighted": ("nations", "edge_block", 2, 1, 2, 2, "sequential"),
+}
+
+
+def _truth(s, d):
+    return s.read.parquet(f"{d}/customer.parquet").select(F.col("c_custkey").alias("v"), F.col("c_nationkey").cast("long").alias("label"))
+
+
+def _other(s, d):
+    return s.read.parquet(f"{d}/customer.parquet").select(F.col("c_custkey").alias("v"), (F.col("c_custkey") % 25).alias("label"))
+
+
+def _placements_agree(s: SparkSession, d: str) -> DataFrame:
+    """Labels of the concurrent run: adjacency resident in the fast tier, labels and halo sent by chunk."""
+    e = graphs.build(s, d, "links")
+    placed = partition.assign(e, graphs.vertices(e), 3, "edge_block")
+    return labelprop.run(e, Config(chunks=3, local_cap=1, max_iter=1, batches=2, schedule="concurrent"), placed=placed).labels
+
+
+def _worker_split(s: SparkSession, d: str) -> DataFrame:
+    cases = [(68, 1, 4.0, 1.0), (68, 34, 1.0, 1.0), (8, 2, 3.0, 1.0), (8, 7, 0.1, 9.0)]
+    rows = [(*c, overlap.split(*c, "published"), overlap.split(*c, "balanced")) for c in cases]
+    return s.createDataFrame(rows, "total int, t_copy int, work_s double, copy_s double, published int, balanced int")
+
+
+def _pagerank(name: str, iterations: int, chunks: int = 1) -> Query:
+    def query(s, d):
+        e = graphs.build(s, d, name)
+        out = programs.run(programs.PageRank(), e, graphs.vertices(e), chunks, 1, iterations)
+        return out.values.select("v", F.round("value", 9).alias("value"))
+
+    return query
+
+
+def _kcore(name: str, chunks: int = 1, cap: int = 1) -> Query:
+    def query(s, d):
+        e = graphs.build(s, d, name)
+        return programs.run(programs.KCore(), e, graphs.vertices(e), chunks, cap, 60).values
+
+    return query
+
+
+def _components(s, d):
+    return cc.connected_components(graphs.build(s, d, "links").select("src", "dst"))
+
+
+def _bfs(s, d):
+    e = graphs.build(s, d, "links")
+    return stats.bfs(e, e.agg(F.min("src").alias("v"))).select("v", F.col("depth").cast("long").alias("depth"))
+
+
+def _async(s, d):
+    e = graphs.build(s, d, "planted")
+    return labelprop.run(e, Config(chunks=4, local_cap=2, schedule="concurrent", order="async", max_iter=3)).labels
+
+
+def _explicit(s, d):
+    e = graphs.build(s, d, "planted")
+    return partition.explicit(e, graphs.vertices(e), 4, rounds=2).select("v", "chunk")
+
+
+def _min_chunks(s, d):
+    e = graphs.build(s, d, "docword")
+    v = graphs.vertices(e)
+    placement = memory.Placement("labels_and_chunk", labels=True, chunk_graph=True)
+    rows = []
+    for p in ("vertex_block", "edge_block"):
+        plan = memory.plan(e, v, 1_000_000, placement, p, most=64)
+        rows.append((p, plan.chunks, plan.heaviest, plan.fast_bytes, plan.fits))
+    return s.createDataFrame(rows, "partition string, chunks int, heaviest long, fast_bytes long, fits boolean")
+
+
+def _history(s, d):
+    e = graphs.build(s, d, "planted")
+    return programs.history_propagation(e, graphs.vertices(e), 3, 2).select("v", "label")
+
+
+def _overlapping(s, d):
+    e = graphs.build(s, d, "links")
+    return programs.overlapping_propagation(e, graphs.vertices(e), 2, passes=2)
+
+
+def _grid(s, d):
+    return sweeps.partition_iters(s, d, ("planted",), (0,))
+
+
+def _sql_report(s, d):
+    e = graphs.build(s, d, "planted")
+    e.createOrReplaceTempView("gc_edges")
+    _truth(s, d).createOrReplaceTempView("gc_labels")
+    return s.sql("SELECT a.label, count(DISTINCT src) AS members, sum(CASE WHEN a.label = b.label THEN 1 ELSE 0 END) AS inside FROM gc_edges JOIN gc_labels a ON a.v = src JOIN gc_labels b ON b.v = dst GROUP BY a.label")
 
 
-def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+def queries() -> dict[str, Query]:
+    out: dict[str, Query] = {"flagship": flagship}
+    for name in graphs.GRAPHS:
+        out[f"edges_{name}"] = _edges(name)
+        out[f"profile_{name}"] = _profile(name)
+    for strategy in ("vertex_block", "edge_block", "random"):
+        out[f"chunks_{strategy}"] = _chunks("docword", strategy, 5)
+        out[f"chunk_report_{strategy}"] = _report("docword", strategy, 5)
+    for name, (g, strategy, chunks, cap, n, batches, schedule) in RUNS.items():
+        out[name] = _propagated(g, Config(chunks, cap, strategy, schedule, "sync" if batches == 1 else "batches", batches, max_iter=n))
+    out["lp_sides"] = _propagated("custsupp", Config(1, 1, "random", order="sides", max_iter=2))
+    out["lp_seeded"] = _propagated("planted", Config(1, 1, "random", batches=2, max_iter=2), "v % 25")
+    out |= {
+        "modularity": lambda s, d: _rounded(quality.modularity(graphs.build(s, d, "planted"), _truth(s, d))),
+        "mixing": lambda s, d: _rounded(quality.mixing(graphs.build(s, d, "planted"), _truth(s, d))),
+        "conductance": lambda s, d: _rounded(quality.conductance(graphs.build(s, d, "planted"), _truth(s, d))),
+        "community_profile": lambda s, d: _rounded(quality.community_profile(graphs.build(s, d, "planted"), _truth(s, d))),
+        "nmi": lambda s, d: _rounded(quality.nmi(_truth(s, d), _other(s, d))),
+        "rand_index": lambda s, d: _rounded(quality.rand_index(_truth(s, d), _other(s, d))),
+        "placement_equivalence": _placements_agree,
+        "worker_split_trace": _worker_split,
+        "min_chunks_plan": _min_chunks,
+        "pagerank": _pagerank("links", 5),
+        "pagerank_chunked": _pagerank("links", 2, 3),
+        "kcore": _kcore("planted"),
+        "kcore_chunked": _kcore("planted", 3, 3),
+        "components": _components,
+        "bfs": _bfs,
+        "lp_async": _async,
+        "lp_explicit_partition": _explicit,
+        "lp_history": _history,
+        "lp_overlapping": _overlapping,
+        "sweep_partition_iters": _grid,
+        "q_sql_report": _sql_report,
+    }
+    out |= {name: (lambda s, d, f=f: f(s, d)) for name, (f, _) in relational.QUERIES.items()}
+    return out
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    out: dict[str, str] = {}
+    for name in graphs.GRAPHS:
+        out[f"edges_{name}"] = oracles.edges(name)
+        out[f"profile_{name}"] = oracles.profile(name)
+    for strategy in ("vertex_block", "edge_block", "random"):
+        out[f"chunks_{strategy}"] = f"{oracles.graph('docword')} {oracles.chunk_of(strategy, 5)}"
+        out[f"chunk_report_{strategy}"] = oracles.chunk_report("docword", strategy, 5)
+    for name, (g, strategy, chunks, cap, n, batches, schedule) in RUNS.items():
+        out[name] = oracles.propagation(g, strategy, chunks, cap, n, batches, schedule=schedule)
+    out["lp_sides"] = oracles.propagation("custsupp", "random", 1, 1, 2, 2, where="sides")
+    out["lp_seeded"] = oracles.propagation("planted", "random", 1, 1, 2, 2, start="v % 25")
+    out["placement_equivalence"] = oracles.propagation("links", "edge_block", 3, 1, 1, 2, schedule="concurrent")
+    out |= oracles.QUALITY
+    out["worker_split_trace"] = """SELECT CAST(total AS INTEGER) AS total, CAST(t AS INTEGER) AS t_copy, w AS work_s, c AS copy_s,
+      CAST(greatest(1, least(total - 1, floor(total * (t * c) / ((total - t) * w)))) AS INTEGER) AS published, CAST(greatest(1, least(total - 1, floor(total * (t * c) / (t * c + (total - t) * w)))) AS INTEGER) AS balanced
+      FROM (VALUES (68, 1, 4.0::DOUBLE, 1.0::DOUBLE), (68, 34, 1.0, 1.0), (8, 2, 3.0, 1.0), (8, 7, 0.1, 9.0)) x(total, t, w, c)"""
+    out["pagerank"] = oracles.pagerank("links", 5)
+    out["kcore"] = out["kcore_chunked"] = oracles.coreness("planted")
+    out["components"] = oracles.components("links")
+    out["bfs"] = oracles.bfs("links", "SELECT min(src) FROM E")
+    out["q_sql_report"] = f"{oracles.graph('planted')}, {oracles.TRUTH} SELECT CAST(a.label AS BIGINT) AS label, count(DISTINCT src) AS members, count(*) FILTER (a.label = b.label) AS inside FROM E JOIN T a ON a.v = src JOIN T b ON b.v = dst GROUP BY a.label"
+    out |= {name: sql for name, (_, sql) in relational.QUERIES.items() if sql}
+    return out
