@@ -168,7 +168,7 @@ def queries() -> dict[str, Query]:
         out[f"profile_{name}"] = _profile(name)
     for strategy in ("vertex_block", "edge_block", "random"):
         out[f"chunks_{strategy}"] = _chunks("docword", strategy, 5)
-        out[f"chunk_report_{strategy}"] = _report("docword", strategy, 5)
+        out[f"chunk_report_{strategy}"] = _report("links", strategy, 5)
     for name, (g, strategy, chunks, cap, n, batches, schedule) in RUNS.items():
         out[name] = _propagated(g, Config(chunks, cap, strategy, schedule, "sync" if batches == 1 else "batches", batches, max_iter=n))
     out["lp_sides"] = _propagated("custsupp", Config(1, 1, "random", order="sides", max_iter=2))
@@ -207,7 +207,7 @@ def oracle_sql() -> dict[str, str]:
         out[f"profile_{name}"] = oracles.profile(name)
     for strategy in ("vertex_block", "edge_block", "random"):
         out[f"chunks_{strategy}"] = f"{oracles.graph('docword')} {oracles.chunk_of(strategy, 5)}"
-        out[f"chunk_report_{strategy}"] = oracles.chunk_report("docword", strategy, 5)
+        out[f"chunk_report_{strategy}"] = oracles.chunk_report("links", strategy, 5)
     for name, (g, strategy, chunks, cap, n, batches, schedule) in RUNS.items():
         out[name] = oracles.propagation(g, strategy, chunks, cap, n, batches, schedule=schedule)
     out["lp_sides"] = oracles.propagation("custsupp", "random", 1, 1, 2, 2, where="sides")

@@ -7,7 +7,7 @@ start of the sweep; one exchange of labels per sweep is the only shuffle, as adj
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -133,9 +133,31 @@ def routes(edges: DataFrame, placed: DataFrame) -> DataFrame:
     return edges.join(placed.select(F.col("v").alias("src"), "chunk"), "src").select("chunk", F.col("dst").alias("u")).union(placed.select("chunk", F.col("v").alias("u"))).distinct()
 
 
+def _chunk_work(c: Config, sweep: int, damped: bool):
+    """One chunk's local passes as a cogroup function of (key, adjacency rows, labels read)."""
+    cap = c.local_cap or 10_000
+
+    def work(key: tuple, rows: pd.DataFrame, halo: pd.DataFrame) -> pd.DataFrame:
+        chunk = int(key[0])
+        if not len(rows):
+            return pd.DataFrame({"v": pd.Series(dtype="int64"), "label": pd.Series(dtype="int64"), "was": pd.Series(dtype="int64"), "passes": pd.Series(dtype="int32")})
+        halo = halo.sort_values("u")
+        ids, labels = halo["u"].to_numpy(), halo["label"].to_numpy().copy()
+        n = rows["dst"].map(len).to_numpy()
+        g = kernels.Csr.of(np.repeat(rows["v"].to_numpy(), n), np.concatenate(rows["dst"].to_numpy()), np.concatenate(rows["w"].to_numpy()), ids)
+        at, was, passes = np.searchsorted(ids, np.sort(rows["v"].to_numpy())), labels.copy(), 0
+        if not damped or (chunk + sweep) % 2:
+            for k in range(cap):
+                passes += 1
+                if not kernels.local_pass(g, labels, at, c.order, c.batches, c.tie, c.seed, (sweep * c.chunks + chunk) * cap + k):
+                    break
+        return pd.DataFrame({"v": ids[at], "label": labels[at], "was": was[at], "passes": np.int32(passes)})
+
+    return work
+
+
 def concurrent(edges: DataFrame, placed: DataFrame, c: Config, stop=None, start: DataFrame | None = None) -> Result:
     """All chunks at once; a chunk's adjacency must fit one task (choose ``chunks`` so)."""
-    spark = edges.sparkSession
     own = edges.join(placed.select(F.col("v").alias("src"), "chunk"), "src")
     adjacency = own.groupBy("chunk", F.col("src").alias("v")).agg(F.collect_list(F.struct("dst", "w")).alias("n")).select("chunk", "v", F.col("n.dst").alias("dst"), F.col("n.w").alias("w"))
     adjacency = adjacency.repartition(c.chunks, "chunk").persist(StorageLevel.MEMORY_AND_DISK)
@@ -144,28 +166,10 @@ def concurrent(edges: DataFrame, placed: DataFrame, c: Config, stop=None, start:
     if start is not None:
         state = state.drop("label").join(start.select("v", "label"), "v")
     state = materialise(state, "labels")
-    cap, ledger, seen, status = c.local_cap or 10_000, [], set(), "max_iter"
+    ledger, seen, status = [], set(), "max_iter"
     try:
         for sweep in range(c.max_iter):
-            damped = status == "cycling"
-
-            def work(key: tuple, rows: pd.DataFrame, halo: pd.DataFrame, sweep: int = sweep, damped: bool = damped) -> pd.DataFrame:
-                chunk = int(key[0])
-                none = pd.DataFrame({"v": pd.Series(dtype="int64"), "label": pd.Series(dtype="int64"), "was": pd.Series(dtype="int64"), "passes": pd.Series(dtype="int32")})
-                if not len(rows):
-                    return none
-                halo = halo.sort_values("u")
-                ids, labels = halo["u"].to_numpy(), halo["label"].to_numpy().copy()
-                n = rows["dst"].map(len).to_numpy()
-                g = kernels.Csr.of(np.repeat(rows["v"].to_numpy(), n), np.concatenate(rows["dst"].to_numpy()), np.concatenate(rows["w"].to_numpy()), ids)
-                at, was, passes = np.searchsorted(ids, np.sort(rows["v"].to_numpy())), labels.copy(), 0
-                if not damped or (chunk + sweep) % 2:
-                    for k in range(cap):
-                        passes += 1
-                        if not kernels.local_pass(g, labels, at, c.order, c.batches, c.tie, c.seed, (sweep * c.chunks + chunk) * cap + k):
-                            break
-                return pd.DataFrame({"v": ids[at], "label": labels[at], "was": was[at], "passes": np.int32(passes)})
-
+            work = _chunk_work(c, sweep, status == "cycling")
             sent = reads.join(state.select(F.col("v").alias("u"), "label"), "u").select(F.col("chunk").alias("to"), "u", "label")
             out = adjacency.groupBy("chunk").cogroup(sent.groupBy("to")).applyInPandas(work, "v long, label long, was long, passes int")
             nxt = materialise(placed.select("v").join(out, "v"), "labels")

@@ -150,14 +150,14 @@ QUALITY = {
       HX AS (SELECT -sum(X.n / N.n * ln(X.n / N.n)) AS h FROM X, N), HY AS (SELECT -sum(Y.n / N.n * ln(Y.n / N.n)) AS h FROM Y, N)
       SELECT round(mi / ((HX.h + HY.h) / 2), 6) AS nmi FROM MI, HX, HY""",
     "rand_index": f"""WITH {TRUTH}, {OTHER}, A AS (SELECT t.label AS x, o.label AS y FROM T t JOIN O o USING (v)),
-      S AS (SELECT (SELECT sum(n * (n - 1) / 2.0) FROM (SELECT count(*) AS n FROM A GROUP BY x, y)) AS both, (SELECT sum(n * (n - 1) / 2.0) FROM (SELECT count(*) AS n FROM A GROUP BY x)) AS f,
+      S AS (SELECT (SELECT sum(n * (n - 1) / 2.0) FROM (SELECT count(*) AS n FROM A GROUP BY x, y)) AS together, (SELECT sum(n * (n - 1) / 2.0) FROM (SELECT count(*) AS n FROM A GROUP BY x)) AS f,
         (SELECT sum(n * (n - 1) / 2.0) FROM (SELECT count(*) AS n FROM A GROUP BY y)) AS g, (SELECT count(*) * (count(*) - 1) / 2.0 FROM A) AS p)
-      SELECT round((p + 2 * both - f - g) / p, 6) AS rand, round((both - f * g / p) / ((f + g) / 2 - f * g / p), 6) AS adjusted_rand FROM S""",
+      SELECT round((p + 2 * together - f - g) / p, 6) AS rand, round((together - f * g / p) / ((f + g) / 2 - f * g / p), 6) AS adjusted_rand FROM S""",
 }
 
 
 def chunk_report(name: str, strategy: str, chunks: int) -> str:
-    return f"""{graph(name)}, C AS ({chunk_of(strategy, chunks)}), X AS (SELECT a.chunk, b.chunk AS other, dst FROM E JOIN C a ON a.v = src JOIN C b ON b.v = dst)
+    return f"""{graph(name)}, C AS MATERIALIZED ({chunk_of(strategy, chunks)}), X AS MATERIALIZED (SELECT a.chunk, b.chunk AS other, dst FROM E JOIN C a ON a.v = src JOIN C b ON b.v = dst)
       SELECT chunk, n_vertices, load, coalesce(cut, 0) AS cut, coalesce(halo, 0) AS halo FROM (SELECT chunk, count(*) AS n_vertices, CAST(sum(deg) AS BIGINT) AS load FROM C JOIN V USING (v) GROUP BY chunk)
       LEFT JOIN (SELECT chunk, count(*) AS cut, count(DISTINCT dst) AS halo FROM X WHERE chunk <> other GROUP BY chunk) USING (chunk)"""
 
