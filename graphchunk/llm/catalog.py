@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from .cotraining import op6_cotraining_quality
 from .mixing import op4_source_mix
 from .near_dups import op3_simhash_bktree
 from .neighbours import op9_projection_forest
@@ -18,6 +19,7 @@ def queries():
         "op1_toxicity_lexicon": op1_toxicity_lexicon,
         "op2_debruijn_dedup": op2_debruijn_dedup,
         "op3_simhash_bktree": op3_simhash_bktree,
+        "op6_cotraining_quality": op6_cotraining_quality,
         "op7_robust_outliers": op7_robust_outliers,
         "op4_source_mix": op4_source_mix,
         "op5_warc_zstd": op5_warc_zstd,
