@@ -181,4 +181,4 @@ def components(name: str) -> str:
 
 
 def bfs(name: str, source: str) -> str:
-    return f"WITH RECURSIVE E AS MATERIALIZED ({edges(name)}), R AS (SELECT ({source}) AS v, 0 AS depth UNION SELECT dst, depth + 1 FROM R JOIN E ON src = v WHERE depth < 40) SELECT v, min(depth) AS depth FROM R GROUP BY v"
+    return f"WITH RECURSIVE E AS MATERIALIZED ({edges(name)}), R AS (SELECT ({source}) AS v, 0 AS depth UNION SELECT dst, depth + 1 FROM R JOIN E ON src = v WHERE depth < 40) SELECT v, CAST(min(depth) AS BIGINT) AS depth FROM R GROUP BY v"

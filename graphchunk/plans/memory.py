@@ -11,6 +11,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators import partition
+from ..operators.ordinals import with_prefix
+from .storage import materialise
 
 ID_BYTES, LABEL_BYTES, COUNTER_BYTES = 4, 4, 8
 
@@ -92,10 +94,17 @@ def plan(edges: DataFrame, vertices: DataFrame, budget_bytes: int, placement: Pl
     n, d_max = int(stats[0]), int(stats[1] or 0)
     budget = budget_bytes // 2 if placement.mode == "hybrid" else budget_bytes
     known: dict[int, ChunkPlan] = {}
+    blocks = strategy in ("vertex_block", "edge_block")
+    # block strategies only divide prefix sums, which are taken once for all numbers of chunks
+    prefix = materialise(with_prefix(vertices, ["v"], "deg" if strategy == "edge_block" else None, "before").select("deg", "before"), "prefix") if blocks else None
+    whole = int(vertices.agg(F.sum("deg")).first()[0] or 1) if strategy == "edge_block" else max(1, n)
 
     def at(c: int) -> ChunkPlan:
         if c not in known:
-            placed = partition.assign(edges, vertices, c, strategy)
+            if blocks:
+                placed = prefix.withColumn("chunk", F.least(F.floor(F.col("before") * c / whole), F.lit(c - 1)))
+            else:
+                placed = partition.assign(edges, vertices, c, strategy)
             loads = placed.groupBy("chunk").agg(F.count(F.lit(1)).alias("nv"), F.sum("deg").alias("load")).orderBy(F.desc("load")).first()
             heavy, many = (int(loads["load"]), int(loads["nv"])) if loads else (0, 0)
             need = fast_bytes(placement, n, heavy, many, d_max, workers, halo=heavy)

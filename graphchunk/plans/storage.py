@@ -9,13 +9,17 @@ folder of the driver is used, which in local mode every task can see.
 from __future__ import annotations
 
 import contextlib
+import contextvars
+import functools
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 
 _LOCAL: dict[str, str] = {}
+_RECORDED: contextvars.ContextVar[list | None] = contextvars.ContextVar("recorded", default=None)
+_OF_STAGE: dict[str, list[str]] = {}
 _CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
@@ -78,9 +82,34 @@ def materialise(df: DataFrame, label: str, partition_by: list[str] | None = None
         writer.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._graphchunk_path = path
+    if _RECORDED.get() is not None:
+        _RECORDED.get().append(path)
     return out
 
 
+def staged(stage: Callable) -> Callable:
+    """A pipeline stage (spark, docs, sf_dir) whose intermediate tables go when the next stage begins.
+
+    Stages are consumed in turn: a stage's result has been written before the next one is called, so what it was computed from is
+    of no use any more.  Tables of other queries are not touched.
+    """
+
+    @functools.wraps(stage)
+    def run(spark: SparkSession, docs: DataFrame, sf_dir: str | None) -> DataFrame:
+        app = spark.sparkContext.applicationId
+        for path in _OF_STAGE.pop(app, []):
+            remove(spark, path)
+        paths: list[str] = []
+        token = _RECORDED.set(paths)
+        try:
+            return stage(spark, docs, sf_dir)
+        finally:
+            _RECORDED.reset(token)
+            _OF_STAGE[app] = paths
+
+    return run
+
+
 def discard(*tables: DataFrame) -> None:
     """Delete intermediate tables made by :func:`materialise` that nothing will read again."""
     for t in tables:
