@@ -40,18 +40,23 @@ LOOKALIKE = str.maketrans(
 )
 ZERO_WIDTH = dict.fromkeys([0x00AD, 0x200B, 0x200C, 0x200D, 0x2060, 0xFEFF])
 DIGITS = str.maketrans({"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "i", "+": "t"})
-SAME_LETTER = str.maketrans("l", "i")
+#: Every ASCII character that is neither letter nor digit becomes a blank, and l becomes i.
+PLAIN = str.maketrans({c: " " for c in map(chr, range(128)) if not c.isalnum()} | {"l": "i"})
 
-MARKS = re.compile(r"[̀-ͯ]+")
+MARKS = re.compile(r"[\u0300-\u036f]+")
+SPELT = re.compile(r"[.\-_*·][^\W_][.\-_*·]")
 SPELLED = re.compile(r"\b[^\W_](?:[.\-_*·]+[^\W_]){2,}\b")
-MIXED = re.compile(r"[@$]?\w*(?:[0-9]|(?<=\w)[@$!|+](?=\w)|[@$](?=[a-z]))[\w@$!|+]*")
-OTHER = re.compile(r"[\W_]+")
+# tokens with a digit or sign; possessive, so that other tokens are passed in one step
+MIXED = re.compile(r"(?<!\S)[^\s0-9@$!|+]*+[0-9@$!|+]\S*")
+OTHER = re.compile(r"[^\w\s]+")
 
 
 def _read_digits(m: re.Match) -> str:
-    word = m.group().rstrip("!|+")
-    tail = m.group()[len(word) :]
-    return (word.translate(DIGITS) if any(c.isalpha() for c in word) else word) + tail
+    token = m.group()
+    core = token.strip("!|+.,;:?()\"'")
+    if not any(c.isalpha() for c in core) or core.rstrip("@$").isalpha():
+        return token
+    return token.replace(core, core.translate(DIGITS), 1)
 
 
 def fold(text: str | None) -> str:
@@ -59,14 +64,18 @@ def fold(text: str | None) -> str:
     if not text:
         return ""
     t = text
-    if not t.isascii():
+    plain = t.isascii()
+    if not plain:
         t = MARKS.sub("", unicodedata.normalize("NFKD", t.translate(ZERO_WIDTH)))
     t = t.lower()
-    if not t.isascii():
+    if not plain:
         t = t.translate(LOOKALIKE)
-    t = SPELLED.sub(lambda m: re.sub(r"[.\-_*·]+", "", m.group()), t)
-    t = MIXED.sub(_read_digits, t)
-    t = OTHER.sub(" ", t).translate(SAME_LETTER).strip()
+    if SPELT.search(t):
+        t = SPELLED.sub(lambda m: re.sub(r"[.\-_*·]+", "", m.group()), t)
+    t = MIXED.sub(_read_digits, t).translate(PLAIN)
+    if not t.isascii():
+        t = OTHER.sub(" ", t)
+    t = " ".join(t.split())
     return f" {t} " if t else ""
 
 
@@ -105,9 +114,9 @@ class Matcher:
                 words[start] = max(w, words.get(start, w))
         return [(s, w) for s, w in words.items() if not any(a <= s < b for a, b in excused)]
 
-    def strength(self, folded: str) -> float:
+    def strength(self, folded: str, found: list[tuple[int, float]] | None = None) -> float:
         """Total weight normalised by length: long texts need more for the same strength, but never many times more."""
-        found = self.hits(folded)
+        found = self.hits(folded) if found is None else found
         if not found:
             return 0.0
         return min(60.0, sum(w for _, w in found)) / (1.0 + 0.05 * math.log1p(folded.count(" ")))
@@ -117,7 +126,7 @@ class Matcher:
         return 1.0 / (1.0 + math.exp(-(bias + factor * self.strength(fold(text)))))
 
 
-def patterns_of(folded: str, shortest: int = 4, longest: int = 8) -> set[str]:
+def patterns_of(folded: str, shortest: int = 4, longest: int = 7) -> set[str]:
     """Candidate entries of a text: its words and their beginnings."""
     out = set()
     for w in set(folded.split()):
@@ -242,8 +251,9 @@ def scored(docs: DataFrame, model: Model, keep: list[str]) -> DataFrame:
             score, hits, words = [], [], []
             for text in batch.column(len(keep)).to_pylist():
                 folded = fold(text)
-                score.append(1.0 / (1.0 + math.exp(-(bias + factor * matcher.strength(folded)))))
-                hits.append(len(matcher.hits(folded)))
+                found = matcher.hits(folded)
+                score.append(1.0 / (1.0 + math.exp(-(bias + factor * matcher.strength(folded, found)))))
+                hits.append(len(found))
                 words.append(max(0, folded.count(" ") - 1))
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array(score, pa.float64()), pa.array(hits, pa.int64()), pa.array(words, pa.int64())], names=[*keep, "score", "n_hits", "n_words"])
 
