@@ -61,8 +61,10 @@ def dictionary(pages: DataFrame, samples: int = 256, sample_bytes: int = 16384,
 
     It only affects the archives' size.  Tables too small to train on get the samples' own bytes as a raw dictionary.
     """
-    picked = pages.select(F.xxhash64("page_id").alias("h"), F.substring("html", 1, sample_bytes).alias("s")).where("s <> ''").orderBy("h").limit(samples)
-    texts = [r["s"].encode() for r in picked.select("s").collect()]
+    # the ids are chosen first, so that no task sends texts that are not
+    worded = pages.where("html <> ''").select("page_id", F.xxhash64("page_id").alias("h"))
+    picked = [r["page_id"] for r in worded.orderBy("h", "page_id").limit(samples).collect() if r["page_id"] is not None]
+    texts = [r["s"].encode() for r in pages.where(F.col("page_id").isin(picked)).select("page_id", F.substring("html", 1, sample_bytes).alias("s")).where("s <> ''").orderBy("page_id", "s").limit(samples).collect()] if picked else []
     try:
         return zstandard.train_dictionary(size, texts, threads=1).as_bytes()
     except zstandard.ZstdError:
