@@ -28,7 +28,7 @@ import pyarrow.compute
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.storage import discard, materialise
+from ..plans.storage import discard, materialise, staged
 from .wordbytes import GAP, WORD_BASE, Runs, Words, spans
 
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
@@ -159,6 +159,11 @@ def _sums(rows: DataFrame) -> DataFrame:
     return rows.groupBy("g").agg(*parts)
 
 
+def _small(groups: DataFrame, most: int = 100_000) -> DataFrame:
+    """A table of one row per group, broadcast where it has been counted to be small."""
+    return F.broadcast(groups) if groups.count() <= most else groups
+
+
 def mcd(stats: DataFrame, steps: int = 3, share: float = 0.75, floor: tuple[float, ...] = FLOORS) -> DataFrame:
     """Minimum-covariance-determinant estimates per group ``g``: (g, _n, center, inverse, scale).
 
@@ -166,9 +171,9 @@ def mcd(stats: DataFrame, steps: int = 3, share: float = 0.75, floor: tuple[floa
     deviations of the statistics, so that a constant one cannot make a scatter singular.
     """
     d = len(FEATURES)
-    mid = stats.groupBy("g").agg(F.count(F.lit(1)).alias("_n"), *[F.percentile_approx(f, 0.5, 2000).alias(f"m_{i}") for i, f in enumerate(FEATURES)])
+    mid = materialise(stats.groupBy("g").agg(F.count(F.lit(1)).alias("_n"), *[F.percentile_approx(f, 0.5, 2000).alias(f"m_{i}") for i, f in enumerate(FEATURES)]), "mcd-middle")
     off = (
-        stats.join(mid, "g")
+        stats.join(_small(mid), "g")
         .groupBy("g")
         .agg(F.first("_n").alias("_n"), *[F.first(f"m_{i}").alias(f"m_{i}") for i in range(d)], *[F.percentile_approx(F.abs(F.col(f) - F.col(f"m_{i}")), 0.5, 2000).alias(f"a_{i}") for i, f in enumerate(FEATURES)])
     )
@@ -176,13 +181,13 @@ def mcd(stats: DataFrame, steps: int = 3, share: float = 0.75, floor: tuple[floa
     inverse = F.array(*[spread[i] if i == j else F.lit(0.0) for i in range(d) for j in range(d)])
     now = materialise(off.select("g", "_n", F.array(*[F.col(f"m_{i}") for i in range(d)]).alias("center"), inverse.alias("inverse")), "mcd-start")
     for k in range(steps):
-        at = stats.join(now, "g").withColumn("_d2", _distance("center", "inverse"))
-        cut = at.groupBy("g").agg(F.percentile_approx("_d2", share, 2000).alias("_cut"))
-        near = at.join(cut, "g").where("_d2 <= _cut")
+        at = stats.join(_small(now), "g").withColumn("_d2", _distance("center", "inverse"))
+        cut = materialise(at.groupBy("g").agg(F.percentile_approx("_d2", share, 2000).alias("_cut")), "mcd-cut")
+        near = at.join(_small(cut), "g").where("_d2 <= _cut")
         nxt = materialise(_estimates(_sums(near), floor), f"mcd-{k}")
         discard(now)
         now = nxt
-    at = stats.join(now, "g").withColumn("_d2", _distance("center", "inverse"))
+    at = stats.join(_small(now), "g").withColumn("_d2", _distance("center", "inverse"))
     from_median = at.groupBy("g").agg(F.percentile_approx("_d2", 0.5, 2000).alias("_mid"), F.count(F.lit(1)).alias("_all"))
     out = materialise(now.drop("_n").join(from_median, "g").select("g", F.col("_all").alias("_n"), "center", "inverse", (F.greatest("_mid", F.lit(1e-9)) / CHI2_MEDIAN_5).alias("scale")), "mcd")
     discard(now)
@@ -206,10 +211,11 @@ def judge(stats: DataFrame, least: int = 50, cut: float = 4.0, steps: int = 3) -
     narrow = judged.select("lang", "source", *FEATURES)
     groups = narrow.select(F.explode(F.array(level("lang", "source"), level("lang"), F.lit("all"))).alias("g"), *FEATURES)
     estimates = mcd(groups, steps).where(F.col("_n") >= least)
+    few = estimates.count() <= 100_000
     e = lambda a: estimates.select(F.col("g").alias(f"g_{a}"), F.struct("center", "inverse", "scale").alias(f"e_{a}"))
     keyed = rows.withColumns({"g_a": level("lang", "source"), "g_b": level("lang"), "g_c": F.lit("all")})
     for a in "abc":
-        keyed = keyed.join(e(a), f"g_{a}", "left")
+        keyed = keyed.join(F.broadcast(e(a)) if few else e(a), f"g_{a}", "left")
     keyed = keyed.withColumn("_e", F.coalesce("e_a", "e_b", "e_c")).withColumns({"center": F.col("_e.center"), "inverse": F.col("_e.inverse")})
     distance = F.when(F.col("_e").isNull(), F.lit(0.0)).otherwise(_distance("center", "inverse") / F.col("_e.scale"))
     out = keyed.withColumn("distance", distance)
@@ -224,6 +230,7 @@ def op7_robust_outliers(spark, sf_dir):
     return judge(stats).select("doc_id", *COUNTS, "base_failed", "kept", "distance")
 
 
+@staged
 def quality_stage(spark, docs, sf_dir):
     """Pipeline stage: documents that the quality rules reject go."""
     names = docs.columns
