@@ -15,6 +15,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.storage import staged
+
 WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (3.0, 1.0, 2.0)
 
@@ -138,7 +140,9 @@ def mixed(docs: DataFrame, seed: int = 17, **options) -> DataFrame:
     part = F.col("taken") - F.col("passes") * F.col("size")
     takes = F.concat(F.array_repeat(F.col("size"), F.col("passes").cast("int")), F.when(part > 0, F.array(part)).otherwise(F.array().cast("array<bigint>")))
     each = joined.where("taken > 0").withColumn("_words", F.explode(takes))
-    beginning = F.call_function("regexp_extract", F.col("_row.text"), F.concat(F.lit(r"^([\x20\x09-\x0D]*" + WORD + r"){"), F.col("_words"), F.lit("}")), F.lit(0))
+    # found one by one: a counted group in one pattern would recurse once a word
+    found = F.regexp_extract_all("_row.text", F.lit(r"[\x20\x09-\x0D]*" + WORD), 0)
+    beginning = F.array_join(F.slice(found, F.lit(1), F.col("_words").cast("int")), "")
     text = F.when(F.col("_words") < F.col("size"), beginning).otherwise(F.col("_row.text"))
     out = each.withColumn("_row", F.col("_row").withField("text", text))
     if "n_chars" in docs.columns:
@@ -146,6 +150,7 @@ def mixed(docs: DataFrame, seed: int = 17, **options) -> DataFrame:
     return out.select("_row.*")
 
 
+@staged
 def mixing_stage(spark, docs, sf_dir):
     """Pipeline stage: the documents of the mix."""
     return mixed(docs)

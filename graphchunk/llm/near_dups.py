@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..operators.components import connected_components
-from ..plans.storage import discard, materialise
+from ..plans.storage import discard, materialise, staged
 from .substring_dedup import bitset, marked
 from .wordbytes import mix64
 
@@ -80,7 +80,7 @@ class BKTree:
     """A BK-tree over distinct fingerprints whose leaves hold up to ``leaf`` of them, searched by many queries at once."""
 
     def __init__(self, fps: np.ndarray, leaf: int = 48):
-        self.fps, self.leaf = fps.reshape(len(fps), -1), leaf  # one row of 64-bit words per fingerprint
+        self.fps, self.leaf = fps.reshape(len(fps), fps.shape[1] if fps.ndim > 1 else 1), leaf  # one row of 64-bit words per fingerprint
 
     def distance(self, many: np.ndarray, one: np.ndarray) -> np.ndarray:
         """Hamming distances, as numbers that can be subtracted."""
@@ -281,6 +281,7 @@ def similar_groups(docs: DataFrame, width: int = 5, radius: int = 42, tables: in
     return kept.select("uid", "_row"), named.select("uid", F.coalesce("label", "node").alias("group"))
 
 
+@staged
 def near_dup_stage(spark, docs, sf_dir):
     """Pipeline stage: of each group of similar texts the document with the smallest doc_id stays."""
     rows, groups = similar_groups(docs)

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.storage import materialise
+from ..plans.storage import materialise, staged
 
 ROOM = 4096
 STOP = re.compile(rb"\.(?<=[a-z]\.)(?=[ \t-\r]|\Z)")
@@ -250,6 +250,7 @@ def op8_pattern_packing(spark, sf_dir):
     return packed(spark.read.parquet(f"{sf_dir}/documents.parquet"), tokenizer_path())
 
 
+@staged
 def packing_stage(spark, docs, sf_dir):
     """Pipeline stage: places of all documents' pieces."""
     return packed(docs, tokenizer_path())

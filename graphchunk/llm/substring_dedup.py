@@ -34,7 +34,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.storage import discard, materialise
+from ..plans.storage import discard, materialise, staged
 from .wordbytes import WORD_BASE, Runs, Words, spans
 
 U = np.uint64
@@ -267,6 +267,7 @@ def deduplicated(docs: DataFrame, window: int = 20) -> DataFrame:
     return with_spans(docs, found, make, docs.schema, F.struct(*[F.col(c) for c in fields]).alias("_row"))
 
 
+@staged
 def dedup_stage(spark, docs, sf_dir):
     """Pipeline stage: repeated spans go, documents stay."""
     return deduplicated(docs)
