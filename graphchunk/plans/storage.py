@@ -20,6 +20,8 @@ from pyspark.sql import DataFrame, SparkSession
 _LOCAL: dict[str, str] = {}
 _RECORDED: contextvars.ContextVar[list | None] = contextvars.ContextVar("recorded", default=None)
 _OF_STAGE: dict[str, list[str]] = {}
+#: Rows and bytes of an Arrow batch: the default of 10,000 rows holds tens of megabytes where rows carry texts.
+_BATCH = {"spark.sql.execution.arrow.maxRecordsPerBatch": "1000", "spark.sql.execution.arrow.maxBytesPerBatch": str(4 << 20)}
 _CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
@@ -56,6 +58,13 @@ def remove(spark: SparkSession, path: str) -> None:
     fs.delete(p, True)
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Bounds what a Python worker holds at once; a size that the session has been given is left alone."""
+    for key, value in _BATCH.items():
+        if spark.conf.get(key, None) is None:
+            spark.conf.set(key, value)
+
+
 @contextlib.contextmanager
 def short_lived_shuffles(spark: SparkSession) -> Iterator[None]:
     """Within the block, shuffle files go as soon as the query that wrote them has ended.
@@ -75,6 +84,7 @@ def materialise(df: DataFrame, label: str, partition_by: list[str] | None = None
     """Write ``df`` as an intermediate table and return the table read back (same schema, no lineage)."""
     spark = df.sparkSession
     path = new_path(spark, label)
+    small_batches(spark)
     with short_lived_shuffles(spark):
         writer = df.write
         if partition_by:
@@ -96,6 +106,7 @@ def staged(stage: Callable) -> Callable:
 
     @functools.wraps(stage)
     def run(spark: SparkSession, docs: DataFrame, sf_dir: str | None) -> DataFrame:
+        small_batches(spark)
         app = spark.sparkContext.applicationId
         for path in _OF_STAGE.pop(app, []):
             remove(spark, path)
