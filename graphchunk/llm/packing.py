@@ -46,7 +46,7 @@ class WordCodec:
     in lower case, and a full stop or comma after an ASCII letter is held apart.
     """
 
-    def __init__(self, path: str, keep: int = 800_000):
+    def __init__(self, path: str, keep: int = 250_000):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)

@@ -82,7 +82,7 @@ def _pieces(docs: DataFrame, window: int, anchor: int, placed: bool) -> DataFram
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             doc, th, text = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(2)
-            for start, size in spans(text, 2 << 20):
+            for start, size in spans(text):
                 p = pieces_of(Words(text.slice(start, size)), window, anchor)
                 cols = [pa.array(p["a"].view(np.int64)), pa.array(p["c"].view(np.int64))]
                 if placed:
@@ -168,7 +168,7 @@ def repeated_spans(docs: DataFrame, window: int = 20, anchor: int = 6) -> DataFr
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             doc, th, at, text = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(2), batch.column(3)
-            for start, size in spans(text, 2 << 20):
+            for start, size in spans(text):
                 w, part = Words(text.slice(start, size)), at.slice(start, size)
                 row, inner = pc.list_parent_indices(part).to_numpy(), pc.list_flatten(part)
                 pos, n = pc.struct_field(inner, "pos").to_numpy(), pc.struct_field(inner, "n").to_numpy()

@@ -103,7 +103,7 @@ class Words:
         return np.repeat(np.arange(len(self.first) - 1), self.count())
 
 
-def spans(column: pa.Array, most: int = 2 << 20):
+def spans(column: pa.Array, most: int = 1 << 20):
     """(start, length) of runs of texts that have at most ``most`` bytes together (one text at least)."""
     sizes = pc.binary_length(column).fill_null(0).to_numpy(zero_copy_only=False)
     at, held = 0, 0
