@@ -55,7 +55,7 @@ def apportion(votes: DataFrame, key: list[str], group: list[str], vote: str, sea
 
 
 def source_targets(sizes: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = 1.5, most: float = 2.0) -> DataFrame:
-    """Targets of the sources: (source, ord, source_size, target).
+    """Targets of the sources: adds ord and target to the columns of ``sizes``.
 
     ``sizes`` has one row per source (source, source_size).  Weights repeat over the sources in code point order, null
     last.  The pot is ``share`` times all sizes; no target exceeds ``most`` times its source's size, and what a source
@@ -76,7 +76,7 @@ def source_targets(sizes: DataFrame, weights: tuple[float, ...] = WEIGHTS, share
     # the first source in that order that stays below its cap sets the level of all that follow
     t = t.withColumn("_final", F.min(F.when(F.col("_open"), F.struct("_k", F.col("_level").alias("level")))).over(every)["level"])
     target = F.when(F.col("_final").isNull(), F.col("_cap")).otherwise(F.least(F.col("_cap"), F.col("_w") * F.col("_final")))
-    return t.select("source", "ord", "source_size", target.alias("target"))
+    return t.select(*sizes.columns, "ord", target.alias("target"))
 
 
 def _row_hash(seed: int) -> Column:
@@ -91,21 +91,23 @@ def mix(
     block_words: int = 64,
     shard_words: int = 2_000_000,
     seed: int = 17,
+    shard_rows: int = 50_000,
 ) -> DataFrame:
     """Per document: doc_id, source, size, source_size, target, taken, quota (blocks of its shard), passes, row_hash.
 
-    A shard holds about ``shard_words`` words of one source, so a source with a third of all rows has a third of the
-    shards.  Within a shard the documents stand in an order given by a seeded hash.  The shard's quota of
+    A shard holds about ``shard_words`` words or ``shard_rows`` documents of one source, whichever is reached first, so a
+    source with a third of all rows has a third of the shards, and one with many empty texts has no large shard either.
+    Within a shard the documents stand in an order given by a seeded hash.  The shard's quota of
     ``block_words``-word blocks is read off that order from its start, again from the start when its end is passed;
     since a target is at most ``most`` times its source's size no document is taken more often than that.
     """
     rows = docs.select(F.col("doc_id"), F.col("source"), word_count(F.col("text")).alias("size"), _row_hash(seed).alias("_h"))
-    per_source = rows.groupBy("source").agg(F.sum("size").alias("source_size"))
+    per_source = rows.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("n_rows"))
     targets = source_targets(per_source, weights, share, most)
     # whole blocks: the remainder of the pot (less than a block per source) is given up
     targets = targets.withColumn("_blocks", F.floor(F.sum("target").over(Window.partitionBy(F.lit(0))) / block_words).cast("long"))
     targets = apportion(targets, ["ord"], [], "target", "_blocks").withColumnRenamed("n_seats", "source_blocks")
-    targets = targets.withColumn("_shards", F.greatest(F.lit(1), F.ceil(F.col("source_size") / shard_words)).cast("long"))
+    targets = targets.withColumn("_shards", F.greatest(F.lit(1), F.ceil(F.col("source_size") / shard_words), F.ceil(F.col("n_rows") / shard_rows)).cast("long"))
     placed = (
         rows.alias("r")
         .join(targets.alias("t"), F.col("r.source").eqNullSafe(F.col("t.source")))
