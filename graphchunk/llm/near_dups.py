@@ -32,7 +32,6 @@ from pyspark.sql import types as T
 from ..operators.components import connected_components
 from ..plans.storage import discard, materialise, staged
 from .substring_dedup import bitset, marked
-from .wordbytes import mix64
 
 U = np.uint64
 BITS = 64
@@ -235,49 +234,201 @@ def op3_simhash_bktree(spark, sf_dir):
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-WIDE = 4
-WIDE_WORDS = tuple(f"f{i}" for i in range(WIDE))
+#: Cells in which shingles are counted to put rare ones first; bounds what is collected and sent, not what is found.
+CELLS = 1 << 21
 
 
-def wide_fingerprint(text: bytes, width: int) -> list[int]:
-    """A SimHash of WIDE * 64 bits: each word of it takes another mix of the shingle hashes."""
-    h = shingle_hashes(text, width)
-    return [majority(mix64(h ^ U(i * 0x1F123BB5159A55E5))) for i in range(WIDE)]
+def shingle_set(text: bytes, width: int) -> np.ndarray:
+    """The distinct shingle hashes of a text, sorted."""
+    return np.unique(shingle_hashes(text, width))
 
 
-def similar_groups(docs: DataFrame, width: int = 5, radius: int = 42, tables: int = 64, bits: int = 5) -> tuple[DataFrame, DataFrame]:
+def _cell(hashes: np.ndarray) -> np.ndarray:
+    return (hashes & (CELLS - 1)).astype(np.int64)
+
+
+def _sets_once(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, np.ndarray]]:
+    """(node, shingle hashes) of a task's rows, copies within the task left out."""
+    seen: set[int] = set()
+    for batch in batches:
+        lists = batch.column("shingles")
+        flat, ends = lists.values.to_numpy(), lists.offsets.to_numpy()
+        for i, node in enumerate(batch.column("node").to_pylist()):
+            if node not in seen:
+                seen.add(node)
+                yield node, flat[ends[i] : ends[i + 1]]
+
+
+def rarity(sets: DataFrame) -> np.ndarray:
+    """Per cell four times the binary logarithm of the number of shingles that fall into it."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts = np.zeros(CELLS, np.int64)
+        for _, hashes in _sets_once(batches):
+            np.add.at(counts, _cell(hashes), 1)
+        found = np.flatnonzero(counts)
+        for at in range(0, len(found), 1 << 16):
+            part = found[at : at + (1 << 16)]
+            yield pa.RecordBatch.from_arrays([pa.array(part.astype(np.int32)), pa.array(counts[part])], names=["cell", "n"])
+
+    sums = sets.mapInArrow(run, "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n")).where("n > 1")
+    table = sums.select("cell", F.round(4 * F.log2("n")).cast("short").alias("rank")).toArrow()
+    out = np.zeros(CELLS, np.uint8)
+    out[table.column("cell").to_numpy()] = table.column("rank").to_numpy()
+    return out
+
+
+def prefixes(sets: DataFrame, ranks: np.ndarray) -> DataFrame:
+    """(key, n, node, rest): the shingles of each set, rare ones first, up to the point where too few are left for a link.
+
+    ``rest`` counts the shingles from this one on.  All sets use one order, so the first shingle that two sets share is in both of
+    their prefixes if they are similar.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for node, hashes in _sets_once(batches):
+            n = len(hashes)
+            if n:
+                first = hashes[np.lexsort((hashes, ranks[_cell(hashes)]))[: n - -(-4 * n // 5) + 1]]
+                same = [pa.array(np.full(len(first), x, np.int64)) for x in (n, node)]
+                yield pa.RecordBatch.from_arrays([pa.array(first), *same, pa.array(n - np.arange(len(first)))], names=["key", "n", "node", "rest"])
+
+    return sets.mapInArrow(run, "key long, n long, node long, rest long")
+
+
+def _met(batches: Iterator[pa.RecordBatch]) -> Iterator[np.ndarray]:
+    """Of rows sorted by their first column, the distinct rows of each key that has several."""
+
+    def runs(table: np.ndarray) -> Iterator[np.ndarray]:
+        same = table[1:, 0] == table[:-1, 0]
+        table = table[np.append(same, False) | np.append(False, same)]
+        for part in np.split(table, np.flatnonzero(np.diff(table[:, 0])) + 1):
+            part = np.unique(part, axis=0)
+            if len(part) > 1:
+                yield part
+
+    held: list[np.ndarray] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        table = np.stack([c.to_numpy() for c in batch.columns], axis=1)
+        if held and held[-1][-1, 0] == table[-1, 0]:
+            held.append(table)
+            continue
+        cut = np.searchsorted(table[:, 0], table[-1, 0])
+        yield from runs(np.concatenate([*held, table[:cut]]))
+        held = [table[cut:]]
+    if held:
+        yield from runs(np.concatenate(held))
+
+
+def _may_link(part: np.ndarray, i: int, others: np.ndarray) -> np.ndarray:
+    """Those of the others that can still reach the similarity with row i if this is the first shingle they share."""
+    return others[9 * np.minimum(part[i, 3], part[others, 3]) >= 4 * (part[i, 1] + part[others, 1])]
+
+
+def _sorted_by_key(rows: DataFrame) -> DataFrame:
+    return rows.repartition("key").sortWithinPartitions("key")
+
+
+def _pairs(a: list[np.ndarray], b: list[np.ndarray]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(np.concatenate(a)), pa.array(np.concatenate(b))], names=["a", "b"])
+
+
+def _least_partners(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Pairs of each key's nodes with the smallest set they may be linked to: not more of them than rows."""
+    for part in _met(batches):
+        a, b, free = [], [], np.arange(1, len(part))
+        for i in range(len(part) - 1):
+            free = free[np.searchsorted(free, i, "right") :]
+            near = _may_link(part, i, free)
+            if len(near):
+                a.append(np.full(len(near), part[i, 2]))
+                b.append(part[near, 2])
+                free = np.setdiff1d(free, near, assume_unique=True)
+            if not len(free):
+                break
+        if a:
+            yield _pairs(a, b)
+
+
+def _cross_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """All pairs of a key's nodes that may be linked and have different labels."""
+    for part in _met(batches):
+        if (part[:, 4] == part[0, 4]).all():
+            continue
+        a, b, held = [], [], 0
+        for i in range(len(part) - 1):
+            others = np.arange(i + 1, len(part))
+            near = _may_link(part, i, others[part[others, 4] != part[i, 4]])
+            if len(near):
+                a.append(np.full(len(near), part[i, 2]))
+                b.append(part[near, 2])
+                held += len(near)
+            if held > 1 << 16:
+                yield _pairs(a, b)
+                a, b, held = [], [], 0
+        if a:
+            yield _pairs(a, b)
+
+
+def _several(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for part in _met(batches):
+        yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(c)) for c in part.T], names=["key", "n", "node", "rest"])
+
+
+def similar_pairs(pairs: DataFrame, sets: DataFrame, first: DataFrame) -> DataFrame:
+    """The pairs (a, b) of nodes whose shingle sets have a Jaccard similarity of 0.8 at least, counted on the sets.
+
+    ``sets`` has uid and shingles, ``first`` the row (uid) that stands for a node.
+    """
+    wanted = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(first, "node")
+    wanted = materialise(wanted.select("node", F.col("uid").alias("doc"), F.lit(0).cast("long").alias("th")), "similar-wanted")
+    chosen = marked(sets.select(F.col("uid").alias("doc"), F.lit(0).cast("long").alias("th"), "shingles"), bitset(wanted), True)
+    chosen = chosen.join(wanted, ["doc", "th"]).select("node", "shingles")
+    both = pairs.join(chosen.select(F.col("node").alias("a"), F.col("shingles").alias("x")), "a").join(chosen.select(F.col("node").alias("b"), F.col("shingles").alias("y")), "b")
+    return both.where(9 * F.size(F.array_intersect("x", "y")) >= 4 * (F.size("x") + F.size("y"))).select("a", "b")
+
+
+def similar_groups(docs: DataFrame, width: int = 5) -> tuple[DataFrame, DataFrame]:
     """Whole rows (uid, _row), and the group of similar texts of each (uid, group).
 
-    Texts whose shingle sets have a Jaccard similarity of 0.8 differ in about 39 of the 256 bits, and ``radius`` is set
-    accordingly.  At that distance blocks can no longer be asked to agree for certain, so keys are ``tables`` selections of
-    4 * ``bits`` bits: a pair at similarity 0.8 shares one with probability 0.9, at 0.85 0.98, at 0.9 0.999.  Within a key, BK-trees
-    as above.
+    Two texts are linked if their sets of shingles have a Jaccard similarity of 0.8 at least; groups are the components of all
+    links, and no link is missed or taken on trust.  Equal sets are one node.  Candidates share a shingle of their prefixes.
+    First each node is paired, under each of its keys, with the smallest set it may be linked to.  Where the components of the
+    links among these do not yet unite a key's nodes, all pairs across components follow; pairs within one could add nothing.
     """
     rows = docs.select(F.monotonically_increasing_id().alias("uid"), F.struct(*[F.col(c) for c in docs.columns]).alias("_row"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = pc.struct_field(batch.column(1), "text")
-            found = np.array([wide_fingerprint(t.as_py().encode() if t.is_valid else b"", width) for t in texts], U).reshape(-1, WIDE).view(np.int64)
-            yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(np.ascontiguousarray(found[:, i])) for i in range(WIDE))], names=["uid", "_row", *WIDE_WORDS])
+            found = [shingle_set(t.as_py().encode() if t.is_valid else b"", width) for t in texts]
+            nodes = np.fromiter((xxhash.xxh64_intdigest(h.tobytes(), 42) for h in found), U, len(found))
+            ends = np.cumsum([0, *map(len, found)], dtype=np.int32)
+            lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, U), *found]).view(np.int64)))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(nodes.view(np.int64)), lists], names=["uid", "_row", "node", "shingles"])
 
-    schema = T.StructType([*rows.schema.fields, *(T.StructField(w, T.LongType()) for w in WIDE_WORDS)])
+    schema = T.StructType([*rows.schema.fields, T.StructField("node", T.LongType()), T.StructField("shingles", T.ArrayType(T.LongType()))])
     kept = materialise(rows.mapInArrow(run, schema), "similar-rows")
-    prints = kept.select("uid", F.xxhash64(*WIDE_WORDS).alias("node"), *WIDE_WORDS)
-    distinct = prints.select("node", *WIDE_WORDS).distinct()
-    places = 64 // bits
-    mask = F.lit((1 << bits) - 1).cast("long")
-    picks = []
-    for t in range(tables):
-        at = [bits * ((t * (2 * i + 1) + (t // places) * (i + 1)) % places) for i in range(WIDE)]
-        value = F.lit(t).cast("long")
-        for w, shift in zip(WIDE_WORDS, at):
-            value = F.shiftleft(value, bits).bitwiseOR(F.shiftrightunsigned(w, shift).bitwiseAND(mask))
-        picks.append(value)
-    filed_by = distinct.select(F.explode(F.array(*picks)).alias("key"), "node", *WIDE_WORDS)
-    found = materialise(_by_sorted_key(filed_by, radius, WIDE_WORDS, "node").distinct(), "similar-links")
-    groups = connected_components(found.select(F.col("a").alias("src"), F.col("b").alias("dst")))
-    named = prints.select("uid", "node").join(groups.select(F.col("v").alias("node"), "label"), "node", "left")
+    sets = kept.select("node", "shingles")
+    first = kept.groupBy("node").agg(F.min("uid").alias("uid"))
+    several = materialise(_sorted_by_key(prefixes(sets, rarity(sets))).mapInArrow(_several, "key long, n long, node long, rest long"), "similar-keys")
+
+    def linked(pairs: DataFrame, label: str) -> DataFrame:
+        pairs = materialise(pairs.distinct(), f"{label}-pairs")
+        return materialise(similar_pairs(pairs, kept.select("uid", "shingles"), first), label)
+
+    def components(found: DataFrame) -> DataFrame:
+        return connected_components(found.select(F.col("a").alias("src"), F.col("b").alias("dst"))).withColumnsRenamed({"v": "node"})
+
+    found = linked(_sorted_by_key(several).mapInArrow(_least_partners, "a long, b long"), "similar-links")
+    groups = components(found)
+    labelled = several.join(groups, "node", "left").select("key", "n", "node", "rest", F.coalesce("label", "node").alias("label"))
+    more = linked(_sorted_by_key(labelled).mapInArrow(_cross_pairs, "a long, b long"), "similar-cross")
+    if not more.isEmpty():
+        groups = components(found.union(more))
+    named = kept.select("uid", "node").join(groups, "node", "left")
     return kept.select("uid", "_row"), named.select("uid", F.coalesce("label", "node").alias("group"))
 
 

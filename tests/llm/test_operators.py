@@ -277,3 +277,39 @@ def test_near_dup_stage_keeps_one_of_each_group(spark, docs):
     assert out.columns == docs.columns
     texts = [r["text"] for r in out.where("length(text) > 60").collect()]
     assert len(texts) == len(set(texts))
+
+
+def test_similar_groups_equal_all_pairs_by_jaccard(spark):
+    rng = np.random.default_rng(8)
+    texts = ["", "a b", "A  b"]
+    for i in range(60):  # pairs of sets of 100 that share from 70 to 99, so 0.54 to 0.98
+        base = [f"t{i}x{k}" for k in range(104)]
+        texts += [" ".join(base), " ".join(base[int(rng.integers(1, 31)) :] + [f"t{i}y{k}" for k in range(20 - i % 20)])]
+    for i in range(60):  # one template whose bodies differ: similarity below and above 0.8 in one hot group
+        body = [f"b{i}x{k}" for k in range(6 + i % 12)]
+        texts.append(" ".join([f"h{k}" for k in range(100)] + body))
+    sets = [frozenset(near_dups.shingle_hashes(t.encode(), 5).tolist()) for t in texts]
+    root = list(range(len(texts)))
+
+    def find(k):
+        while root[k] != k:
+            k = root[k]
+        return k
+
+    close = 0
+    for i in range(len(texts)):
+        for j in range(i):
+            inter, union = len(sets[i] & sets[j]), len(sets[i] | sets[j])
+            close += 0.7 <= inter / max(union, 1) < 0.9
+            if sets[i] == sets[j] or 5 * inter >= 4 * union:
+                root[find(i)] = find(j)
+    assert close > 100
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    rows, groups = near_dups.similar_groups(d)
+    got: dict[int, set] = {}
+    for r in rows.join(groups, "uid").select("_row.doc_id", "group").collect():
+        got.setdefault(r["group"], set()).add(r["doc_id"])
+    want: dict[int, set] = {}
+    for i in range(len(texts)):
+        want.setdefault(find(i), set()).add(i)
+    assert sorted(map(sorted, got.values())) == sorted(map(sorted, want.values()))
