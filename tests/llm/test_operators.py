@@ -313,3 +313,14 @@ def test_similar_groups_equal_all_pairs_by_jaccard(spark):
     for i in range(len(texts)):
         want.setdefault(find(i), set()).add(i)
     assert sorted(map(sorted, got.values())) == sorted(map(sorted, want.values()))
+
+
+def test_near_dup_stage_decides_by_exact_similarity(spark):
+    def pair(i, shared):  # two sets of 100 shingles with ``shared`` in common
+        common = [f"c{i}x{k}" for k in range(shared + 4)]
+        return [" ".join(common + [f"{side}{i}x{k}" for k in range(100 - shared)]) for side in "ab"]
+
+    # 88 of 112 are 0.786, 89 of 111 are 0.802
+    texts = [t for i in range(40) for t in pair(i, 88)] + [t for i in range(40, 80) for t in pair(i, 89)]
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in near_dups.near_dup_stage(spark, d, None).collect()) == [*range(80), *range(80, 160, 2)]
