@@ -71,6 +71,9 @@ RUNS = {
     "lp_weighted": ("nations", "edge_block", 2, 1, 2, 2, "sequential"),
 }
 
+#: Most sweeps of the runs named ..._full, which go on until nothing changes; SQL cannot unroll that far, so they have none.
+FULL = 100
+
 
 def _truth(s, d):
     return s.read.parquet(f"{d}/customer.parquet").select(F.col("c_custkey").alias("v"), F.col("c_nationkey").cast("long").alias("label"))
@@ -105,7 +108,11 @@ def _pagerank(name: str, iterations: int, chunks: int = 1) -> Query:
 def _kcore(name: str, chunks: int = 1, cap: int = 1) -> Query:
     def query(s, d):
         e = graphs.build(s, d, name)
-        return programs.run(programs.KCore(), e, graphs.vertices(e), chunks, cap, 60).values
+        v = graphs.vertices(e)
+        out = programs.run(programs.KCore(), e, v, chunks, cap, v.count() + 1)  # a sweep that changes nothing ends it
+        if out.status == "max_iter":
+            raise RuntimeError("core numbers did not settle")
+        return out.values
 
     return query
 
@@ -171,8 +178,12 @@ def queries() -> dict[str, Query]:
         out[f"chunk_report_{strategy}"] = _report("links", strategy, 5)
     for name, (g, strategy, chunks, cap, n, batches, schedule) in RUNS.items():
         out[name] = _propagated(g, Config(chunks, cap, strategy, schedule, "sync" if batches == 1 else "batches", batches, max_iter=n))
+        if name != "lp_sync_one_sweep":
+            out[f"{name}_full"] = _propagated(g, Config(chunks, cap, strategy, schedule, "sync" if batches == 1 else "batches", batches, max_iter=FULL))
     out["lp_sides"] = _propagated("custsupp", Config(1, 1, "random", order="sides", max_iter=2))
     out["lp_seeded"] = _propagated("planted", Config(1, 1, "random", batches=2, max_iter=2), "v % 25")
+    out["lp_sides_full"] = _propagated("custsupp", Config(1, 1, "random", order="sides", max_iter=FULL))
+    out["lp_seeded_full"] = _propagated("planted", Config(1, 1, "random", batches=2, max_iter=FULL), "v % 25")
     out |= {
         "modularity": lambda s, d: _rounded(quality.modularity(graphs.build(s, d, "planted"), _truth(s, d))),
         "mixing": lambda s, d: _rounded(quality.mixing(graphs.build(s, d, "planted"), _truth(s, d))),
@@ -185,6 +196,8 @@ def queries() -> dict[str, Query]:
         "min_chunks_plan": _min_chunks,
         "pagerank": _pagerank("links", 5),
         "pagerank_chunked": _pagerank("links", 2, 3),
+        "pagerank_full": _pagerank("links", FULL),
+        "pagerank_chunked_full": _pagerank("links", FULL, 3),
         "kcore": _kcore("planted"),
         "kcore_chunked": _kcore("planted", 3, 3),
         "components": _components,

@@ -153,3 +153,24 @@ def test_empty_graph(spark):
     e = undirected(spark, [])
     assert quality.modularity(e, spark.createDataFrame([], "v long, label long")).first()["q"] == 0.0
     assert stats.profile(e).first()["n"] == 0
+
+
+def test_full_runs_are_registered_and_unsettled_cores_are_told(monkeypatch):
+    from types import SimpleNamespace
+
+    from graphchunk import catalog
+
+    asked = []
+
+    def stopped(program, edges, vertices, chunks, cap, limit):
+        asked.append(limit)
+        return programs.Outcome(None, "max_iter", [])
+
+    names = catalog.queries()
+    assert {f"{n}_full" for n in ("lp_baseline_batches", "lp_chunked_vb_3_2", "lp_chunked_eb_3_2", "lp_chunked_rnd_3_2", "lp_sides", "lp_seeded", "pagerank", "pagerank_chunked")} <= set(names)
+    monkeypatch.setattr(catalog.programs, "run", stopped)
+    monkeypatch.setattr(catalog.graphs, "build", lambda *_: None)
+    monkeypatch.setattr(catalog.graphs, "vertices", lambda _: SimpleNamespace(count=lambda: 500))
+    with pytest.raises(RuntimeError):
+        names["kcore"](None, "")
+    assert asked == [501]
