@@ -47,16 +47,12 @@ def document_words(spark: SparkSession, sf_dir: str, least: int = 1, most: int |
     return two_sided(pairs.join(named, "word").select(F.col("doc_id").alias("a"), F.col("word_id").alias("b")))
 
 
-def shared_lines(spark: SparkSession, sf_dir: str, least_chars: int = 20, most_pairs: int = 200) -> DataFrame:
-    """Documents that share a trimmed line.  Lines of more than ``most_pairs`` documents link them in a ring with their least
-    document as hub, which keeps such documents together without writing all their pairs."""
+def shared_lines(spark: SparkSession, sf_dir: str, least_chars: int = 20) -> DataFrame:
+    """Documents that share a trimmed line, whatever the number of documents that hold it."""
     lines = load(spark, sf_dir, "documents", "doc_id", "text").select("doc_id", F.explode(F.split("text", "\n")).alias("l"))
-    lines = lines.select("doc_id", F.xxhash64(F.trim("l")).alias("h"), F.trim("l").alias("l")).where(F.length("l") >= least_chars).select("doc_id", "l").distinct()
-    sizes = lines.groupBy("l").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("hub")).where("n > 1")
-    held = lines.join(sizes, "l")
-    small = held.where(F.col("n") <= most_pairs)
-    pairs = small.select("l", F.col("doc_id").alias("a")).join(small.select("l", F.col("doc_id").alias("b")), "l").where("a < b").select("a", "b")
-    return symmetrise(pairs.union(held.where(F.col("n") > most_pairs).select(F.col("hub").alias("a"), F.col("doc_id").alias("b"))))
+    lines = lines.select("doc_id", F.trim("l").alias("l")).where(F.length("l") >= least_chars).distinct()
+    pairs = lines.select("l", F.col("doc_id").alias("a")).join(lines.select("l", F.col("doc_id").alias("b")), "l").where("a < b").select("a", "b")
+    return symmetrise(pairs)
 
 
 def _hrefs(spark: SparkSession, sf_dir: str) -> DataFrame:

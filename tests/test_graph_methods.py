@@ -174,3 +174,9 @@ def test_full_runs_are_registered_and_unsettled_cores_are_told(monkeypatch):
     with pytest.raises(RuntimeError):
         names["kcore"](None, "")
     assert asked == [501]
+
+
+def test_large_shared_lines_link_all_their_documents(spark, tmp_path):
+    rows = [(i, f"own {i}\nthis line stands in all documents") for i in range(205)]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    assert graphs.build(spark, str(tmp_path), "sharedline").count() == 205 * 204
