@@ -136,15 +136,18 @@ def _explicit(s, d):
     return partition.explicit(e, graphs.vertices(e), 4, rounds=2).select("v", "chunk")
 
 
-def _min_chunks(s, d):
-    e = graphs.build(s, d, "docword")
-    v = graphs.vertices(e)
-    placement = memory.Placement("labels_and_chunk", labels=True, chunk_graph=True)
-    rows = []
-    for p in ("vertex_block", "edge_block"):
-        plan = memory.plan(e, v, 1_000_000, placement, p, most=64)
-        rows.append((p, plan.chunks, plan.heaviest, plan.fast_bytes, plan.fits))
-    return s.createDataFrame(rows, "partition string, chunks int, heaviest long, fast_bytes long, fits boolean")
+def _min_chunks(name: str) -> Query:
+    def query(s, d):
+        e = graphs.build(s, d, name)
+        v = graphs.vertices(e)
+        placement = memory.Placement("labels_and_chunk", labels=True, chunk_graph=True)
+        rows = []
+        for p in ("vertex_block", "edge_block"):
+            plan = memory.plan(e, v, 1_000_000, placement, p, most=64)
+            rows.append((p, plan.chunks, plan.heaviest, plan.fast_bytes, plan.fits))
+        return s.createDataFrame(rows, "partition string, chunks int, heaviest long, fast_bytes long, fits boolean")
+
+    return query
 
 
 def _history(s, d):
@@ -175,6 +178,7 @@ def queries() -> dict[str, Query]:
         out[f"profile_{name}"] = _profile(name)
     for strategy in ("vertex_block", "edge_block", "random"):
         out[f"chunks_{strategy}"] = _chunks("docword", strategy, 5)
+        out[f"chunks_{strategy}_all"] = _chunks("docword_all", strategy, 5)
         out[f"chunk_report_{strategy}"] = _report("links", strategy, 5)
     for name, (g, strategy, chunks, cap, n, batches, schedule) in RUNS.items():
         out[name] = _propagated(g, Config(chunks, cap, strategy, schedule, "sync" if batches == 1 else "batches", batches, max_iter=n))
@@ -193,7 +197,8 @@ def queries() -> dict[str, Query]:
         "rand_index": lambda s, d: _rounded(quality.rand_index(_truth(s, d), _other(s, d))),
         "placement_equivalence": _placements_agree,
         "worker_split_trace": _worker_split,
-        "min_chunks_plan": _min_chunks,
+        "min_chunks_plan": _min_chunks("docword"),
+        "min_chunks_plan_all": _min_chunks("docword_all"),
         "pagerank": _pagerank("links", 5),
         "pagerank_chunked": _pagerank("links", 2, 3),
         "pagerank_full": _pagerank("links", FULL),

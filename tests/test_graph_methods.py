@@ -180,3 +180,13 @@ def test_large_shared_lines_link_all_their_documents(spark, tmp_path):
     rows = [(i, f"own {i}\nthis line stands in all documents") for i in range(205)]
     spark.createDataFrame(rows, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
     assert graphs.build(spark, str(tmp_path), "sharedline").count() == 205 * 204
+
+
+def test_partitions_and_budget_take_words_of_all_documents(spark, tmp_path):
+    from graphchunk import catalog
+
+    spark.createDataFrame([(i, f"everywhere own{chr(97 + i % 26)}") for i in range(205)], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    names = catalog.queries()
+    for strategy in ("vertex_block", "edge_block", "random"):
+        assert names[f"chunks_{strategy}_all"](spark, str(tmp_path)).count() == 205 + 27
+    assert names["min_chunks_plan_all"](spark, str(tmp_path)).count() == 2
