@@ -8,11 +8,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import oracles
+from .functions import udfs
 from .operators import components as cc
-from .operators import labelprop, partition, programs, quality, relational, stats, sweeps
+from .operators import labelprop, partition, programs, quality, relational, stats, sweeps, vote
 from .operators.labelprop import Config
 from .plans import memory, overlap
-from .sources import graphs
+from .sources import graphs, synth
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -84,10 +85,84 @@ def _other(s, d):
 
 
 def _placements_agree(s: SparkSession, d: str) -> DataFrame:
-    """Labels of the concurrent run: adjacency resident in the fast tier, labels and halo sent by chunk."""
+    """Labels of one run under every placement."""
+    return sweeps.placed_runs(graphs.build(s, d, "links"), "links", chunks=3, sweeps=1)[1]
+
+
+def _overlapped(s: SparkSession, d: str) -> DataFrame:
+    """Labels of a run whose next chunk is brought while one is worked on."""
+    c = Config(3, 2, "edge_block", batches=2, max_iter=2, placement=memory.Placement.resident_labels(overlap=True))
+    return labelprop.run(graphs.build(s, d, "links"), c).labels
+
+
+#: The rule of ``hubs`` in the registered run: vertices with more neighbours than this vote in every visit.
+HUB_DEGREE = 12
+
+
+def _hubs(s: SparkSession, d: str) -> DataFrame:
     e = graphs.build(s, d, "links")
-    placed = partition.assign(e, graphs.vertices(e), 3, "edge_block")
-    return labelprop.run(e, Config(chunks=3, local_cap=1, max_iter=1, batches=2, schedule="concurrent"), placed=placed).labels
+    return labelprop.run(e, Config(3, 1, "edge_block", batches=2, max_iter=2), hubs=graphs.vertices(e).where(F.col("deg") > HUB_DEGREE)).labels
+
+
+def _clamped(schedule: str) -> Query:
+    def query(s, d):
+        e = graphs.build(s, d, "planted")
+        seeds = graphs.vertices(e).where("v % 10 = 0").select("v", (F.col("v") % 25).alias("label"))
+        return labelprop.run(e, Config(3, 2, "edge_block", schedule, batches=2, max_iter=2), seeds=seeds, clamp=True).labels
+
+    return query
+
+
+def _damped(s: SparkSession, d: str) -> DataFrame:
+    """Labels of more than twenty vertices count half."""
+    def half(state):
+        return state.groupBy("label").agg(F.count(F.lit(1)).alias("size")).select("label", F.when(F.col("size") > 20, 0.5).otherwise(1.0).alias("factor"))
+
+    return labelprop.run(graphs.build(s, d, "planted"), Config(3, 1, "edge_block", order="sync", max_iter=2), damp=half).labels
+
+
+def _one_vote(s: SparkSession, d: str) -> DataFrame:
+    e = graphs.build(s, d, "planted")
+    state = graphs.vertices(e).select("v", F.col("v").alias("label"))
+    return vote.pick(vote.count_labels(e, state), state, "keep_hash", 0, 0)
+
+
+def _reach(s: SparkSession, d: str) -> DataFrame:
+    """Vertices within two hops of the least one, by the table function over one chunk's adjacency (here the whole small graph)."""
+    s.udtf.register("gc_reach_within", udfs.ReachWithin)
+    e = graphs.build(s, d, "hosts")
+    packed = e.agg(F.min("src").alias("start"), F.collect_list(F.struct("src", "dst")).alias("e")).select("start", F.col("e.src").alias("a"), F.col("e.dst").alias("b"))
+    packed.createOrReplaceTempView("gc_packed")
+    return s.sql("SELECT r.v, r.hops FROM gc_packed, LATERAL gc_reach_within(start, a, b, 2) r")
+
+
+def _recursive(s: SparkSession, d: str) -> DataFrame:
+    """Depths by a recursive common table expression, three hops."""
+    graphs.build(s, d, "links").createOrReplaceTempView("gc_links")
+    return s.sql("WITH RECURSIVE r(v, depth) AS (SELECT (SELECT min(src) FROM gc_links), 0 UNION ALL SELECT DISTINCT dst, depth + 1 FROM r JOIN gc_links ON src = v WHERE depth < 3) SELECT v, CAST(min(depth) AS BIGINT) AS depth FROM r GROUP BY v")
+
+
+def _bounded_programs(program) -> Query:
+    def query(s, d):
+        e = graphs.build(s, d, "links")
+        v = graphs.vertices(e)
+        least = v.agg(F.min("v")).first()[0] or 0
+        out = programs.run(program(least), e, v, 3, 2, 100).values.where("value is not null")
+        return out.select("v", F.col("value").cast("long").alias("depth"))
+
+    return query
+
+
+def _symmetrised(s: SparkSession, d: str) -> DataFrame:
+    x = s.read.parquet(f"{d}/customer.parquet").select(F.col("c_custkey").alias("a"), F.col("c_nationkey").cast("long").alias("b"))
+    return graphs.symmetrise(x)
+
+
+def _generated(kind: str) -> Query:
+    def query(s, d):
+        return (synth.lfr_like(s, 1000, largest=100, mu=0.2) if kind == "lfr" else synth.two_level(s, 2000))[0]
+
+    return query
 
 
 def _worker_split(s: SparkSession, d: str) -> DataFrame:
@@ -136,13 +211,13 @@ def _explicit(s, d):
     return partition.explicit(e, graphs.vertices(e), 4, rounds=2).select("v", "chunk")
 
 
-def _min_chunks(name: str) -> Query:
+def _min_chunks(name: str, strategies=("vertex_block", "edge_block")) -> Query:
     def query(s, d):
         e = graphs.build(s, d, name)
         v = graphs.vertices(e)
         placement = memory.Placement("labels_and_chunk", labels=True, chunk_graph=True)
         rows = []
-        for p in ("vertex_block", "edge_block"):
+        for p in strategies:
             plan = memory.plan(e, v, 1_000_000, placement, p, most=64)
             rows.append((p, plan.chunks, plan.heaviest, plan.fast_bytes, plan.fits))
         return s.createDataFrame(rows, "partition string, chunks int, heaviest long, fast_bytes long, fits boolean")
@@ -157,7 +232,8 @@ def _history(s, d):
 
 def _overlapping(s, d):
     e = graphs.build(s, d, "links")
-    return programs.overlapping_propagation(e, graphs.vertices(e), 2, passes=2)
+    out = programs.overlapping_propagation(e, graphs.vertices(e), 2, passes=2)
+    return out.select("v", F.explode("beliefs").alias("label", "share")).select("v", "label", F.round("share", 6).alias("share"))
 
 
 def _grid(s, d):
@@ -175,6 +251,7 @@ def queries() -> dict[str, Query]:
     out: dict[str, Query] = {"flagship": flagship}
     for name in graphs.GRAPHS:
         out[f"edges_{name}"] = _edges(name)
+        out[f"degree_{name}"] = lambda s, d, name=name: graphs.vertices(graphs.build(s, d, name))
         out[f"profile_{name}"] = _profile(name)
     for strategy in ("vertex_block", "edge_block", "random"):
         out[f"chunks_{strategy}"] = _chunks("docword", strategy, 5)
@@ -184,6 +261,8 @@ def queries() -> dict[str, Query]:
         out[name] = _propagated(g, Config(chunks, cap, strategy, schedule, "sync" if batches == 1 else "batches", batches, max_iter=n))
         if name != "lp_sync_one_sweep":
             out[f"{name}_full"] = _propagated(g, Config(chunks, cap, strategy, schedule, "sync" if batches == 1 else "batches", batches, max_iter=FULL))
+    for tie in ("redraw", "keep_min", "keep_max"):
+        out[f"lp_tie_{tie}"] = _propagated("planted", Config(2, 1, "edge_block", batches=2, tie=tie, max_iter=2))
     out["lp_sides"] = _propagated("custsupp", Config(1, 1, "random", order="sides", max_iter=2))
     out["lp_seeded"] = _propagated("planted", Config(1, 1, "random", batches=2, max_iter=2), "v % 25")
     out["lp_sides_full"] = _propagated("custsupp", Config(1, 1, "random", order="sides", max_iter=FULL))
@@ -199,6 +278,21 @@ def queries() -> dict[str, Query]:
         "worker_split_trace": _worker_split,
         "min_chunks_plan": _min_chunks("docword"),
         "min_chunks_plan_all": _min_chunks("docword_all"),
+        "min_chunks_plan_strategies": _min_chunks("links", sweeps.STRATEGIES),
+        "overlap_run": _overlapped,
+        "vote_one_step": _one_vote,
+        "lp_hubs": _hubs,
+        "lp_clamped": _clamped("sequential"),
+        "lp_clamped_concurrent": _clamped("concurrent"),
+        "lp_damped": _damped,
+        "bfs_program": _bounded_programs(programs.Bfs),
+        "sssp_program": _bounded_programs(programs.Sssp),
+        "diameter_lb": lambda s, d: s.createDataFrame([(stats.diameter_lb(graphs.build(s, d, "links")),)], "diameter long"),
+        "lfr_graph": _generated("lfr"),
+        "two_level_graph": _generated("two_level"),
+        "q_symmetrise": _symmetrised,
+        "q_udtf": _reach,
+        "q_recursive_bfs": _recursive,
         "pagerank": _pagerank("links", 5),
         "pagerank_chunked": _pagerank("links", 2, 3),
         "pagerank_full": _pagerank("links", FULL),
@@ -222,6 +316,7 @@ def oracle_sql() -> dict[str, str]:
     out: dict[str, str] = {}
     for name in graphs.GRAPHS:
         out[f"edges_{name}"] = oracles.edges(name)
+        out[f"degree_{name}"] = f"{oracles.graph(name)} SELECT v, deg FROM V"
         out[f"profile_{name}"] = oracles.profile(name)
     for strategy in ("vertex_block", "edge_block", "random"):
         out[f"chunks_{strategy}"] = f"{oracles.graph('docword')} {oracles.chunk_of(strategy, 5)}"
@@ -230,7 +325,24 @@ def oracle_sql() -> dict[str, str]:
         out[name] = oracles.propagation(g, strategy, chunks, cap, n, batches, schedule=schedule)
     out["lp_sides"] = oracles.propagation("custsupp", "random", 1, 1, 2, 2, where="sides")
     out["lp_seeded"] = oracles.propagation("planted", "random", 1, 1, 2, 2, start="v % 25")
-    out["placement_equivalence"] = oracles.propagation("links", "edge_block", 3, 1, 1, 2, schedule="concurrent")
+    names = ", ".join(f"('{x}')" for x in sweeps.PLACEMENTS)
+    out["placement_equivalence"] = f"SELECT placement, v, label FROM (VALUES {names}) p(placement) CROSS JOIN ({oracles.propagation('links', 'edge_block', 3, 1, 1, 2)}) r"
+    out["overlap_run"] = oracles.propagation("links", "edge_block", 3, 2, 2, 2)
+    out["lp_hubs"] = oracles.propagation("links", "edge_block", 3, 1, 2, 2, hubs=f"deg > {HUB_DEGREE}")
+    for schedule, name in (("sequential", "lp_clamped"), ("concurrent", "lp_clamped_concurrent")):
+        out[name] = oracles.propagation("planted", "edge_block", 3, 2, 2, 2, schedule=schedule, start="CASE WHEN v % 10 = 0 THEN v % 25 ELSE v END", fixed="m.v % 10 = 0")
+    out["lp_damped"] = oracles.propagation("planted", "edge_block", 3, 1, 2, 1, factor="CASE WHEN z.size > 20 THEN 0.5 ELSE 1.0 END")
+    for tie in ("redraw", "keep_min", "keep_max"):
+        out[f"lp_tie_{tie}"] = oracles.propagation("planted", "edge_block", 2, 1, 2, 2, tie=tie)
+    out["vote_one_step"] = f"SELECT v, label AS new FROM ({oracles.propagation('planted', 'random', 1, 1, 1, 1)})"
+    out["lp_history"] = oracles.history("planted", 3, 2)
+    out["lp_overlapping"] = oracles.overlapping("links", 2, 2)
+    out["min_chunks_plan"] = oracles.min_chunks("docword", 1_000_000, 64)
+    out["pagerank_chunked"] = oracles.pagerank_chunked("links", 2, 3)
+    out["bfs_program"] = out["sssp_program"] = oracles.bfs("links", "SELECT min(src) FROM E")
+    out["q_symmetrise"] = "WITH t AS (SELECT DISTINCT least(c_custkey, c_nationkey) AS a, greatest(c_custkey, c_nationkey) AS b FROM customer WHERE c_custkey <> c_nationkey) SELECT a AS src, b AS dst, 1.0::DOUBLE AS w FROM t UNION ALL SELECT b, a, 1.0::DOUBLE FROM t"
+    out["q_udtf"] = f"{oracles.graph('hosts')}, a0 AS (SELECT min(src) AS v FROM E), a1 AS (SELECT DISTINCT dst AS v FROM E JOIN a0 ON src = a0.v), a2 AS (SELECT DISTINCT dst AS v FROM E JOIN a1 ON src = a1.v) SELECT v, CAST(min(h) AS INTEGER) AS hops FROM (SELECT v, 0 AS h FROM a0 UNION ALL SELECT v, 1 FROM a1 UNION ALL SELECT v, 2 FROM a2) GROUP BY v"
+    out["q_recursive_bfs"] = f"SELECT * FROM ({oracles.bfs('links', 'SELECT min(src) FROM E')}) WHERE depth <= 3"
     out |= oracles.QUALITY
     out["worker_split_trace"] = """SELECT CAST(total AS INTEGER) AS total, CAST(t AS INTEGER) AS t_copy, w AS work_s, c AS copy_s,
       CAST(greatest(1, least(total - 1, floor(total * (t * c) / ((total - t) * w)))) AS INTEGER) AS published, CAST(greatest(1, least(total - 1, floor(total * (t * c) / (t * c + (total - t) * w)))) AS INTEGER) AS balanced

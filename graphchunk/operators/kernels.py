@@ -116,8 +116,13 @@ def propagate(
         before, frozen = labels.copy(), labels.copy()
         updates, passes, read = 0, 0, 0
         turn = range(chunks) if chunk_order == "fixed" else np.argsort(mix_np(np.arange(chunks), sweep + seed))
-        for c in turn:
+        if schedule == "concurrent":  # half of the chunks against labels frozen at the start, then the others
+            side = mix_np(np.arange(chunks), sweep + 1) % 2
+            turn = np.argsort(side, kind="stable")
+        for place, c in enumerate(turn):
             at = members[c]
+            if schedule == "concurrent" and place and side[c] != side[turn[place - 1]]:
+                frozen = labels.copy()
             mine = labels if schedule == "sequential" else frozen.copy()
             for k in range(cap):
                 moved = local_pass(g, mine, at, order, batches, tie, seed, (sweep * chunks + int(c)) * cap + k)
@@ -130,7 +135,7 @@ def propagate(
         if not updates:
             run.status = "converged"
             break
-        if labels.tobytes() in seen:
+        if schedule == "sequential" and labels.tobytes() in seen:
             run.status = "cycled"
             break
         seen.add(labels.tobytes())
@@ -139,3 +144,72 @@ def propagate(
             break
     run.labels = labels
     return run
+
+
+def explicit_chunks(g: Csr, chunks: int, tolerance: float = 0.05, rounds: int = 8, seed: int = 0) -> np.ndarray:
+    """The balanced partition with few cut edges of :func:`partition.explicit`, for a graph that fits one task."""
+    deg, n = g.degree(), len(g.ids)
+    before = np.cumsum(deg) - deg
+    now = np.minimum(before * chunks // max(1, int(deg.sum())), chunks - 1)
+    src = np.repeat(np.arange(n), deg)
+    most_v, most_e = (1 + tolerance) * n / chunks, (1 + tolerance) * deg.sum() / chunks
+    for r in range(rounds):
+        cell, inverse = np.unique(src * chunks + now[g.nbr], return_inverse=True)
+        weight, v, there = np.bincount(inverse, weights=g.w), cell // chunks, cell % chunks
+        stay = np.zeros(n)
+        stay[v[there == now[v]]] = weight[there == now[v]]
+        best = np.lexsort((there, -weight, v))
+        best = best[np.append(True, v[best][1:] != v[best][:-1])] if len(best) else best
+        gain = weight[best] - stay[v[best]]
+        best = best[(gain > 0) & (mix_np(g.ids[v[best]], seed + 31 * r) % 2 == r % 2)]
+        gain = weight[best] - stay[v[best]]
+        best = best[np.lexsort((v[best], -gain, there[best]))]
+        who, to = v[best], there[best]
+        head = np.flatnonzero(np.append(True, to[1:] != to[:-1])) if len(to) else np.zeros(0, int)
+        size = np.diff(np.append(head, len(to)))
+        total = np.append(0, np.cumsum(deg[who]))
+        nth, load = np.arange(len(to)) - np.repeat(head, size) + 1, total[1:] - np.repeat(total[head], size)
+        ok = (nth + np.bincount(now, minlength=chunks)[to] <= most_v) & (load + np.bincount(now, weights=deg, minlength=chunks)[to] <= most_e)
+        if not ok.any():
+            break
+        now[who[ok]] = to[ok]
+    return now
+
+
+def h_index(row: np.ndarray, value: np.ndarray, rows: int) -> np.ndarray:
+    """Per row the largest h such that h of its values are at least h."""
+    order = np.lexsort((-value, row))
+    r, x = row[order], value[order]
+    first = np.searchsorted(r, np.arange(rows))
+    out = np.zeros(rows, np.int64)
+    np.maximum.at(out, r, np.minimum(x, np.arange(len(r)) - first[r] + 1))
+    return out
+
+
+def compute(g: Csr, chunk: np.ndarray, program: str, local_cap: int = 1, max_iter: int = 100, damping: float = 0.85) -> Run:
+    """PageRank (``pagerank``) or coreness (``kcore``) chunk by chunk; later chunks see earlier chunks' values."""
+    n, deg = len(g.ids), g.degree()
+    values = np.full(n, 1.0 / max(1, n)) if program == "pagerank" else deg.astype(np.int64)
+    members = [np.flatnonzero(chunk == c) for c in range(int(chunk.max()) + 1 if n else 0)]
+    run = Run(values, "max_iter")
+    for sweep in range(max_iter):
+        updates, passes, read = 0, 0, 0
+        for at in members:
+            row, pos = g.rows(at)
+            for _ in range(local_cap):
+                if program == "pagerank":
+                    sums = np.bincount(row, weights=(values / np.maximum(deg, 1))[g.nbr[pos]], minlength=len(at))
+                    new = (1 - damping) / n + damping * (sums + values[deg == 0].sum() / n)
+                else:
+                    new = np.minimum(values[at], h_index(row, values[g.nbr[pos]], len(at)))
+                moved = int((new != values[at]).sum())
+                values[at] = new
+                updates, passes, read = updates + moved, passes + 1, read + len(row)
+                if not moved:
+                    break
+        run.ledger.append({"sweep": sweep, "updates": updates, "local_iters": passes, "edges": read})
+        if not updates:
+            run.status = "converged"
+            break
+    run.labels = values
+    return run

@@ -42,11 +42,38 @@ def from_table(vertices: DataFrame, assignment: DataFrame) -> DataFrame:
     return vertices.join(assignment.select("v", F.col("chunk").cast("int").alias("chunk")), "v")
 
 
+def volume(edges: DataFrame, placed: DataFrame) -> int:
+    """Communication volume: over all vertices, the foreign chunks that hold a neighbour of theirs and so need their label."""
+    ends = edges.join(placed.select(F.col("v").alias("src"), "chunk"), "src").join(placed.select(F.col("v").alias("dst"), F.col("chunk").alias("home")), "dst")
+    return ends.where("chunk <> home").select("chunk", "dst").distinct().count()
+
+
+def volume_gains(edges: DataFrame, placed: DataFrame) -> DataFrame:
+    """(v, there, n): by how much the communication volume falls if v alone moves to ``there``, a chunk of a neighbour of its.
+
+    The volume has two parts that a move touches.  v's own label goes to every foreign chunk with a neighbour of v.  A neighbour's
+    label goes to v's chunk: a copy is saved where v is the neighbour's only reader there, and one is added where none has read it yet.
+    """
+    home = placed.select(F.col("v").alias("u"), F.col("chunk").alias("home"))
+    near = edges.join(placed.select(F.col("v").alias("dst"), F.col("chunk").alias("there")), "dst").groupBy(F.col("src").alias("v"), "there").agg(F.count(F.lit(1)).alias("k"))
+    readers = near.select(F.col("v").alias("u"), "there", "k").unionByName(home.select("u", F.col("home").alias("there"), F.lit(0).cast("long").alias("k")))
+    readers = materialise(readers.groupBy("u", "there").agg(F.sum("k").alias("k")).join(home, "u"), "readers")
+    ends = edges.select(F.col("src").alias("v"), F.col("dst").alias("u")).join(placed.select("v", "chunk", "deg"), "v")
+    at = ends.join(readers, "u")
+    saved = at.where((F.col("there") == F.col("chunk")) & (F.col("k") == 1) & (F.col("home") != F.col("chunk"))).groupBy("v").agg(F.count(F.lit(1)).alias("saved"))
+    known = at.groupBy("v", "there", "chunk", "deg").agg(F.count(F.lit(1)).alias("known"))
+    own = near.join(placed.select("v", "chunk"), "v").where("there = chunk").select("v", F.lit(1).alias("inside"))
+    wanted = known.join(near.select("v", "there"), ["v", "there"], "left_semi").where("there <> chunk").join(saved, "v", "left").join(own, "v", "left")
+    # a neighbour's chunk becomes home (one copy less), the old one foreign if a neighbour stays there (one more)
+    gain = F.coalesce("saved", F.lit(0)) - (F.col("deg") - F.col("known")) + 1 - F.coalesce("inside", F.lit(0))
+    return wanted.select("v", "there", gain.cast("double").alias("n"))
+
+
 def explicit(edges: DataFrame, vertices: DataFrame, chunks: int, tolerance: float = 0.05, rounds: int = 4, seed: int = 0, objective: str = "cut") -> DataFrame:
     """Balanced partition with few cut edges: label propagation over chunk numbers under limits for vertices and edges.
 
     Starts from edge blocks.  In each round half of the vertices (by hash) propose to move to the chunk that holds most of their
-    neighbours (``objective="cut"``) or that spares most neighbours a foreign chunk (``"comm_volume"``); each chunk admits
+    neighbours (``objective="cut"``) or that saves most label copies (``"comm_volume"``, see :func:`volume_gains`); each chunk admits
     proposals in order of gain while its vertex and degree limits allow.
     """
     now = materialise(edge_block(vertices, chunks), "explicit")
@@ -54,10 +81,11 @@ def explicit(edges: DataFrame, vertices: DataFrame, chunks: int, tolerance: floa
     most_v, most_e = (1 + tolerance) * sums[0] / chunks, (1 + tolerance) * (sums[1] or 0) / chunks
     for r in range(rounds):
         near = edges.join(now.select(F.col("v").alias("dst"), F.col("chunk").alias("there")), "dst").groupBy(F.col("src").alias("v"), "there").agg(F.sum("w").alias("n"))
-        if objective == "comm_volume":
-            near = near.withColumn("n", F.when(F.col("n") > 0, 1.0 + F.log1p("n")))
         best = near.join(now, "v")
         here = F.max(F.when(F.col("there") == F.col("chunk"), F.col("n"))).alias("stay")
+        if objective == "comm_volume":
+            best = volume_gains(edges, now).join(now, "v")
+            here = F.lit(0.0).alias("stay")
         best = best.groupBy("v").agg(F.max(F.struct("n", F.negate("there").alias("t"))).alias("b"), here, F.first("chunk").alias("chunk"), F.first("deg").alias("deg"))
         moves = best.select("v", "deg", "chunk", F.negate("b.t").alias("to"), (F.col("b.n") - F.coalesce("stay", F.lit(0.0))).alias("gain"))
         moves = moves.where((F.col("gain") > 0) & (F.col("to") != F.col("chunk")) & (mix(F.col("v"), _long(seed + 31 * r)) % 2 == r % 2))

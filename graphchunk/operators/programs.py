@@ -6,11 +6,14 @@ updates.  Chunked runs restrict passes to one chunk's vertices, several passes a
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.chunktables import ChunkTables
+from ..plans.overlap import Pipeline
 from ..plans.storage import discard, materialise
 from . import partition
 
@@ -36,8 +39,9 @@ class VertexProgram:
         """New value from value, combined and deg; ``n`` vertices, ``loose`` the program's global scalar."""
         return F.least("value", "combined")
 
-    def scalar(self, state: DataFrame) -> float:
-        return 0.0
+    def loose(self) -> Column:
+        """Aggregate over all vertices that ``update`` gets as its global scalar; it is observed while values are written."""
+        return F.sum(F.lit(0.0))
 
 
 class Components(VertexProgram):
@@ -95,8 +99,8 @@ class PageRank(VertexProgram):
     def update(self, n, loose):
         return F.lit((1 - self.damping) / n) + F.lit(self.damping) * (F.coalesce("combined", F.lit(0.0)) + F.lit(loose / n))
 
-    def scalar(self, state):
-        return float(state.where("deg = 0").agg(F.sum("value")).first()[0] or 0.0)
+    def loose(self):
+        return F.sum(F.when(F.col("deg") == 0, F.col("value")))
 
 
 class KCore(VertexProgram):
@@ -122,36 +126,58 @@ class Outcome:
     ledger: list[dict]
 
 
-def run(program: VertexProgram, edges: DataFrame, vertices: DataFrame, chunks: int = 1, local_cap: int = 1, max_iter: int = 100, strategy: str = "edge_block", seed: int = 0) -> Outcome:
-    """Values (v, value); with one chunk and one local pass this is the unchunked algorithm."""
-    placed = partition.assign(edges, vertices, chunks, strategy, seed)
-    state = materialise(placed.select("v", "deg", "chunk", program.start(vertices).cast(program.value_type).alias("value")), "program")
+def run(
+    program: VertexProgram, edges: DataFrame, vertices: DataFrame, chunks: int = 1, local_cap: int = 1, max_iter: int = 100, strategy: str = "edge_block", seed: int = 0, overlap: bool = False,
+    placed: DataFrame | None = None,
+) -> Outcome:
+    """Values (v, value); with one chunk and one local pass this is the unchunked algorithm.
+
+    A pass writes the values of its chunk only, and observes what changed meanwhile.  With ``overlap`` the next chunk's edges are
+    brought to executor memory while one chunk is worked on.
+    """
+    if placed is None:
+        placed = partition.assign(edges, vertices, chunks, strategy, seed)
+    placed = materialise(placed.select("v", "deg", "chunk"), "placed")
     ends = edges.join(placed.select(F.col("v").alias("src"), "chunk"), "src")
     stored = materialise(ends.repartition("chunk", "src").sortWithinPartitions("src"), "program-graph", ["chunk"])
-    n, ledger, status = vertices.count(), [], "max_iter"
-    for sweep in range(max_iter):
+    start = placed.select("v", "deg", "chunk", program.start(vertices).cast(program.value_type).alias("value"), F.lit(False).alias("moved"))
+    tables = ChunkTables(start, "program", loose=program.loose(), updates=F.sum(F.col("moved").cast("long")))
+    n = sum(r["n"] for r in tables.seen.values())
+
+    def work(sweep: int, c: int, rows: DataFrame) -> dict:
         updates, passes = 0, 0
-        for c in range(chunks):
-            for _ in range(local_cap):
-                loose = program.scalar(state)
-                source = state.select(F.col("v").alias("dst"), "value", "deg")
-                m = stored.where(F.col("chunk") == c).join(source, "dst").select(F.col("src").alias("v"), program.message().alias("m"), "w")
-                joined = state.join(program.combine(m), "v", "left")
-                new = F.when(F.col("chunk") == c, program.update(n, loose)).otherwise(F.col("value")).cast(program.value_type)
-                moved = F.abs(new - F.coalesce(F.col("value"), new + 1)) > program.tolerance
-                nxt = materialise(joined.select("v", "deg", "chunk", new.alias("value"), F.coalesce(moved, F.lit(False)).alias("moved")), "program")
-                count = nxt.where("moved").count()
-                discard(state)
-                state = nxt.drop("moved")
-                state._graphchunk_path = nxt._graphchunk_path
-                updates, passes = updates + count, passes + 1
-                if not count:
-                    break
-        ledger.append({"sweep": sweep, "updates": updates, "local_iters": passes})
-        if not updates:
-            status = "converged"
-            break
-    return Outcome(state.select("v", "value"), status, ledger)
+        for _ in range(local_cap):
+            loose = float(tables.total("loose"))
+            m = rows.join(tables.read().select(F.col("v").alias("dst"), "value", "deg"), "dst").select(F.col("src").alias("v"), program.message().alias("m"), "w")
+            joined = tables.read([c]).join(program.combine(m), "v", "left")
+            new = program.update(n, loose).cast(program.value_type)
+            moved = F.abs(new - F.coalesce(F.col("value"), new + 1)) > program.tolerance
+            count = int(tables.write(c, joined.select("v", "deg", "chunk", new.alias("value"), F.coalesce(moved, F.lit(False)).alias("moved")))["updates"] or 0)
+            updates, passes = updates + count, passes + 1
+            if not count:
+                break
+        return {"sweep": sweep, "chunk": c, "updates": updates, "local_iters": passes}
+
+    fetch = lambda c: stored.where(F.col("chunk") == c).select("src", "dst", "w")
+    pipe = Pipeline(edges.sparkSession, fetch, None, 0) if overlap else None
+    ledger, status, order = [], "max_iter", tables.chunks
+    try:
+        for sweep in range(max_iter):
+            began = time.time()
+            if pipe is not None:
+                pipe.order, pipe.work = order, lambda at, held, sweep=sweep: work(sweep, order[at], held)
+                rows = pipe.sweep(sweep + 1 < max_iter)
+            else:
+                rows = [work(sweep, c, fetch(c)) for c in order]
+            ledger.append({"sweep": sweep, "updates": sum(r["updates"] for r in rows), "local_iters": sum(r["local_iters"] for r in rows), "work_s": time.time() - began})
+            if not ledger[-1]["updates"]:
+                status = "converged"
+                break
+    finally:
+        if pipe is not None:
+            pipe.close()
+    discard(stored)
+    return Outcome(tables.read().select("v", "value"), status, ledger)
 
 
 def history_votes(edges: DataFrame, memory: DataFrame) -> DataFrame:

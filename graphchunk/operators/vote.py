@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -46,11 +47,23 @@ def batch(v: Column, batches: int, seed: int, step: int) -> Column:
     return mix(v, _long(step * 1009 + seed)) % batches
 
 
-def one_pass(edges: DataFrame, state: DataFrame, batches: int, tie: str, seed: int, step: int, active: Column | None = None, damp: DataFrame | None = None, clamp: Column | None = None) -> DataFrame:
-    """Every vertex that has rows in ``edges`` votes once, in ``batches`` sub-rounds that see the labels of those before."""
-    for b in range(batches):
-        voting = edges if batches == 1 else edges.where(batch(F.col("src"), batches, seed, step) == b)
-        if active is not None:
-            voting = voting.where(active)
-        state = apply(state, pick(count_labels(voting, state, damp), state, tie, seed, step), clamp)
-    return state
+def one_pass(
+    edges: DataFrame, own: DataFrame, others: DataFrame | None, order: str, batches: int, tie: str, seed: int, step: int, damp: DataFrame | None = None, clamp: Column | None = None,
+    pinned: list[DataFrame] | None = None,
+) -> DataFrame:
+    """The new rows of ``own`` after each of its vertices has voted once, in sub-rounds that see the labels of those before.
+
+    ``edges`` are the rows of own's vertices; ``others`` has the labels of vertices that do not vote.  ``order``: ``sync`` (one
+    sub-round), ``batches`` (by hash) or ``sides`` (even, then odd vertices).  Counters are held in memory if ``pinned`` is a list.
+    """
+    rounds = 1 if order == "sync" else (2 if order == "sides" else batches)
+    for b in range(rounds):
+        part = {"sync": F.lit(True), "sides": F.col("src") % 2 == b, "batches": batch(F.col("src"), batches, seed, step) == b}[order]
+        voting = edges if rounds == 1 else edges.where(part)
+        seen = own.select("v", "label")
+        counts = count_labels(voting, seen if others is None else seen.unionByName(others.select("v", "label")), damp)
+        if pinned is not None:
+            counts = counts.persist(StorageLevel.MEMORY_AND_DISK)
+            pinned.append(counts)
+        own = apply(own, pick(counts, own, tie, seed, step), clamp)
+    return own

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .functions.mix import P, mix_sql
+from .functions.mix import P, mix_np, mix_sql
 
 WORDS = r"(SELECT DISTINCT doc_id, unnest(regexp_split_to_array(lower(text), '[^\p{L}]+')) AS word FROM documents)"
 
@@ -44,8 +44,7 @@ PAIRS = {
     "planted": _planted(),
     "docword": _docword(2, 200),
     "docword_all": _docword(1, None),
-    "sharedline": f"""SELECT x.doc_id AS a, y.doc_id AS b FROM {LINES} x JOIN {LINES} y ON x.l = y.l AND x.doc_id < y.doc_id JOIN (SELECT l FROM {LINES} GROUP BY l HAVING count(*) <= 200) s ON s.l = x.l
-      UNION ALL SELECT hub, doc_id FROM {LINES} JOIN (SELECT l, min(doc_id) AS hub FROM {LINES} GROUP BY l HAVING count(*) > 200) USING (l)""",
+    "sharedline": f"SELECT x.doc_id AS a, y.doc_id AS b FROM {LINES} x JOIN {LINES} y ON x.l = y.l AND x.doc_id < y.doc_id",
     "links": f"SELECT 2 * page_id AS a, 2 * dense_rank() OVER (ORDER BY href) - 1 AS b FROM {HREFS}",
     "hosts": f"SELECT 2 * dense_rank() OVER (ORDER BY host) - 2 AS a, 2 * dense_rank() OVER (ORDER BY href) - 1 AS b FROM {HREFS}",
     "copart": _copart(1),
@@ -92,11 +91,17 @@ def chunk_of(strategy: str, chunks: int, seed: int = 0) -> str:
     return f"SELECT v, CAST({mix_sql('v', seed)} % {chunks} AS INTEGER) AS chunk FROM V"
 
 
-def vote(state: str, where: str, step: int, seed: int) -> str:
-    """SELECT of the next state (v, chunk, label): vertices for which ``where`` (over v and chunk) holds take the winning label."""
+def vote(state: str, where: str, step: int, seed: int, tie: str = "keep_hash", factor: str = "1") -> str:
+    """SELECT of the next state (v, chunk, label): vertices for which ``where`` (over v and chunk) holds take the winning label.
+
+    ``factor`` scales a vote by its label's number of vertices, ``z.size``.
+    """
+    own = "CASE WHEN c.label = o.label THEN 0 ELSE 1 END, "
+    order = {"keep_hash": own + mix_sql("c.label", "c.draw"), "redraw": mix_sql("c.label", "c.draw"), "keep_min": own + "c.label", "keep_max": own + "-c.label"}[tie]
+    sizes = f"JOIN (SELECT label, count(*) AS size FROM {state} GROUP BY label) z ON z.label = n.label" if factor != "1" else ""
     return f"""SELECT s.v, s.chunk, coalesce(x.label, s.label) AS label FROM {state} s LEFT JOIN (
-        SELECT v, label FROM (SELECT c.v, c.label, row_number() OVER (PARTITION BY c.v ORDER BY c.cnt DESC, CASE WHEN c.label = o.label THEN 0 ELSE 1 END, {mix_sql('c.label', 'c.draw')}, c.label) AS place
-          FROM (SELECT src AS v, n.label, sum(w) AS cnt, {mix_sql('src', step * 7919 + seed)} AS draw FROM E JOIN {state} n ON n.v = dst JOIN {state} m ON m.v = src WHERE {where} GROUP BY src, n.label) c
+        SELECT v, label FROM (SELECT c.v, c.label, row_number() OVER (PARTITION BY c.v ORDER BY c.cnt DESC, {order}, c.label) AS place
+          FROM (SELECT src AS v, n.label, sum(w * {factor}) AS cnt, {mix_sql('src', step * 7919 + seed)} AS draw FROM E JOIN {state} n ON n.v = dst {sizes} JOIN {state} m ON m.v = src WHERE {where} GROUP BY src, n.label) c
           JOIN {state} o ON o.v = c.v) WHERE place = 1) x ON x.v = s.v"""
 
 
@@ -104,9 +109,12 @@ def in_batch(b: int, batches: int, step: int, seed: int, v: str = "m.v") -> str:
     return f"{mix_sql(v, step * 1009 + seed)} % {batches} = {b}"
 
 
-def propagation(name: str, strategy: str, chunks: int, cap: int, sweeps: int, batches: int, seed: int = 0, schedule: str = "sequential", where: str | None = None, start: str = "v") -> str:
+def propagation(name: str, strategy: str, chunks: int, cap: int, sweeps: int, batches: int, seed: int = 0, schedule: str = "sequential", where: str | None = None, start: str = "v", tie: str = "keep_hash", factor: str = "1", fixed: str | None = None, hubs: str | None = None) -> str:
     """The whole run, unrolled; a chunk that has settled early repeats itself, which changes nothing."""
-    ctes = [f"C AS MATERIALIZED ({chunk_of(strategy, chunks, seed)})", f"S0 AS MATERIALIZED (SELECT v, chunk, {start} AS label FROM C)"]
+    placed = chunk_of(strategy, chunks, seed)
+    if hubs:
+        placed = f"SELECT v, CASE WHEN {hubs} THEN -1 ELSE chunk END AS chunk FROM ({placed}) JOIN V USING (v)"
+    ctes = [f"C AS MATERIALIZED ({placed})", f"S0 AS MATERIALIZED (SELECT v, chunk, {start} AS label FROM C)"]
     now, n = "S0", 0
 
     def add(sql: str) -> str:
@@ -115,23 +123,31 @@ def propagation(name: str, strategy: str, chunks: int, cap: int, sweeps: int, ba
         ctes.append(f"S{n} AS MATERIALIZED ({sql})")
         return f"S{n}"
 
-    for sweep in range(sweeps):
+    def halves(sweep: int) -> list[list[int]]:
+        if schedule != "concurrent":
+            return [list(range(chunks))]
+        return [[c for c in range(chunks) if mix_np(c, sweep + 1) % 2 == side] for side in (0, 1)]
+
+    for sweep, chosen in ((s, h) for s in range(sweeps) for h in halves(s)):
         frozen, done = now, []
-        for chunk in range(chunks):
+        for chunk in chosen:
             if schedule == "concurrent":
                 now = frozen
             for k in range(cap):
                 step = (sweep * chunks + chunk) * cap + k
                 for b in range(batches):
-                    active = f"m.chunk = {chunk}"
+                    active = f"(m.chunk = {chunk} OR m.chunk = -1)" if hubs else f"m.chunk = {chunk}"
+                    if fixed:
+                        active += f" AND NOT ({fixed})"
                     if where == "sides":
                         active += f" AND m.v % 2 = {b}"
                     elif batches > 1:
                         active += " AND " + in_batch(b, batches, step, seed)
-                    now = add(vote(now, active, step, seed))
+                    now = add(vote(now, active, step, seed, tie, factor))
             done.append((chunk, now))
-        if schedule == "concurrent":
-            now = add(" UNION ALL ".join(f"SELECT * FROM {s} WHERE chunk = {c}" for c, s in done))
+        if schedule == "concurrent" and done:
+            idle = f" UNION ALL SELECT * FROM {frozen} WHERE chunk NOT IN ({', '.join(str(c) for c in chosen)})"
+            now = add(" UNION ALL ".join(f"SELECT * FROM {s} WHERE chunk = {c}" for c, s in done) + idle)
     return f"{graph(name)}, {', '.join(ctes)} SELECT v, label FROM {now}"
 
 
@@ -169,6 +185,52 @@ def pagerank(name: str, iterations: int, damping: float = 0.85) -> str:
     return f"{graph(name)}, {', '.join(ctes)} SELECT v, round(r, 9) AS value FROM R{iterations}"
 
 
+def pagerank_chunked(name: str, iterations: int, chunks: int, damping: float = 0.85) -> str:
+    """Chunk after chunk, each seeing the ranks of those before."""
+    ctes = [f"C AS MATERIALIZED ({chunk_of('edge_block', chunks)})", "R0 AS MATERIALIZED (SELECT v, chunk, CAST(1 AS DOUBLE) / (SELECT count(*) FROM V) AS r FROM C)"]
+    n = 0
+    for _ in range(iterations):
+        for c in range(chunks):
+            ctes.append(f"""R{n + 1} AS MATERIALIZED (SELECT o.v, o.chunk, CASE WHEN o.chunk = {c} THEN {1 - damping} / (SELECT count(*) FROM V) + {damping} * m.r ELSE o.r END AS r
+              FROM R{n} o JOIN (SELECT src AS v, sum(r / deg) AS r FROM E JOIN R{n} ON R{n}.v = dst JOIN V ON V.v = dst GROUP BY src) m ON m.v = o.v)""")
+            n += 1
+    return f"{graph(name)}, {', '.join(ctes)} SELECT v, round(r, 9) AS value FROM R{n}"
+
+
+def history(name: str, memory: int, passes: int, seed: int = 0) -> str:
+    """Votes over the last labels of each neighbour."""
+    ctes = ["H0 AS MATERIALIZED (SELECT v, v AS label, [v] AS labels FROM V)"]
+    for i in range(passes):
+        ctes.append(f"""H{i + 1} AS MATERIALIZED (SELECT h.v, x.label, list_slice(list_append(h.labels, x.label), -{memory}, -1) AS labels FROM H{i} h JOIN (
+          SELECT v, label, row_number() OVER (PARTITION BY v ORDER BY cnt DESC, kept, {mix_sql('label', 'draw')}, label) AS place FROM (
+            SELECT c.v, c.label, cnt, CASE WHEN c.label = o.label THEN 0 ELSE 1 END AS kept, {mix_sql('c.v', i * 7919 + seed)} AS draw FROM (
+              SELECT src AS v, m.label, sum(w) AS cnt FROM E JOIN (SELECT v, unnest(labels) AS label FROM H{i}) m ON m.v = dst GROUP BY src, m.label) c JOIN H{i} o ON o.v = c.v)) x ON x.v = h.v AND x.place = 1)""")
+    return f"{graph(name)}, {', '.join(ctes)} SELECT v, label FROM H{passes}"
+
+
+def overlapping(name: str, most: int, passes: int) -> str:
+    """Shares of several labels per vertex."""
+    ctes = ["B0 AS MATERIALIZED (SELECT v, v AS label, CAST(1 AS DOUBLE) AS share FROM V)"]
+    for i in range(passes):
+        ctes.append(f"""B{i + 1} AS MATERIALIZED (SELECT v, label, share / sum(share) OVER (PARTITION BY v) AS share FROM (
+          SELECT v, label, share, row_number() OVER (PARTITION BY v ORDER BY share DESC, label) AS place FROM (
+            SELECT v, label, round(s / sum(s) OVER (PARTITION BY v), 9) AS share FROM (SELECT src AS v, label, sum(w * share) AS s FROM E JOIN B{i} b ON b.v = dst GROUP BY src, label)))
+          WHERE place = 1 OR (place <= {most} AND share >= {1.0 / most}))""")
+    return f"{graph(name)}, {', '.join(ctes)} SELECT v, label, round(share, 6) AS share FROM B{passes}"
+
+
+def min_chunks(name: str, budget: int, most: int) -> str:
+    """The least number of chunks, of those up to ``most``, whose heaviest one fits; all numbers are tried."""
+    blocks = {"vertex_block": ("(row_number() OVER (ORDER BY v) - 1)", "(SELECT count(*) FROM V)"), "edge_block": ("(sum(deg) OVER (ORDER BY v ROWS UNBOUNDED PRECEDING) - deg)", "(SELECT sum(deg) FROM V)")}
+    parts = []
+    for strategy, (before, whole) in blocks.items():
+        parts.append(f"""SELECT '{strategy}' AS partition, chunks, heaviest, need FROM (SELECT chunks, load AS heaviest, 4 * (SELECT count(*) FROM V) + 8 * (nv + 1) + 4 * load AS need FROM (
+          SELECT chunks, chunk, count(*) AS nv, sum(deg) AS load, row_number() OVER (PARTITION BY chunks ORDER BY sum(deg) DESC, count(*) DESC) AS place FROM (
+            SELECT deg, c.chunks, least(b * c.chunks // {whole}, c.chunks - 1) AS chunk FROM (SELECT deg, {before} AS b FROM V) CROSS JOIN (SELECT unnest(range(1, {most + 1})) AS chunks) c) GROUP BY chunks, chunk) WHERE place = 1)""")
+    return f"""{graph(name)}, T AS ({' UNION ALL '.join(parts)}), F AS (SELECT *, need <= {budget} AS fits FROM T), G AS (SELECT *, row_number() OVER (PARTITION BY partition ORDER BY fits DESC, CASE WHEN fits THEN chunks ELSE -chunks END) AS place FROM F)
+      SELECT partition, CAST(chunks AS INTEGER) AS chunks, CAST(heaviest AS BIGINT) AS heaviest, CAST(need AS BIGINT) AS fast_bytes, fits FROM G WHERE place = 1"""
+
+
 def coreness(name: str, steps: int = 24) -> str:
     ctes = ["K0 AS MATERIALIZED (SELECT v, deg AS k FROM V)"]
     for i in range(steps):

@@ -105,7 +105,7 @@ def plan(edges: DataFrame, vertices: DataFrame, budget_bytes: int, placement: Pl
                 placed = prefix.withColumn("chunk", F.least(F.floor(F.col("before") * c / whole), F.lit(c - 1)))
             else:
                 placed = partition.assign(edges, vertices, c, strategy)
-            loads = placed.groupBy("chunk").agg(F.count(F.lit(1)).alias("nv"), F.sum("deg").alias("load")).orderBy(F.desc("load")).first()
+            loads = placed.groupBy("chunk").agg(F.count(F.lit(1)).alias("nv"), F.sum("deg").alias("load")).orderBy(F.desc("load"), F.desc("nv")).first()
             heavy, many = (int(loads["load"]), int(loads["nv"])) if loads else (0, 0)
             need = fast_bytes(placement, n, heavy, many, d_max, workers, halo=heavy)
             known[c] = ChunkPlan(c, heavy, need, need <= budget)

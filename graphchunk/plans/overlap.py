@@ -51,54 +51,64 @@ class Controller:
 
 
 class Pipeline:
-    """Visits chunks in turn; ``fetch(chunk)`` gives a lazy DataFrame, ``work(chunk, held)`` uses the held copy."""
+    """Visits chunks in turn; ``fetch(chunk)`` gives a lazy DataFrame, ``work(place, held)`` uses the held copy of ``order[place]``.
 
-    def __init__(self, spark: SparkSession, fetch: Callable[[int], DataFrame], work: Callable[[int, DataFrame], object], chunks: int, overlap: bool = True, controller: Controller | None = None):
-        self.spark, self.fetch, self.work, self.chunks, self.overlap = spark, fetch, work, chunks, overlap
+    While one chunk is worked on, another driver thread brings the next into executor memory, in a scheduler pool of its own and with
+    as many tasks as the controller gives it.  ``order`` may be set anew before every sweep; what was brought for another chunk
+    than the one that comes is counted in ``wasted``.
+    """
+
+    def __init__(self, spark: SparkSession, fetch: Callable[[int], DataFrame], work: Callable[[int, DataFrame], object] | None, chunks: int, overlap: bool = True, controller: Controller | None = None):
+        self.spark, self.fetch, self.work, self.overlap = spark, fetch, work, overlap
+        self.order = list(range(chunks))
         self.controller = controller or Controller(max(2, spark.sparkContext.defaultParallelism))
         self.pool = ThreadPoolExecutor(1)
-        self.wasted = 0
+        self.wasted, self.times, self.ahead = 0, [], None
 
-    def _bring(self, chunk: int, tasks: int, pool: str) -> tuple[DataFrame, float]:
+    def _bring(self, chunk: int, tasks: int) -> tuple[DataFrame, float, int]:
         began = time.time()
-        self.spark.sparkContext.setLocalProperty("spark.scheduler.pool", pool)
+        self.spark.sparkContext.setLocalProperty("spark.scheduler.pool", "copy")
         held = self.fetch(chunk).coalesce(max(1, tasks)).persist(StorageLevel.MEMORY_AND_DISK)
         held.count()
-        return held, time.time() - began
-
-    def _submit(self, chunk: int) -> Future:
-        return self.pool.submit(self._bring, chunk, self.controller.share(chunk), "copy")
+        return held, time.time() - began, tasks
+
+    def _brought(self, chunk: int) -> tuple[DataFrame, float, int]:
+        """The chunk, from what was brought before if it is the same one."""
+        if self.ahead is not None:
+            (number, future), self.ahead = self.ahead, None
+            got = future.result()
+            if number == chunk:
+                return got
+            got[0].unpersist()
+            self.wasted += 1
+        return self._bring(chunk, self.controller.total)
 
     def sweep(self, more: bool = True) -> list[object]:
-        """One visit of every chunk; the first chunk is brought before, and none after the last unless another sweep follows."""
-        out, ahead = [], None
-        held, copy_s = (self._bring(0, self.controller.total, "copy")) if not hasattr(self, "_next") else self._next
-        for c in range(self.chunks):
-            following = c + 1 if c + 1 < self.chunks else (0 if more else None)
+        """One visit of every chunk; after the last the first is brought again if another sweep follows."""
+        out, self.times = [], []
+        for place, chunk in enumerate(self.order):
+            held, copy_s, tasks = self._brought(chunk)
+            following = self.order[place + 1] if place + 1 < len(self.order) else (self.order[0] if more else None)
             if self.overlap and following is not None:
-                ahead = self._submit(following)
+                self.ahead = (following, self.pool.submit(self._bring, following, self.controller.share(following)))
             began = time.time()
             self.spark.sparkContext.setLocalProperty("spark.scheduler.pool", "work")
-            out.append(self.work(c, held))
+            out.append(self.work(place, held))
             work_s = time.time() - began
-            nxt = None
-            if following is not None:
-                nxt = ahead.result() if self.overlap else self._bring(following, self.controller.total, "copy")
-                self.controller.update(c, work_s, nxt[1])
             held.unpersist()  # its reads are over: work() returns results, not plans
-            if nxt:
-                held, copy_s = nxt
-        if more:
-            self._next = (held, copy_s)
+            self.times.append({"copy_s": copy_s, "work_s": work_s, "t_copy": tasks, "t_work": max(1, self.controller.total - tasks)})
+            if self.overlap and following is not None:
+                ahead_s = self.ahead[1].result()[1]
+                self.controller.update(following, work_s, ahead_s)
         self.spark.sparkContext.setLocalProperty("spark.scheduler.pool", None)
         return out
 
     def close(self) -> None:
         """Release what was brought in vain."""
-        if hasattr(self, "_next"):
-            self._next[0].unpersist()
+        if self.ahead is not None:
+            self.ahead[1].result()[0].unpersist()
             self.wasted += 1
-            del self._next
+            self.ahead = None
         self.pool.shutdown()
 
 

@@ -82,7 +82,7 @@ class LabelStore:
         state = known.join(touched, "v", "full").select("v", F.coalesce("label", "v").alias("label"))
         voting = every.join(near.select(F.col("v").alias("src")), "src", "left_semi")
         for k in range(self.passes):
-            state = vote.one_pass(voting, state, self.batches, "keep_hash", self.seed, batch * self.passes + k)
+            state = vote.one_pass(voting, state, None, "batches", self.batches, "keep_hash", self.seed, batch * self.passes + k)
         state.write.mode("overwrite").parquet(f"{self.path}/labels/v={batch}")
         self.last = batch
 
