@@ -29,57 +29,41 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.storage import discard, materialise, staged
-from .wordbytes import GAP, WORD_BASE, Runs, Words, spans
+from .wordbytes import spans, texts_of
 
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
-SYMBOL = np.zeros(256, dtype=np.int64)
-SYMBOL[[ord(c) for c in "#*$%&|<>"]] = 1
+SYMBOLS, GAPS = b"#*$%&|<>", b" \t\n\r\x0b\x0c"
 FEATURES = ("f_len", "f_word", "f_symbol", "f_lines", "f_repeat")
 #: Least standard deviations: length alone is no fault; repeats come in bursts (a quoted passage, a licence line), so their scale is never small.
 FLOORS = (0.8, 0.1, 0.1, 0.15, 0.2)
 
 
-def _repeated(groups: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """For each item: does its key occur again in its group; did it occur earlier there."""
-    order = np.lexsort((np.arange(len(keys)), keys, groups))
-    same = np.zeros(len(keys), dtype=bool)
-    same[1:] = (keys[order][1:] == keys[order][:-1]) & (groups[order][1:] == groups[order][:-1])
-    twice, later = np.zeros(len(keys), dtype=bool), np.zeros(len(keys), dtype=bool)
-    later[order] = same
-    twice[order] = same | np.append(same[1:], False)
-    return twice, later
+def repeat_words(words: list[bytes]) -> int:
+    """Words covered by three-word windows that occur twice or more; words are numbered within the text, so nothing is hashed."""
+    if len(words) < 4:
+        return 0
+    number = {w: i for i, w in enumerate(dict.fromkeys(words))}
+    at = np.fromiter(map(number.__getitem__, words), np.int64, len(words))
+    _, pairs = np.unique(at[:-1] * len(number) + at[1:], return_inverse=True)
+    _, which, times = np.unique(pairs[:-1] * len(number) + at[2:], return_inverse=True, return_counts=True)
+    twice = np.flatnonzero(times[which] > 1)
+    covered = np.zeros(len(words), bool)
+    for k in range(3):
+        covered[twice + k] = True
+    return int(covered.sum())
+
+
+def counts_of(text: bytes) -> tuple[int, ...]:
+    """Base counts of one text, in the order of COUNTS."""
+    words = text.split()
+    lines = [x for x in text.split(b"\n") if x.strip(GAPS)]
+    return len(words), len(text.translate(None, GAPS).decode()), len(text) - len(text.translate(None, SYMBOLS)), len(lines) - len(set(lines)), repeat_words(words)
 
 
 def counts(column: pa.Array) -> dict[str, np.ndarray]:
     """Base counts of each text of a batch."""
-    w = Words(column)
-    n = len(w.first) - 1
-    text_of = w.text_of()
-    sum_by_byte = lambda x: np.append(0, np.cumsum(x))[w.offsets]
-    letters = ~GAP[w.raw] & ((w.raw & 0xC0) != 0x80)
-    out = {"n_words": w.count(), "word_chars": np.diff(sum_by_byte(letters)), "n_symbols": np.diff(sum_by_byte(SYMBOL[w.raw]))}
-    # windows of three words that occur twice or more in one text cover their words
-    covered = np.zeros(len(w.key) + 3, dtype=bool)
-    if len(w.key) >= 3:
-        at = np.flatnonzero(text_of[:-2] == text_of[2:])
-        twice, _ = _repeated(text_of[at], Runs(w.key, WORD_BASE).hash(at, at + 3))
-        for k in range(3):
-            covered[at[twice] + k] = True
-    out["n_repeat_words"] = np.bincount(text_of, weights=covered[: len(w.key)], minlength=n).astype(np.int64)
-    # lines: starts at a text's start and after each line feed of it
-    feeds = np.flatnonzero(w.raw == 0x0A)
-    doc_of_feed = np.searchsorted(w.offsets, feeds, side="right") - 1
-    starts = np.concatenate((w.offsets[:-1], feeds + 1))
-    owner = np.concatenate((np.arange(n), doc_of_feed))
-    order = np.lexsort((starts, owner))
-    starts, owner = starts[order], owner[order]
-    last = np.append(owner[1:] != owner[:-1], True) if n else np.zeros(0, bool)
-    ends = np.where(last, w.offsets[owner + 1], np.append(starts[1:], 0) - 1) if n else starts
-    worded = np.searchsorted(w.start, ends) > np.searchsorted(w.start, starts)
-    starts, ends, owner = starts[worded], ends[worded], owner[worded]
-    _, later = _repeated(owner, w.bytes.hash(starts, ends))
-    out["n_dup_lines"] = np.bincount(owner, weights=later, minlength=n).astype(np.int64)
-    return out
+    found = np.array([counts_of(t) for t in texts_of(column)], np.int64).reshape(-1, len(COUNTS))
+    return {name: np.ascontiguousarray(found[:, i]) for i, name in enumerate(COUNTS)}
 
 
 def with_counts(docs: DataFrame, keep: list[str]) -> DataFrame:

@@ -10,22 +10,24 @@ its windows repeats.
    all occurrences have the same successor and the same predecessor; a join brings that to the occurrences, and runs of pieces
    with only such links compact to one path, named after its first piece.  The end of a document counts as a branch, so that every
    occurrence of a path is complete.
-3. Paths are compared by source coordinates: of the occurrences of one path with one length the first by (document, start) stays.
-4. Where pieces of an anchor differ (ends of shared passages, edits), their windows are written out with their hashes and
-   compared one by one in the same way.
+3. Occurrences of a path that occurs more than once, and the windows of pieces whose anchor has different pieces (ends of shared
+   passages, edits), are looked up at their source coordinates: the words are read there and a 128-bit BLAKE2 digest of them is taken.
+   Only spans whose words have the same digest are the same span; the first by (document, text hash, start) stays.
 
-Words covered by a window that also starts earlier are removed.  Every step is an aggregation or an equi-join on hashed keys; no group
-of occurrences meets in one task.  Hashes have 64 bits; two different texts are only confused if anchor and content hashes collide
-together.
+Words covered by a window that also starts earlier are removed.  Every step is an aggregation or an equi-join on hashed keys, whose
+heaviest keys are salted; no group of occurrences meets in one task.  The 64-bit hashes only choose what is looked up: nothing is removed
+because of them, and a repeat is only missed if two different runs of words share both an anchor and a content hash.
 
 Defined results.  Null, empty and blank texts have no words.  Texts shorter than a window lose nothing.  A null doc_id counts as
-smaller than all others.  Rows with the same doc_id are told apart by their text; alike rows count as one document, so neither is
-earlier than the other.  Empty tables give empty results.  Extra columns are kept by :func:`deduplicated`, whatever their names.
+smaller than all others.  Rows with the same doc_id are told apart, and ordered, by their text's hash; alike rows count as one document,
+so neither is earlier than the other.  Empty tables give empty results.  Extra columns are kept by :func:`deduplicated`, whatever their
+names.
 """
 
 from __future__ import annotations
 
 import hashlib
+import re
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -34,12 +36,14 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.skew import salted_join
 from ..plans.storage import discard, materialise, staged
-from .wordbytes import WORD_BASE, Runs, Words, spans
+from .wordbytes import Words, joined, run_hashes, spans, texts_of
 
 U = np.uint64
 NO_ID = -(2**63)
 LOW32 = 0xFFFFFFFF
+WORD_AND_GAP = re.compile(rb"[^ \t-\r]+[ \t-\r]*")
 
 
 def pieces_of(w: Words, window: int, anchor: int) -> dict[str, np.ndarray]:
@@ -47,9 +51,9 @@ def pieces_of(w: Words, window: int, anchor: int) -> dict[str, np.ndarray]:
     n = len(w.key)
     if n < window:
         return {"text": np.zeros(0, np.int64), "pos": np.zeros(0, np.int64), "n": np.zeros(0, np.int64), "a": np.zeros(0, U), "c": np.zeros(0, U)}
-    text_of, runs = w.text_of(), Runs(w.key, WORD_BASE)
+    text_of, held = w.text_of(), {}
     at = np.arange(n - anchor + 1)
-    hashes = runs.hash(at, at + anchor)
+    hashes, windows = run_hashes(w.key, anchor, held), run_hashes(w.key, window, held)
     low = U((1 << 28) - 1)
     ranked = (hashes & ~low) | at.astype(U)  # least hash, leftmost among equals
     ranked[text_of[: len(at)] != text_of[anchor - 1 :]] = np.iinfo(U).max
@@ -63,11 +67,12 @@ def pieces_of(w: Words, window: int, anchor: int) -> dict[str, np.ndarray]:
     chosen = (ranked[starts] & low).astype(np.int64)
     if not len(starts):
         return pieces_of(Words(pa.array([], pa.string())), window, anchor)
+    # the first and the last window of a piece overlap, so that they hold all of its words
     cut = np.flatnonzero(chosen[1:] != chosen[:-1]) + 1
     head, tail = np.append(0, cut), np.append(cut, len(starts)) - 1
     first, last = starts[head], starts[tail]
     text = text_of[first]
-    return {"text": text, "pos": first - w.first[text], "n": last - first + 1, "a": hashes[chosen[head]], "c": runs.hash(first, last + window)}
+    return {"text": text, "pos": first - w.first[text], "n": last - first + 1, "a": hashes[chosen[head]], "c": joined(joined(windows[first], windows[last]), (last - first).astype(U))}
 
 
 def keyed(docs: DataFrame, *more: Column) -> DataFrame:
@@ -134,55 +139,74 @@ def paths(clean: DataFrame) -> DataFrame:
         "linked",
     )
     alone = lambda c: (F.count(c) == F.count(F.lit(1))) & (F.min(c) == F.max(c))
-    flags = linked.groupBy("c").agg(alone("prev").alias("left_ok"), alone("next").alias("right_ok"))
-    both = linked.join(flags, "c")
+    flags = materialise(linked.groupBy("c").agg(alone("prev").alias("left_ok"), alone("next").alias("right_ok"), F.count(F.lit(1)).alias("_n")), "flags")
+    both = salted_join(linked, flags, ["c"], "_n", ["doc", "th"])
     goes_on = F.col("prev").isNotNull() & F.coalesce("left_ok", F.lit(False)) & F.coalesce(F.lag("right_ok").over(in_text), F.lit(False))
     runs = both.withColumn("starts", ~goes_on).withColumn("run", F.sum(F.col("starts").cast("int")).over(in_text))
     out = runs.groupBy("doc", "th", "run").agg(F.max(F.when(F.col("starts"), F.col("c"))).alias("head"), F.min("pos").alias("pos"), F.sum("n").alias("total"))
     return out.select("head", "doc", "th", "pos", F.col("total").cast("long").alias("total"))
 
 
-def later(rows: DataFrame, key: list[str]) -> DataFrame:
-    """The rows (with doc and pos) of each key that start later than the key's first."""
-    firsts = rows.groupBy(*key).agg(F.min(F.struct("doc", "pos")).alias("_first"), F.count(F.lit(1)).alias("_n")).where("_n > 1").drop("_n")
-    return rows.join(firsts, key).where(F.struct("doc", "pos") > F.col("_first")).drop("_first")
+def repeats(rows: DataFrame, key: list[str]) -> DataFrame:
+    """(key, _first, _n) of the keys that occur more than once: their first (doc, th, pos) and how often they do."""
+    place = F.struct("doc", "th", "pos")
+    return materialise(rows.groupBy(*key).agg(F.min(place).alias("_first"), F.count(F.lit(1)).alias("_n")).where("_n > 1"), "repeats")
+
+
+def digest_of(words: list[bytes]) -> bytes:
+    return hashlib.blake2b(b" ".join(words), digest_size=16).digest()
+
+
+def looked_up(docs: DataFrame, wanted: DataFrame, window: int) -> DataFrame:
+    """(d0, d1, size, doc, th, pos): digest of the words at source coordinates.
+
+    ``wanted`` has doc, th, pos, n (windows) and whole: whether the stretch is one span, or each of its windows one.
+    """
+    asked = wanted.groupBy("doc", "th").agg(F.collect_list(F.struct("pos", "n", "whole")).alias("at"))
+    bits = materialise(bitset(wanted.select("doc", "th")), "lookup-bits")
+    with_text = asked.join(marked(keyed(docs), bits, True), ["doc", "th"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            doc, th, at = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(2)
+            for start, size in spans(batch.column(3)):
+                found, sizes, rows, places = [], [], [], []
+                for i, text in enumerate(texts_of(batch.column(3).slice(start, size)), start):
+                    words = text.split()
+                    for r in at[i].as_py():
+                        pos, n = r["pos"], r["n"]
+                        width, steps = (n + window - 1, 1) if r["whole"] else (window, n)
+                        found += [digest_of(words[p : p + width]) for p in range(pos, pos + steps)]
+                        sizes += [width] * steps
+                        rows += [i] * steps
+                        places += range(pos, pos + steps)
+                halves = np.frombuffer(b"".join(found), "<i8").reshape(-1, 2)
+                cols = [np.ascontiguousarray(halves[:, 0]), np.ascontiguousarray(halves[:, 1]), np.array(sizes, np.int64), doc[rows], th[rows], np.array(places, np.int64)]
+                if found:
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["d0", "d1", "size", "doc", "th", "pos"])
+
+    return with_text.mapInArrow(run, "d0 long, d1 long, size long, doc long, th long, pos long")
 
 
 def repeated_spans(docs: DataFrame, window: int = 20, anchor: int = 6) -> DataFrame:
     """(doc, th, spans): word ranges [start, stop) of each document that repeat something earlier."""
     seen = _pieces(docs, window, anchor, False).groupBy("a").agg(F.count(F.lit(1)).alias("_n"), F.min("c").alias("_lo"), F.max("c").alias("_hi"))
-    seen = seen.where("_n > 1").select("a", (F.col("_lo") != F.col("_hi")).alias("ragged"))
-    seen = materialise(seen, "anchors")
-    found = _pieces(docs, window, anchor, True).join(seen, "a")
+    seen = materialise(seen.where("_n > 1").select("a", (F.col("_lo") != F.col("_hi")).alias("ragged"), "_n"), "anchors")
+    found = salted_join(_pieces(docs, window, anchor, True), seen, ["a"], "_n", ["doc", "at"])
     found = materialise(found.select("doc", F.col("at").bitwiseAND(F.lit(LOW32)).alias("th"), F.shiftright("at", 32).alias("pos"), "n", "c", "ragged"), "pieces")
     discard(seen)
     once = ["doc", "th", "pos"]
-    clean = found.where("not ragged").repartition("doc", "th").dropDuplicates(once)
-    of_paths = materialise(paths(clean), "paths")
-    by_path = later(of_paths, ["head", "total"]).select("doc", "th", F.col("pos").alias("start"), (F.col("pos") + F.col("total") + window - 1).alias("stop"))
-
-    ragged = found.where("ragged").repartition("doc", "th").dropDuplicates(once).groupBy("doc", "th").agg(F.collect_list(F.struct("pos", "n")).alias("at"))
-    texts = marked(keyed(docs), materialise(bitset(found.where("ragged").select("doc", "th")), "ragged-bits"), True)
-    with_text = ragged.join(texts, ["doc", "th"])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            doc, th, at, text = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(2), batch.column(3)
-            for start, size in spans(text):
-                w, part = Words(text.slice(start, size)), at.slice(start, size)
-                row, inner = pc.list_parent_indices(part).to_numpy(), pc.list_flatten(part)
-                pos, n = pc.struct_field(inner, "pos").to_numpy(), pc.struct_field(inner, "n").to_numpy()
-                row, pos = np.repeat(row, n), np.repeat(pos - np.cumsum(np.append(0, n[:-1])), n) + np.arange(n.sum())
-                begin = w.first[row] + pos
-                wh = Runs(w.key, WORD_BASE).hash(begin, begin + window)
-                yield pa.RecordBatch.from_arrays([pa.array(wh.view(np.int64)), pa.array(doc[start + row]), pa.array(th[start + row]), pa.array(pos)], names=["wh", "doc", "th", "pos"])
-
-    windows = materialise(with_text.mapInArrow(run, "wh long, doc long, th long, pos long"), "windows")
-    discard(found)
-    by_window = later(windows, ["wh"]).select("doc", "th", F.col("pos").alias("start"), (F.col("pos") + window).alias("stop"))
-    out = by_path.union(by_window).groupBy("doc", "th").agg(F.collect_list(F.struct("start", "stop")).alias("spans"))
+    of_paths = materialise(paths(found.where("not ragged").repartition("doc", "th").dropDuplicates(once)), "paths")
+    again = repeats(of_paths, ["head", "total"])
+    whole = salted_join(of_paths, again, ["head", "total"], "_n", ["doc", "th"]).select("doc", "th", "pos", F.col("total").cast("int").alias("n"), F.lit(True).alias("whole"))
+    ragged = found.where("ragged").select("doc", "th", "pos", "n", F.lit(False).alias("whole")).dropDuplicates(once)
+    spans_ = materialise(looked_up(docs, materialise(whole.unionByName(ragged), "wanted"), window), "lookups")
+    discard(found, of_paths)
+    digest = ["d0", "d1", "size"]
+    later = salted_join(spans_, repeats(spans_, digest), digest, "_n", ["doc", "th"]).where(F.struct("doc", "th", "pos") > F.col("_first"))
+    out = later.groupBy("doc", "th").agg(F.collect_list(F.struct(F.col("pos").alias("start"), (F.col("pos") + F.col("size")).alias("stop"))).alias("spans"))
     out = materialise(out, "spans")
-    discard(of_paths, windows)
+    discard(spans_)
     return out
 
 
@@ -238,13 +262,10 @@ def kept_text(text: str, ranges: list | None) -> str:
     if not ranges:
         return text
     raw = text.encode()
-    w = Words(pa.array([text]), keys=False)
-    gone = removed_words(len(w.start), ranges)
-    keep = np.ones(len(raw), bool)
-    nexts = np.append(w.start[1:], len(raw))
-    for i in np.flatnonzero(gone):
-        keep[w.start[i] : nexts[i]] = False
-    return np.frombuffer(raw, np.uint8)[keep].tobytes().decode()
+    parts = WORD_AND_GAP.findall(raw)
+    gone = removed_words(len(parts), ranges)
+    before = raw[: len(raw) - sum(map(len, parts))]
+    return (before + b"".join(x for x, g in zip(parts, gone.tolist()) if not g)).decode()
 
 
 def deduplicated(docs: DataFrame, window: int = 20) -> DataFrame:

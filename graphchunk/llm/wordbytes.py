@@ -1,20 +1,23 @@
-"""Words of an Arrow batch of texts as numpy arrays, without a Python object per word.
+"""Words of an Arrow batch of texts, and hashes of runs of words.
 
-A word is a run of bytes other than space and 0x09-0x0D; these bytes never occur inside a multi-byte UTF-8 character, so
-splitting bytes equals splitting characters.  Hashes are polynomials modulo 2^64 taken from prefix sums, then mixed; the
-same word or the same run of words has the same hash wherever it stands.
+A word is a run of bytes other than space and 0x09-0x0D, which is what ``bytes.split`` yields; these bytes never occur inside a
+multi-byte UTF-8 character, so splitting bytes equals splitting characters.  Words are hashed by XXH64 and runs of words by a tree of
+non-linear mixing steps: no sum of powers is involved, in which crafted words could cancel out.  Whoever removes something because of
+equal hashes compares the words themselves, or their digests, first.
 """
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 
 U = np.uint64
-BYTE_BASE, WORD_BASE = U(0x9E3779B97F4A7C15), U(0xD6E8FEB86659FD93)
-GAP = np.zeros(256, dtype=bool)
-GAP[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
+GAP = re.compile(rb"[ \t-\r]")
+LEFT, RIGHT = U(0x9E3779B97F4A7C15), U(0xD6E8FEB86659FD93)
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -28,72 +31,46 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
-_POWERS: dict[int, np.ndarray] = {}
-
-
-def powers(base: np.uint64, n: int) -> np.ndarray:
-    """base**0 ... base**n modulo 2^64; the longest table of each base is kept for the next batch."""
-    held = _POWERS.get(int(base))
-    if held is None or len(held) <= n:
-        held = np.full(n + 1 + n // 4, base, dtype=U)
-        held[0] = 1
-        _POWERS[int(base)] = held = np.multiply.accumulate(held, dtype=U)
-    return held[: n + 1]
+def joined(left: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """Hash of a pair of hashes; order matters."""
+    return mix64(left * LEFT + right * RIGHT)
 
 
-def inverse(base: np.uint64) -> np.uint64:
-    """Inverse of an odd number modulo 2^64."""
-    return U(pow(int(base), -1, 1 << 64))
+def run_hashes(keys: np.ndarray, width: int, held: dict[int, np.ndarray] | None = None) -> np.ndarray:
+    """Hash of every run of ``width`` values, from the hashes of its beginning and its rest.  ``held`` keeps them by width."""
+    held = {} if held is None else held
+    held[1] = keys
+    if width not in held:
+        head = 1 << ((width - 1).bit_length() - 1)  # the largest power of two below width
+        n = max(0, len(keys) - width + 1)
+        held[width] = joined(run_hashes(keys, head, held)[:n], run_hashes(keys, width - head, held)[head : head + n])
+    return held[width]
 
 
-def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Bytes of all texts one after the other, and the n + 1 offsets of the texts; null counts as empty."""
-    if isinstance(column, pa.ChunkedArray):
-        column = column.combine_chunks()
-    if column.null_count:
-        column = column.fill_null("")
-    column = column.cast(pa.large_string())
-    if len(column) == 0:
-        return np.zeros(0, np.uint8), np.zeros(1, np.int64)
-    _, offsets, data = column.buffers()
-    ends = np.frombuffer(offsets, dtype=np.int64, count=len(column) + 1, offset=8 * column.offset)
-    raw = np.frombuffer(data, dtype=np.uint8)[ends[0] : ends[-1]] if data is not None and ends[-1] > ends[0] else np.zeros(0, np.uint8)
-    return raw, ends - ends[0]
+def texts_of(column: pa.Array) -> list[bytes]:
+    """The texts in UTF-8; null counts as empty."""
+    return [t or b"" for t in column.cast(pa.large_binary()).to_pylist()]
 
 
-class Runs:
-    """Hashes of arbitrary runs of a sequence of 64-bit values."""
-
-    def __init__(self, values: np.ndarray, base: np.uint64):
-        self.power = powers(base, len(values))
-        self.back = powers(inverse(base), len(values))
-        self.sums = np.zeros(len(values) + 1, dtype=U)
-        np.cumsum(values * self.power[:-1], out=self.sums[1:])
-
-    def hash(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-        """Hash of values[start:end], for arrays of starts and ends."""
-        plain = (self.sums[end] - self.sums[start]) * self.back[start]
-        return mix64(plain + (end - start).astype(U) * U(0xA0761D6478BD642F))
+def word_keys(text: bytes, block: int = 1 << 18) -> np.ndarray:
+    """XXH64 of each word of a text, block by block: a Python object per word of a block, not of the text."""
+    parts, at = [], 0
+    while at < len(text):
+        gap = GAP.search(text, at + block)
+        end = gap.start() if gap else len(text)
+        words = text[at:end].split()
+        parts.append(np.fromiter(map(xxhash.xxh64_intdigest, words), U, len(words)))
+        at = end
+    return parts[0] if len(parts) == 1 else np.concatenate([np.zeros(0, U), *parts])
 
 
 class Words:
-    """Words of all texts of a batch: start, end (byte positions), first (n + 1 word offsets by text), key (64-bit hash)."""
-
-    def __init__(self, column: pa.Array, keys: bool = True):
-        self.raw, self.offsets = text_bytes(column)
-        gap = GAP[self.raw]
-        before = np.ones(len(gap) + 1, dtype=bool)
-        before[1:] = gap
-        inner = self.offsets[(self.offsets < len(gap))]
-        before[inner] = True
-        self.start = np.flatnonzero(~gap & before[:-1])
-        after = np.ones(len(gap) + 1, dtype=bool)
-        after[:-1] = gap
-        after[self.offsets] = True
-        self.end = np.flatnonzero(~gap & after[1:]) + 1
-        self.first = np.searchsorted(self.start, self.offsets)
-        self.bytes = Runs((self.raw.astype(U) + U(1)), BYTE_BASE) if keys else None
-        self.key = self.bytes.hash(self.start, self.end) if keys else None
+    """Words of all texts of a batch: first (n + 1 word offsets by text), key (64-bit hash of each word)."""
+
+    def __init__(self, column: pa.Array):
+        keys = [word_keys(t) for t in texts_of(column)]
+        self.first = np.cumsum([0, *map(len, keys)], dtype=np.int64)
+        self.key = np.concatenate([np.zeros(0, U), *keys])
 
     def count(self) -> np.ndarray:
         return np.diff(self.first)
