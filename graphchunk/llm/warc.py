@@ -1,9 +1,12 @@
 """WARC archives compressed with Zstandard: one frame per record, the dictionary in a leading skippable frame.
 
-Writing.  Payload digests and response choices are joined to the pages; each task then turns its pages into one archive:
-first the skippable frame with the dictionary, then a frame per record.  The frames leave through Spark's own text writer,
-whose output committer makes the files safe against lost tasks and which reaches every store that Spark reaches.  Its line
-separator is set to an empty skippable frame, so that every file is a valid Zstandard stream.
+Writing.  Which pages are revisits is decided on page ids and digests alone; payloads stay in their tasks, but for those that a bit
+set marks as possible revisits, which are dealt out by page and digest, so that copies of one page do not meet.  Each task turns its
+pages into archives: first the skippable frame with the dictionary, then a frame per record.  The frames leave through Spark's own text
+writer, whose output committer makes the files safe against lost tasks and which reaches every store that Spark reaches.  Its line
+separator is set to an empty skippable frame, so that every file is a valid Zstandard stream.  The writer begins a new file after
+``ROWS`` lines; an archive whose frames have ``ARCHIVE_BYTES`` bytes before that is filled up with empty lines, so that no archive is
+larger than that and one record.
 
 Reading.  Each archive is one row of the ``binaryFile`` source.  The reader takes the dictionary from the leading skippable
 frame, walks the frames by their own headers, decodes one record per frame, and checks version line, mandatory headers, record
@@ -11,7 +14,7 @@ type, Content-Length, block terminator, payload digest, and that revisits carry
 archive and the byte position.
 
 Defined results.  A null html is an empty payload.  A null page_id is written as an empty URI part and read back as null.
-Repeated rows give repeated records; where several rows have the largest page_id of equal payloads, all of them are responses.
+A URL is read back as written, with CR, LF and % unescaped.  Repeated rows give repeated records; where several rows have the largest page_id of equal payloads, all of them are responses.
 Empty tables give no archives and an empty result.  Extra columns are ignored.
 """
 
@@ -26,7 +29,9 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..plans.storage import exists, new_path
+from ..plans.skew import salted_join
+from ..plans.storage import exists, materialise, new_path, remove, small_batches
+from .substring_dedup import NO_ID, bitset, marked
 
 #: Fixed values of the archive format: magic number of the dictionary's skippable frame, and of an empty one.
 DICTIONARY_MAGIC = 0x184D2A5D
@@ -35,6 +40,7 @@ VERSION = b"WARC/1.1"
 FRAME_MAGIC = b"\x28\xb5\x2f\xfd"
 DATE = "2024-01-01T00:00:00Z"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
+ROWS, ARCHIVE_BYTES = 2048, 16 << 20
 MANDATORY = ("WARC-Type", "WARC-Record-ID", "WARC-Date", "Content-Length")
 
 
@@ -43,17 +49,25 @@ class ArchiveError(ValueError):
 
 
 def resolved(pages: DataFrame, least: int = 1000) -> DataFrame:
-    """Adds payload (bytes), payload_digest, record_type and refers_to to pages (page_id, url, html)."""
+    """page_id, url, payload (bytes), payload_digest, record_type and refers_to of pages (page_id, url, html)."""
     payload = F.coalesce(F.col("html"), F.lit("")).cast("binary")
-    rows = pages.select("page_id", "url", payload.alias("payload")).withColumns({"payload_digest": F.sha1("payload"), "payload_bytes": F.octet_length("payload").cast("long")})
-    narrow = pages.select("page_id", payload.alias("payload")).select("page_id", F.sha1("payload").alias("payload_digest"), F.octet_length("payload").alias("n"))
-    # only digests that occur more than once matter; they are counted before they are shuffled
-    chosen = narrow.where(F.col("n") >= least).groupBy("payload_digest").agg(F.max("page_id").alias("response_id"), F.count(F.lit(1)).alias("copies")).where("copies > 1").drop("copies")
-    joined = rows.join(chosen, "payload_digest", "left")
-    revisit = F.col("response_id").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("response_id"))
-    return joined.select(
-        "page_id", "url", "payload", "payload_digest", F.when(revisit, "revisit").otherwise("response").alias("record_type"), F.when(revisit, F.col("response_id")).alias("refers_to")
-    )
+    digest = F.sha1("payload").alias("payload_digest")
+    rows = pages.select("page_id", "url", payload.alias("payload")).select("page_id", "url", "payload", digest)
+    key = [F.coalesce(F.col("page_id"), F.lit(NO_ID)).cast("long").alias("doc"), F.xxhash64("payload_digest").alias("th")]
+    narrow = pages.select("page_id", payload.alias("payload")).select("page_id", digest, F.octet_length("payload").alias("n")).where(F.col("n") >= least)
+    narrow = materialise(narrow.select("page_id", "payload_digest"), "digests")
+    chosen = materialise(narrow.groupBy("payload_digest").agg(F.max("page_id").alias("response_id"), F.count(F.lit(1)).alias("copies")).where("copies > 1"), "responses")
+    known = salted_join(narrow, chosen, ["payload_digest"], "copies", ["page_id"])
+    other = F.col("response_id").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("response_id"))
+    revisits = materialise(known.where(other).select(*key, F.col("payload_digest").alias("_digest"), F.col("response_id").alias("refers_to")).distinct(), "revisits")
+    bits = materialise(bitset(revisits), "revisit-bits")
+    keyed = rows.select("*", *key)
+    plain = marked(keyed, bits, False).withColumn("refers_to", F.lit(None).cast("long"))
+    maybe = marked(keyed, bits, True).join(revisits, ["doc", "th"], "left")
+    maybe = maybe.withColumn("refers_to", F.when(F.col("_digest") == F.col("payload_digest"), F.col("refers_to"))).drop("_digest")
+    kind = F.when(F.col("refers_to").isNotNull(), "revisit").otherwise("response").alias("record_type")
+    names = ["page_id", "url", "payload", "payload_digest", kind, "refers_to"]
+    return plain.select(*names).unionByName(maybe.select(*names))
 
 
 def dictionary(pages: DataFrame, samples: int = 256, sample_bytes: int = 16384, size: int = 65536) -> bytes:
@@ -87,20 +101,30 @@ def skippable(magic: int, content: bytes) -> bytes:
 
 
 def write_archives(pages: DataFrame, path: str, trained: bytes, level: int = 3, least: int = 1000) -> None:
-    """Write one archive per task under ``path``; pages has page_id, url, html."""
+    """Write archives of bounded size under ``path``; pages has page_id, url, html."""
+
+    small_batches(pages.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         packer = zstandard.ZstdCompressor(level=level, dict_data=zstandard.ZstdCompressionDict(trained), write_content_size=True, write_checksum=True)
-        opened = False
+        lines = held = 0
         for batch in batches:
-            frames = [packer.compress(record(*(batch.column(c)[i].as_py() for c in ("page_id", "url", "payload", "payload_digest", "record_type", "refers_to")))) for i in range(batch.num_rows)]
-            if frames and not opened:
-                frames.insert(0, skippable(DICTIONARY_MAGIC, trained))
-                opened = True
-            yield pa.RecordBatch.from_arrays([pa.array(frames, pa.binary())], names=["frame"])
+            out = []
+            for row in zip(*(batch.column(c) for c in ("page_id", "url", "payload", "payload_digest", "record_type", "refers_to"))):
+                frame = packer.compress(record(*(x.as_py() for x in row)))
+                if held and held + len(frame) > ARCHIVE_BYTES:
+                    out += [b""] * (ROWS - lines)
+                    lines = held = 0
+                if not lines:
+                    out.append(skippable(DICTIONARY_MAGIC, trained))
+                out.append(frame)
+                lines, held = (lines or 1) + 1, held + len(frame)
+                if lines == ROWS:
+                    lines = held = 0
+            yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], names=["frame"])
 
     frames = resolved(pages, least).mapInArrow(run, "frame binary")
-    frames.select(F.col("frame").cast("string").alias("value")).write.option("lineSep", SEPARATOR).text(path)
+    frames.select(F.col("frame").cast("string").alias("value")).write.option("lineSep", SEPARATOR).option("maxRecordsPerFile", ROWS).text(path)
 
 
 def frames_of(data: bytes) -> Iterator[tuple[int, bytes, bytes | None]]:
@@ -116,7 +140,10 @@ def frames_of(data: bytes) -> Iterator[tuple[int, bytes, bytes | None]]:
             if len(content) < n:
                 raise ArchiveError(f"byte {at}: cut skippable frame")
             if at == 0 and struct.unpack("<I", magic)[0] == DICTIONARY_MAGIC:
-                trained = zstandard.ZstdDecompressor().decompress(content) if content[:4] == FRAME_MAGIC else content
+                try:
+                    trained = zstandard.ZstdDecompressor().decompress(content) if content[:4] == FRAME_MAGIC else content
+                except zstandard.ZstdError as e:
+                    raise ArchiveError(f"byte {at}: dictionary: {e}") from e
             at += 8 + n
             continue
         if magic != FRAME_MAGIC:
@@ -128,7 +155,10 @@ def frames_of(data: bytes) -> Iterator[tuple[int, bytes, bytes | None]]:
 
 def frame_length(data: bytes, at: int) -> int:
     """Length of the frame at ``at``, from its header and the headers of its blocks."""
-    head = zstandard.frame_header_size(data[at : at + 18])
+    try:
+        head = zstandard.frame_header_size(data[at : at + 18])
+    except zstandard.ZstdError as e:
+        raise ArchiveError(f"byte {at}: {e}") from e
     pos = at + head
     while True:
         if pos + 3 > len(data):
@@ -154,14 +184,17 @@ def parse(raw: bytes) -> tuple[dict[str, str], bytes]:
         raise ArchiveError("no WARC version line or header end")
     headers: dict[str, str] = {}
     for line in lines[1:]:
-        name, colon, value = line.decode().partition(": ")
+        try:
+            name, colon, value = line.decode().partition(": ")
+        except UnicodeDecodeError as e:
+            raise ArchiveError("header is not UTF-8") from e
         if not colon or name in headers:
             raise ArchiveError(f"bad or repeated header {name!r}")
         headers[name] = value
     for name in MANDATORY:
         if name not in headers:
             raise ArchiveError(f"no {name}")
-    n = int(headers["Content-Length"])
+    n = _whole(headers["Content-Length"], "Content-Length")
     block = rest[:n]
     if len(block) != n or rest[n:] != b"\r\n\r\n":
         raise ArchiveError("Content-Length does not fit the record")
@@ -170,14 +203,41 @@ def parse(raw: bytes) -> tuple[dict[str, str], bytes]:
         raise ArchiveError(f"record type {kind}")
     if kind == "revisit" and (n or "WARC-Refers-To" not in headers):
         raise ArchiveError("revisit with a payload or without its response")
+    if "WARC-Payload-Digest" not in headers:
+        raise ArchiveError("no WARC-Payload-Digest")
     if kind == "response" and headers["WARC-Payload-Digest"] != "sha1:" + hashlib.sha1(block).hexdigest():
         raise ArchiveError("payload digest does not fit the payload")
     return headers, block
 
 
+def _whole(text: str, what: str) -> int:
+    if not text.isascii() or not text.isdigit():
+        raise ArchiveError(f"{what} {text!r} is no whole number")
+    return int(text)
+
+
 def _number(urn: str) -> int | None:
-    body = urn.removeprefix("<urn:page:").removesuffix(">")
-    return int(body) if body else None
+    if not (urn.startswith("<urn:page:") and urn.endswith(">")):
+        raise ArchiveError(f"record id {urn!r}")
+    body = urn[10:-1]
+    sign = -1 if body.startswith("-") else 1
+    return sign * _whole(body.removeprefix("-"), "page id") if body else None
+
+
+def records_of(archive: str, data: bytes) -> Iterator[tuple[int, tuple, bytes]]:
+    """(position, (page id, url, payload bytes, digest, type, refers to), block) of each record; any fault is an ArchiveError."""
+    reader, at = None, 0
+    try:
+        for at, frame, trained in frames_of(data):
+            if reader is None:
+                reader = zstandard.ZstdDecompressor(dict_data=zstandard.ZstdCompressionDict(trained)) if trained else zstandard.ZstdDecompressor()
+            h, block = parse(reader.decompress(frame))
+            url = h.get("WARC-Target-URI", "").replace("%0A", "\n").replace("%0D", "\r").replace("%25", "%")
+            refers = _number(h["WARC-Refers-To"]) if h["WARC-Type"] == "revisit" else None
+            size = _whole(h["X-Payload-Length"], "X-Payload-Length") if "X-Payload-Length" in h else len(block)
+            yield at, (_number(h["WARC-Record-ID"]), url, size, h["WARC-Payload-Digest"].removeprefix("sha1:"), h["WARC-Type"], refers), block
+    except (ArchiveError, zstandard.ZstdError) as e:
+        raise ArchiveError(f"{archive}, byte {at}: {e}") from e
 
 
 READ_SCHEMA = "archive string, position long, page_id long, url string, payload binary, payload_bytes long, payload_digest string, record_type string, refers_to long"
@@ -187,6 +247,7 @@ def read_archives(spark: SparkSession, path: str, payloads: bool = True) -> Data
     """One row per record of all archives under ``path`` (``payloads``: whether to return the payload bytes too)."""
     if not exists(spark, path):
         return spark.createDataFrame([], READ_SCHEMA)
+    small_batches(spark)
     files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).select("path", "content")
     names = [x.split(" ")[0] for x in READ_SCHEMA.split(", ")]
 
@@ -195,18 +256,9 @@ def read_archives(spark: SparkSession, path: str, payloads: bool = True) -> Data
         for batch in batches:
             for i in range(batch.num_rows):
                 archive, data = batch.column(0)[i].as_py(), batch.column(1)[i].as_py()
-                rows, held, reader = [], 0, None
-                for at, frame, trained in frames_of(data):
-                    if reader is None:
-                        reader = zstandard.ZstdDecompressor(dict_data=zstandard.ZstdCompressionDict(trained)) if trained else zstandard.ZstdDecompressor()
-                    try:
-                        h, block = parse(reader.decompress(frame))
-                    except (ArchiveError, zstandard.ZstdError, ValueError) as e:
-                        raise ArchiveError(f"{archive}, byte {at}: {e}") from e
-                    url = h.get("WARC-Target-URI", "").replace("%0A", "\n").replace("%0D", "\r").replace("%25", "%")
-                    revisit = h["WARC-Type"] == "revisit"
-                    refers = _number(h["WARC-Refers-To"]) if revisit else None
-                    rows.append((archive, at, _number(h["WARC-Record-ID"]), url, block if payloads else None, int(h.get("X-Payload-Length", len(block))), h["WARC-Payload-Digest"].removeprefix("sha1:"), h["WARC-Type"], refers))
+                rows, held = [], 0
+                for at, row, block in records_of(archive, data):
+                    rows.append((archive, at, *row[:2], block if payloads else None, *row[2:]))
                     held += len(block)
                     if len(rows) >= 4096 or held > 8 << 20:
                         yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), schema.types)], schema=schema)
@@ -222,4 +274,6 @@ def op5_warc_zstd(spark, sf_dir):
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url", "html")
     path = new_path(spark, "warc")
     write_archives(pages, path, dictionary(pages))
-    return read_archives(spark, path, payloads=False).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+    out = materialise(read_archives(spark, path, payloads=False).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"), "warc-read")
+    remove(spark, path)  # what was asked for has been read back
+    return out
