@@ -8,11 +8,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import oracles
-from .functions import udfs
 from .operators import components as cc
 from .operators import labelprop, partition, programs, quality, relational, stats, sweeps, vote
 from .operators.labelprop import Config
 from .plans import memory, overlap
+from .plans.storage import tidy
 from .sources import graphs, synth
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -129,6 +129,8 @@ def _one_vote(s: SparkSession, d: str) -> DataFrame:
 
 def _reach(s: SparkSession, d: str) -> DataFrame:
     """Vertices within two hops of the least one, by the table function over one chunk's adjacency (here the whole small graph)."""
+    from .functions import udfs  # its functions need a session
+
     s.udtf.register("gc_reach_within", udfs.ReachWithin)
     e = graphs.build(s, d, "hosts")
     packed = e.agg(F.min("src").alias("start"), F.collect_list(F.struct("src", "dst")).alias("e")).select("start", F.col("e.src").alias("a"), F.col("e.dst").alias("b"))
@@ -308,6 +310,8 @@ def queries() -> dict[str, Query]:
         "sweep_partition_iters": _grid,
         "q_sql_report": _sql_report,
     }
+    made = ("lp_", "pagerank", "kcore", "placement", "overlap", "min_chunks", "chunk", "bfs", "sssp", "components", "diameter", "flagship")
+    out = {name: tidy(f) if name.startswith(made) else f for name, f in out.items()}
     out |= {name: (lambda s, d, f=f: f(s, d)) for name, (f, _) in relational.QUERIES.items()}
     return out
 

@@ -121,6 +121,26 @@ def staged(stage: Callable) -> Callable:
     return run
 
 
+def tidy(query: Callable) -> Callable:
+    """A query (spark, sf_dir) whose result is written as one intermediate table, after which all others that it made are removed."""
+
+    @functools.wraps(query)
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        paths: list[str] = []
+        result = None
+        token = _RECORDED.set(paths)
+        try:
+            result = materialise(query(spark, sf_dir), "result")
+        finally:
+            _RECORDED.reset(token)
+            for path in paths:
+                if result is None or path != result._graphchunk_path:
+                    remove(spark, path)
+        return result
+
+    return run
+
+
 def discard(*tables: DataFrame) -> None:
     """Delete intermediate tables made by :func:`materialise` that nothing will read again."""
     for t in tables:
