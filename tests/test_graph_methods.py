@@ -190,3 +190,136 @@ def test_partitions_and_budget_take_words_of_all_documents(spark, tmp_path):
     for strategy in ("vertex_block", "edge_block", "random"):
         assert names[f"chunks_{strategy}_all"](spark, str(tmp_path)).count() == 205 + 27
     assert names["min_chunks_plan_all"](spark, str(tmp_path)).count() == 2
+
+
+def _csr(spark, name, sf="/root/testdata/sf0.01"):
+    p = graphs.build(spark, sf, name).toPandas()
+    return kernels.Csr.of(p["src"].to_numpy(), p["dst"].to_numpy(), p["w"].to_numpy())
+
+
+@pytest.mark.parametrize("name", ["orderpart", "planted", "links"])
+def test_concurrent_chunks_reach_the_baselines_quality(spark, name):
+    g = _csr(spark, name)
+    base = kernels.propagate(g, np.zeros(len(g.ids), int), 1, 100)
+    for chunks, cap in ((16, 3), (4, 2)):
+        run = kernels.propagate(g, sweeps.local_chunks(g, chunks, "edge_block", 0), cap, 60, "concurrent")
+        assert run.status == "converged" and run.ledger[-1]["q"] >= 0.98 * base.ledger[-1]["q"]
+
+
+def test_concurrent_engine_converges_and_keeps_lone_vertices(spark):
+    e = graphs.build(spark, "/root/testdata/sf0.01", "links")
+    v = graphs.vertices(e).union(spark.createDataFrame([(10**9, 0)], "v long, deg long"))
+    placed = partition.random(v, 4)
+    r = labelprop.run(e, Config(chunks=4, local_cap=2, schedule="concurrent", max_iter=40, measure=True), placed=placed)
+    assert r.status == "converged" and r.ledger[-1]["q"] > 0.85
+    assert labels_of(r.labels)[10**9] == 10**9 and labelprop.certificate(e, r.labels).first()["violations"] == 0
+
+
+def test_concurrent_schedule_refuses_what_it_cannot_do(spark):
+    e = undirected(spark, CLIQUES)
+    c = Config(chunks=2, schedule="concurrent")
+    with pytest.raises(ValueError):
+        labelprop.run(e, c, hubs=spark.createDataFrame([(0,)], "v long"))
+    with pytest.raises(ValueError):
+        labelprop.run(e, c, damp=lambda state: state)
+
+
+@pytest.mark.parametrize("schedule", ["sequential", "concurrent"])
+def test_clamped_seeds_stay_and_spread(spark, schedule):
+    e = undirected(spark, CLIQUES)
+    seeds = spark.createDataFrame([(1, 100), (6, 200)], "v long, label long")
+    out = labels_of(labelprop.run(e, Config(2, 2, "vertex_block", schedule, max_iter=20), seeds=seeds, clamp=True).labels)
+    assert out[1] == 100 and out[6] == 200 and set(out) == set(range(8))
+
+
+def test_one_chunk_with_one_pass_is_the_baseline(spark, sf_dir):
+    e = graphs.page_links(spark, sf_dir)
+    a = labelprop.run(e, Config(1, 1, "edge_block", batches=2, max_iter=2)).labels
+    b = labelprop.baseline(e, 2, batches=2).labels
+    assert labels_of(a) == labels_of(b)
+
+
+def test_only_the_visited_chunk_is_rewritten(spark):
+    from graphchunk.plans.chunktables import ChunkTables
+
+    rows = spark.createDataFrame([(i, i % 3, i) for i in range(9)], "v long, chunk int, label long")
+    t = ChunkTables(rows, "test", total=F.sum("label"))
+    before = dict(t.paths)
+    seen = t.write(1, t.read([1]).withColumn("label", F.lit(5).cast("long")))
+    assert seen["total"] == 15 and t.total("total") == 36 - 12 + 15 and {c for c in before if before[c] != t.paths[c]} == {1}
+    assert sorted(r["label"] for r in t.read().collect()) == sorted([0, 3, 6, 5, 5, 5, 2, 5, 8])
+
+
+def test_volume_gains_are_what_single_moves_save(spark):
+    rng = np.random.default_rng(0)
+    e = undirected(spark, [tuple(map(int, x)) for x in rng.integers(0, 14, (30, 2))])
+    v = graphs.vertices(e)
+    placed = partition.random(v, 3).cache()
+    chunk = {r["v"]: r["chunk"] for r in placed.collect()}
+    ends = [(r["src"], r["dst"]) for r in e.collect()]
+
+    def volume(c):
+        return len({(c[a], b) for a, b in ends if c[a] != c[b]})
+
+    assert partition.volume(e, placed) == volume(chunk)
+    gains = partition.volume_gains(e, placed).collect()
+    assert len(gains) > 10
+    for r in gains:
+        assert r["n"] == volume(chunk) - volume(chunk | {r["v"]: r["there"]})
+
+
+def test_explicit_partitions_cut_less_and_stay_balanced(spark):
+    e = graphs.planted_customers(spark, "/root/testdata/sf0.01")
+    v = graphs.vertices(e)
+    blocks = partition.edge_block(v, 5)
+    for objective in ("cut", "comm_volume"):
+        placed = partition.explicit(e, v, 5, objective=objective, rounds=3)
+        loads = [r["load"] for r in partition.report(e, placed).collect()]
+        assert max(loads) <= 1.06 * sum(loads) / 5 + 60
+        assert partition.volume(e, placed) < partition.volume(e, blocks)
+    g = _csr(spark, "planted")
+    cut = lambda c: int((c[np.repeat(np.arange(len(g.ids)), g.degree())] != c[g.nbr]).sum())
+    assert cut(kernels.explicit_chunks(g, 5)) < cut(sweeps.local_chunks(g, 5, "edge_block", 0))
+
+
+@pytest.mark.parametrize("mu", [0.05, 0.4])
+def test_benchmark_graphs_meet_their_parameters(mu):
+    from graphchunk.sources import synth
+
+    e, label = synth._lfr(4000, 15, 400, 2.0, 1.0, mu, (20, 100), 1)
+    deg = np.bincount(e.ravel(), minlength=4000)
+    assert abs(deg.mean() - 15) < 1.5 and deg.max() > 300 and abs((label[e[:, 0]] != label[e[:, 1]]).mean() - mu) < 0.03
+
+
+def test_programs_in_one_task_equal_the_engine(spark):
+    e = graphs.page_links(spark, "/root/testdata/sf0.001")
+    v = graphs.vertices(e)
+    p = e.toPandas()
+    g = kernels.Csr.of(p["src"].to_numpy(), p["dst"].to_numpy(), p["w"].to_numpy())
+    chunk = sweeps.local_chunks(g, 3, "edge_block", 0)
+    core = kernels.compute(g, chunk, "kcore", 2, 100)
+    assert core.status == "converged"
+    assert {r["v"]: r["value"] for r in programs.run(programs.KCore(), e, v, 3, 2, 100, overlap=True).values.collect()} == dict(zip(g.ids.tolist(), core.labels.tolist()))
+    rank = kernels.compute(g, chunk, "pagerank", 1, 2).labels
+    for r in programs.run(programs.PageRank(), e, v, 3, 1, 2).values.collect():
+        assert r["value"] == pytest.approx(rank[np.searchsorted(g.ids, r["v"])], abs=1e-12)
+
+
+def test_pipeline_follows_a_new_order_and_counts_what_it_brought_in_vain(spark):
+    table = spark.range(40).withColumn("chunk", F.col("id") % 4)
+    p = overlap.Pipeline(spark, lambda c: table.where(F.col("chunk") == c), None, 4)
+    for order in ([0, 1, 2, 3], [2, 0, 3, 1]):
+        p.order, p.work = order, lambda at, held, order=order: (order[at], held.count())
+        assert p.sweep(True) == [(c, 10) for c in order]
+    p.close()
+    assert p.wasted == 2 and len(p.controller.trace) == 8
+
+
+def test_experiments_report(spark):
+    sf = "/root/testdata/sf0.001"
+    assert {r["partition"] for r in sweeps.partition_iters(spark, sf, ("links",), (0,)).collect()} == set(sweeps.STRATEGIES)
+    cores = sweeps.programs_grid(graphs.page_links(spark, sf), "links", "kcore").collect()
+    assert len(cores) == 3 and all(r["status"] == "converged" for r in cores)
+    reached = sweeps.loose(spark, sf, ("links",)).collect()
+    assert all(r["sweeps"] >= 1 for r in reached) and len(reached) >= 6
+    assert sweeps.best(sweeps.partition_speed(spark, sf, ("links",), (2,), (1,))).first()["speedup"] > 0
