@@ -6,10 +6,12 @@ estimates, found by concentration steps over *all* rows of the group: every step
 vectors and products of the rows within the group's current cut-off distance.  Only the sums of a group (a row of 1 + d +
 d (d + 1) / 2 numbers) reach Python, where they are turned into the next centre and inverse scatter.
 
-Steps.  Start: median and scaled median absolute deviation of each statistic in the group.  Step: distances to the
-current estimate; the nearest three quarters (by an approximate percentile of the distance, merged over partitions) give the
-next estimate, its scatter scaled so that its median squared distance is that of a chi-square law.  A document is
-rejected if its squared Mahalanobis distance exceeds ``cut`` times the ``tail`` quantile.
+Starts.  One start is the median and scaled median absolute deviation of each statistic in the group, the others are the mean and
+scatter of some sixty rows chosen by hash.  Step: distances to the current estimate; the nearest three quarters (by an approximate
+percentile of the distance, merged over partitions) give the next estimate.  After one step from every start the one whose
+scatter has the least determinant goes on, and of the steps that follow the one of least determinant is taken.  Its scatter is
+scaled so that the group's median squared distance is that of a chi-square law.  A document is rejected if its squared
+Mahalanobis distance exceeds ``cut`` times the ``tail`` quantile.
 
 Defined results.  Null texts and texts without words have all counts 0 and fail the base rules.  Null language or source
 are values of their own.  Groups with fewer than ``least`` judged documents use the estimate of their language, then
@@ -28,7 +30,7 @@ import pyarrow.compute
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.storage import discard, materialise, staged
+from ..plans.storage import discard, materialise, staged, tidy
 from .wordbytes import spans, texts_of
 
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
@@ -113,26 +115,36 @@ def _distance(center: str, inverse: str) -> Column:
     return total
 
 
+GROUP = ["g", "start"]
+
+
+def estimate(n: float, sums: np.ndarray, products: np.ndarray, floor: tuple[float, ...]) -> tuple[np.ndarray, np.ndarray, float]:
+    """(centre, inverse scatter, logarithm of the scatter's determinant) from a subset's sums.
+
+    A variance below its floor is raised to it, so that a constant statistic cannot make the scatter singular.
+    """
+    centre = sums / n
+    scatter = products / n - np.outer(centre, centre)
+    scatter += np.diag(np.maximum(np.square(floor) - np.diag(scatter), 0.0)) + 1e-12 * np.eye(len(sums))
+    return centre, np.linalg.inv(scatter), float(np.linalg.slogdet(scatter)[1])
+
+
 def _estimates(sums: DataFrame, floor: tuple[float, ...]) -> DataFrame:
-    """Centre and inverse scatter of each group from its sums; one small row per group goes through pandas."""
+    """(g, start, center, inverse, logdet) of each subset from its sums; one small row per subset goes through pandas."""
     d = len(FEATURES)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            centers, inverses = [], []
+            found = []
             for _, r in f.iterrows():
-                n = max(float(r["_n"]), 1.0)
-                s = np.array([float(r[f"s_{i}"]) for i in range(d)]) / n
                 q = np.zeros((d, d))
                 for i in range(d):
                     for j in range(i, d):
-                        q[i, j] = q[j, i] = float(r[f"q_{i}_{j}"]) / n
-                scatter = q - np.outer(s, s) + np.diag(np.square(floor))
-                centers.append(s.tolist())
-                inverses.append(np.linalg.inv(scatter).ravel().tolist())
-            yield pd.DataFrame({"g": f["g"], "_n": f["_n"].astype("int64"), "center": centers, "inverse": inverses})
+                        q[i, j] = q[j, i] = float(r[f"q_{i}_{j}"])
+                found.append(estimate(max(float(r["_n"]), 1.0), np.array([float(r[f"s_{i}"]) for i in range(d)]), q, floor))
+            yield pd.DataFrame({"g": f["g"], "start": f["start"], "center": [c.tolist() for c, _, _ in found], "inverse": [v.ravel().tolist() for _, v, _ in found], "logdet": [x for _, _, x in found]})
 
-    return sums.mapInPandas(run, "g string, _n long, center array<double>, inverse array<double>")
+    return sums.mapInPandas(run, "g string, start int, center array<double>, inverse array<double>, logdet double")
 
 
 def _sums(rows: DataFrame) -> DataFrame:
@@ -140,40 +152,46 @@ def _sums(rows: DataFrame) -> DataFrame:
     parts = [F.sum(F.lit(1)).alias("_n")]
     parts += [F.sum(FEATURES[i]).alias(f"s_{i}") for i in range(d)]
     parts += [F.sum(F.col(FEATURES[i]) * F.col(FEATURES[j])).alias(f"q_{i}_{j}") for i in range(d) for j in range(i, d)]
-    return rows.groupBy("g").agg(*parts)
+    return rows.groupBy(*GROUP).agg(*parts)
 
 
 def _small(groups: DataFrame, most: int = 100_000) -> DataFrame:
-    """A table of one row per group, broadcast where it has been counted to be small."""
+    """A table of few rows per group, broadcast where it has been counted to be small."""
     return F.broadcast(groups) if groups.count() <= most else groups
 
 
-def mcd(stats: DataFrame, steps: int = 3, share: float = 0.75, floor: tuple[float, ...] = FLOORS) -> DataFrame:
-    """Minimum-covariance-determinant estimates per group ``g``: (g, _n, center, inverse, scale).
+def _least(estimates: DataFrame) -> DataFrame:
+    """Of each group's estimates the one whose scatter has the least determinant."""
+    picked = F.min(F.struct("logdet", "start", "center", "inverse")).alias("e")
+    return estimates.groupBy("g").agg(picked).select("g", F.col("e.start").alias("start"), "e.center", "e.inverse", "e.logdet")
+
+
+def mcd(stats: DataFrame, steps: int = 3, share: float = 0.75, floor: tuple[float, ...] = FLOORS, starts: int = 4) -> DataFrame:
+    """Minimum-covariance-determinant estimates per group ``g``: (g, _n, center, inverse, scale, logdet).
 
     ``scale`` makes the median squared distance of the group that of a chi-square law.  ``floor`` has the least standard
-    deviations of the statistics, so that a constant one cannot make a scatter singular.
+    deviations of the statistics, ``starts`` is the number of starts that the first step compares.
     """
     d = len(FEATURES)
     mid = materialise(stats.groupBy("g").agg(F.count(F.lit(1)).alias("_n"), *[F.percentile_approx(f, 0.5, 2000).alias(f"m_{i}") for i, f in enumerate(FEATURES)]), "mcd-middle")
-    off = (
-        stats.join(_small(mid), "g")
-        .groupBy("g")
-        .agg(F.first("_n").alias("_n"), *[F.first(f"m_{i}").alias(f"m_{i}") for i in range(d)], *[F.percentile_approx(F.abs(F.col(f) - F.col(f"m_{i}")), 0.5, 2000).alias(f"a_{i}") for i, f in enumerate(FEATURES)])
-    )
+    with_mid = stats.join(_small(mid), "g")
+    off = with_mid.groupBy("g").agg(*[F.first(f"m_{i}").alias(f"m_{i}") for i in range(d)], *[F.percentile_approx(F.abs(F.col(f) - F.col(f"m_{i}")), 0.5, 2000).alias(f"a_{i}") for i, f in enumerate(FEATURES)])
     spread = [F.pow(F.greatest(1.4826 * F.col(f"a_{i}"), F.lit(floor[i])), F.lit(-2.0)) for i in range(d)]
     inverse = F.array(*[spread[i] if i == j else F.lit(0.0) for i in range(d) for j in range(d)])
-    now = materialise(off.select("g", "_n", F.array(*[F.col(f"m_{i}") for i in range(d)]).alias("center"), inverse.alias("inverse")), "mcd-start")
+    first = off.select("g", F.lit(0).alias("start"), F.array(*[F.col(f"m_{i}") for i in range(d)]).alias("center"), inverse.alias("inverse"), F.lit(0.0).alias("logdet"))
+    drawn = F.filter(F.array(*[F.lit(s) for s in range(1, starts)]), lambda s: F.pmod(F.xxhash64(s, *FEATURES), F.greatest(F.lit(1), F.floor(F.col("_n") / 60))) == 0)
+    others = _estimates(_sums(with_mid.select("g", *FEATURES, F.explode(drawn).alias("start"))), floor)
+    now = materialise(first.unionByName(others), "mcd-start")
     for k in range(steps):
-        at = stats.join(_small(now), "g").withColumn("_d2", _distance("center", "inverse"))
-        cut = materialise(at.groupBy("g").agg(F.percentile_approx("_d2", share, 2000).alias("_cut")), "mcd-cut")
-        near = at.join(_small(cut), "g").where("_d2 <= _cut")
-        nxt = materialise(_estimates(_sums(near), floor), f"mcd-{k}")
+        at = stats.join(_small(now), "g").withColumn("_d2", _distance("center", "inverse")).drop("center", "inverse", "logdet")
+        cut = materialise(at.groupBy(*GROUP).agg(F.percentile_approx("_d2", share, 2000).alias("_cut")), "mcd-cut")
+        nxt = _estimates(_sums(at.join(_small(cut), GROUP).where("_d2 <= _cut")), floor)
+        nxt = materialise(_least(nxt if k == 0 else nxt.unionByName(now)), f"mcd-{k}")
         discard(now)
         now = nxt
     at = stats.join(_small(now), "g").withColumn("_d2", _distance("center", "inverse"))
     from_median = at.groupBy("g").agg(F.percentile_approx("_d2", 0.5, 2000).alias("_mid"), F.count(F.lit(1)).alias("_all"))
-    out = materialise(now.drop("_n").join(from_median, "g").select("g", F.col("_all").alias("_n"), "center", "inverse", (F.greatest("_mid", F.lit(1e-9)) / CHI2_MEDIAN_5).alias("scale")), "mcd")
+    out = materialise(now.join(from_median, "g").select("g", F.col("_all").alias("_n"), "center", "inverse", (F.greatest("_mid", F.lit(1e-9)) / CHI2_MEDIAN_5).alias("scale"), "logdet"), "mcd")
     discard(now)
     return out
 
@@ -207,6 +225,7 @@ def judge(stats: DataFrame, least: int = 50, cut: float = 4.0, steps: int = 3) -
     return out.drop("g_a", "g_b", "g_c", "e_a", "e_b", "e_c", "_e", "center", "inverse", *FEATURES)
 
 
+@tidy
 def op7_robust_outliers(spark, sf_dir):
     """Query: base counts and verdict of every document."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
