@@ -3,14 +3,14 @@
 *Content*: the set of its words, hashed to ``DIMS`` indicators.  *Metadata*: where it comes from and how it is laid out (language, source,
 recorded length, words, word length, signs, repeated lines and runs).  Both views start from the same labelled documents.  In every
 round each classifier labels a pool of unlabelled documents, and those it is surest of join the other one's training set with
-that label.  At the end both are calibrated on labelled documents that neither has seen, and a logistic curve over the two
-calibrated scores gives the score of every document.
+that label.  At the end each view is calibrated by a logistic curve of its own, fitted on labelled documents that neither has seen, and a
+logistic curve over the two calibrated log-odds gives the score of every document.
 
 Training reads a bounded sample: ``labelled`` and ``pool`` documents with the least hash of doc_id, whose features are collected
 (some hundred numbers each).  Every document is scored, on its whole text, in one Arrow pass.
 
 Defined results.  Null texts have no words and are scored by their metadata; null language, source or length are values of their own.
-Without labels of both kinds every score is one half.  Repeated rows are scored each; extra columns are ignored; an empty table gives an
+Labels that contradict each other within a doc_id do not count.  Without labels of both kinds every score is one half.  Repeated rows are scored each; extra columns are ignored; an empty table gives an
 empty result.
 """
 
@@ -62,7 +62,8 @@ def metadata_of(column: pa.Array, lang: list, source: list, n_chars: list) -> np
 class Model:
     content: np.ndarray  # DIMS weights and a bias
     metadata: np.ndarray
-    combine: np.ndarray  # bias and a factor for each view's logit
+    curves: np.ndarray  # per view: bias and factor of its calibration
+    combine: np.ndarray  # bias and a factor for each view's calibrated log-odds
     known: bool = True
 
 
@@ -126,20 +127,29 @@ def cotrain(bags: Bags, meta: Dense, labels: np.ndarray, calibrate: np.ndarray,
                 trust = np.where(pool & (other < 0), p if kind else 1 - p, 0.0)
                 best = np.argsort(-trust, kind="stable")[: max(1, int(share * pool.sum() / 2))]
                 other[best[trust[best] >= sure]] = kind
-    both = np.stack([np.ones(len(labels)), *(v.logits(w) for (v, _), w in zip(views, weights))], 1)
     use = calibrate if len(np.unique(labels[calibrate])) == 2 else labels >= 0
-    beta, y = np.array([0.0, 0.5, 0.5]), labels[use].astype(float)
-    for _ in range(30):  # Newton steps with a ridge
-        p = _sigmoid(both[use] @ beta)
-        h = both[use].T @ (both[use] * np.maximum(p * (1 - p), 1e-6)[:, None]) + 0.1 * np.eye(3)
-        move = np.linalg.solve(h, both[use].T @ (y - p) - 0.1 * beta)
+    y = labels[use].astype(float)
+    logits = [v.logits(w)[use] for (v, _), w in zip(views, weights)]
+    curves = np.stack([_curve(x[:, None], y, np.array([0.0, 1.0])) for x in logits])
+    odds = np.stack([c[0] + c[1] * x for c, x in zip(curves, logits)], 1)
+    return Model(weights[0], weights[1], curves, _curve(odds, y, np.array([0.0, 0.5, 0.5])))
+
+
+def _curve(x: np.ndarray, y: np.ndarray, start: np.ndarray) -> np.ndarray:
+    """Bias and factors of a logistic curve, by Newton steps with a ridge."""
+    x, beta = np.column_stack([np.ones(len(x)), x]), start
+    for _ in range(30):
+        p = _sigmoid(x @ beta)
+        h = x.T @ (x * np.maximum(p * (1 - p), 1e-6)[:, None]) + 0.1 * np.eye(len(beta))
+        move = np.linalg.solve(h, x.T @ (y - p) - 0.1 * beta)
         beta = beta + move * min(1.0, 2.0 / max(1e-12, np.abs(move).max()))
-    return Model(weights[0], weights[1], beta)
+    return beta
 
 
 def learn(docs: DataFrame, labels: DataFrame, labelled: int = 6000, pool: int = 6000, **options) -> Model:
     """Model from docs (doc_id, text, lang, source, n_chars) and labels (doc_id, quality)."""
-    known = labels.where("doc_id is not null and quality in (0, 1)").select("doc_id", F.col("quality").cast("int").alias("label")).dropDuplicates(["doc_id"])
+    known = labels.where("doc_id is not null and quality in (0, 1)").groupBy("doc_id").agg(F.min("quality").cast("int").alias("label"), F.max("quality").cast("int").alias("_other"))
+    known = known.where("label = _other").drop("_other")
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(labelled)
     free = docs.select("doc_id").where("doc_id is not null").join(labels.select("doc_id"), "doc_id", "left_anti").orderBy(F.xxhash64("doc_id"), "doc_id").limit(pool)
     ids = chosen.unionByName(free.select("doc_id", F.lit(-1).alias("label")))
@@ -155,14 +165,20 @@ def learn(docs: DataFrame, labels: DataFrame, labelled: int = 6000, pool: int =
                 yield pa.RecordBatch.from_arrays([b.column(0), b.column(5), pa.array([x.astype(np.int32) for x in np.split(dim, cuts)], pa.list_(pa.int32())), pa.array(list(meta), pa.list_(pa.float64()))], names=["doc_id", "label", "dims", "meta"])
 
     table = rows.mapInArrow(run, "doc_id long, label int, dims array<int>, meta array<double>").toArrow()
-    order = np.argsort(np.array(table["doc_id"].to_pylist(), dtype=np.int64), kind="stable") if table.num_rows else np.zeros(0, int)
-    y = np.array(table["label"].to_pylist(), dtype=int)[order] if table.num_rows else np.zeros(0, int)
+    if not table.num_rows:
+        return UNKNOWN
+    order = np.argsort(table["doc_id"].to_numpy(), kind="stable")
+    y = table["label"].to_numpy()[order].astype(int)
     if len(np.unique(y[y >= 0])) < 2:
-        return Model(np.zeros(DIMS + 1), np.zeros(META), np.zeros(3), False)
-    dims, meta = table["dims"].to_pylist(), table["meta"].to_pylist()
-    at = np.array(table["doc_id"].to_pylist())[order]
-    calibrate = (y >= 0) & np.array([zlib.crc32(f"fold {i}".encode()) % 5 == 0 for i in at])
-    return cotrain(Bags([np.array(dims[i], int) for i in order]), Dense(np.array([meta[i] for i in order])), y, calibrate, **options)
+        return UNKNOWN
+    dims, meta = table["dims"].combine_chunks(), table["meta"].combine_chunks().flatten().to_numpy().reshape(-1, META)
+    flat, ends = dims.values.to_numpy(), dims.offsets.to_numpy()
+    calibrate = (y >= 0) & np.array([zlib.crc32(f"fold {i}".encode()) % 5 == 0 for i in table["doc_id"].to_numpy()[order]])
+    return cotrain(Bags([flat[ends[i] : ends[i + 1]] for i in order]), Dense(meta[order]), y, calibrate, **options)
+
+
+#: What is learnt where labels of one kind are missing: every score is one half.
+UNKNOWN = Model(np.zeros(DIMS + 1), np.zeros(META), np.zeros((2, 2)), np.zeros(3), False)
 
 
 def scored(docs: DataFrame, model: Model, keep: list[str]) -> DataFrame:
@@ -177,6 +193,7 @@ def scored(docs: DataFrame, model: Model, keep: list[str]) -> DataFrame:
                 size = np.maximum(np.bincount(doc, minlength=n), 1)
                 a = np.bincount(doc, weights=model.content[dim], minlength=n) / np.sqrt(size) + model.content[DIMS]
                 m = metadata_of(b.column(k), *(b.column(k + i).to_pylist() for i in (1, 2, 3))) @ model.metadata
+                a, m = (c[0] + c[1] * x for c, x in zip(model.curves, (a, m)))
                 score = _sigmoid(model.combine[0] + model.combine[1] * a + model.combine[2] * m)
                 yield pa.RecordBatch.from_arrays([*b.columns[:k], *(pa.array(x, pa.float64()) for x in (score, _sigmoid(a), _sigmoid(m)))], names=[*keep, "score", "content_score", "metadata_score"])
 
