@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.storage import materialise
+from ..plans.storage import materialise, tidy
 
 #: Letters that look like Latin ones, zero-width characters, and what digits and signs stand for inside words.
 LOOKALIKE = str.maketrans(
@@ -172,7 +172,8 @@ def learn(docs: DataFrame, labels: DataFrame, sample: int = 20_000, least: int =
     ``sample`` bounds the labelled rows that are read, ``entries`` the lexicon.  An entry needs ``least`` bad texts, log-odds of
     ``odds`` and a log-likelihood ratio of ``evidence``, which chance does not reach among a million candidates.
     """
-    chosen = labels.where("doc_id is not null and toxic in (0, 1)").select("doc_id", F.col("toxic").cast("int").alias("label")).dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
+    known = labels.where("doc_id is not null and toxic in (0, 1)").groupBy("doc_id").agg(F.min("toxic").cast("int").alias("label"), F.max("toxic").cast("int").alias("_other"))
+    chosen = known.where("label = _other").select("doc_id", "label").orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")  # at most `sample` narrow rows
 
     def folded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -266,6 +267,7 @@ def held_out(doc_id="doc_id"):
     return F.coalesce(F.crc32(F.col(doc_id).cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
+@tidy
 def op1_toxicity_lexicon(spark, sf_dir):
     """Query: every document scored by a lexicon learnt from the labelled rows that are not held out."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
