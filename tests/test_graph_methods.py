@@ -323,3 +323,29 @@ def test_experiments_report(spark):
     reached = sweeps.loose(spark, sf, ("links",)).collect()
     assert all(r["sweeps"] >= 1 for r in reached) and len(reached) >= 6
     assert sweeps.best(sweeps.partition_speed(spark, sf, ("links",), (2,), (1,))).first()["speedup"] > 0
+
+
+def test_only_a_querys_result_stays(spark):
+    from graphchunk.plans import storage
+
+    made = []
+
+    def query(s, d):
+        for _ in range(2):
+            made.append(storage.materialise(s.range(5).toDF("x"), "part"))
+        return made[0].join(made[1], "x").where("x > 2")
+
+    out = storage.tidy(query)(spark, "")
+    assert sorted(r["x"] for r in out.collect()) == [3, 4]
+    assert storage.exists(spark, out._graphchunk_path) and not any(storage.exists(spark, t._graphchunk_path) for t in made)
+
+
+def test_salted_joins_equal_plain_ones(spark):
+    from graphchunk.plans.skew import salted_join
+
+    rows = spark.range(3000).select(F.when(F.col("id") % 3 == 0, 0).otherwise(F.col("id") % 50).alias("k"), "id")
+    table = rows.groupBy("k").agg(F.count(F.lit(1)).alias("n"), F.max("id").alias("top")).where("k <> 7")
+    for how in ("inner", "left"):
+        got = salted_join(rows, table, ["k"], "n", ["id"], how, salts=8, least=100)
+        want = rows.join(table.drop("n"), "k", how)
+        assert got.columns == want.columns and got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
