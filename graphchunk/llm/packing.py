@@ -29,12 +29,25 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.storage import materialise, staged
+from ..plans.storage import materialise, staged, tidy
 
 ROOM = 4096
 STOP = re.compile(rb"\.(?<=[a-z]\.)(?=[ \t-\r]|\Z)")
 COMMA = re.compile(rb",(?<=[a-z],)(?=[ \t-\r]|\Z)")
 END = 1
+#: Marks that stand behind words (no apostrophe: it may begin a contraction; no bracket of special tokens), and the end of
+#: the Latin letters that composition leaves alone.
+MARKS = "!\"#$%&()*+,-./:;=?@[\\]^_`{}~"
+LATIN_END = "\u0250"
+
+
+def byte_signs() -> dict[int, int]:
+    """The sign of every byte in byte-level vocabularies: itself where it can be printed, else the next one above 255."""
+    shown = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+    return {b: 0x100 + i for i, b in enumerate(b for b in range(256) if b not in shown)}
+
+
+BYTE_SIGNS = byte_signs()
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -44,14 +57,39 @@ class WordCodec:
     The tokenizer never joins what white space parts, so a text's ids are those of its words in turn; a word is any run without ASCII
     white space, and it is the tokenizer itself that encodes it.  It lower-cases, and splits marks off letters; so words are held
     in lower case, and a full stop or comma after an ASCII letter is held apart.
+
+    A word of Latin letters, marks other than apostrophes behind it or not, is one piece to the tokenizer (and its marks another), which
+    neither composition nor its splitting rule changes.  Its model is asked for such pieces directly, which takes a fraction of the time.
     """
 
     def __init__(self, path: str, keep: int = 800_000):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.model = self.tokenizer.model
         self.keep, self.held = keep, {}
 
+    def piece(self, letters: str) -> bytes:
+        """Ids of one piece; the model knows its bytes by the signs that stand for them."""
+        signs = letters if letters.isascii() else letters.encode().decode("latin-1").translate(BYTE_SIGNS)
+        return array("I", [t.id for t in self.model.tokenize(signs)]).tobytes()
+
+    def encoded(self, words: list[bytes]) -> Iterator[tuple[bytes, bytes]]:
+        """(word, ids) of each word."""
+        rest = []
+        for raw in words:
+            word = raw.decode()
+            letters = word.rstrip(MARKS)
+            if letters.isalpha() and max(letters) < LATIN_END and "\u0130" not in letters and "'" not in word:
+                ids = self.piece(letters.lower())
+                yield raw, ids if letters == word else ids + self.piece(word[len(letters) :])
+            else:
+                rest.append(raw)
+        for at in range(0, len(rest), 20_000):
+            part = rest[at : at + 20_000]
+            for raw, e in zip(part, self.tokenizer.encode_batch_fast([w.decode() for w in part], add_special_tokens=False)):
+                yield raw, array("I", e.ids).tobytes()
+
     @staticmethod
     def words(text: bytes) -> list[bytes]:
         if b"<|" in text:  # special tokens are told by case
@@ -64,11 +102,7 @@ class WordCodec:
         if len(self.held) > self.keep:
             self.held.clear()
         held = self.held
-        new = list(set().union(*split).difference(held))
-        for at in range(0, len(new), 20_000):
-            part = new[at : at + 20_000]
-            for w, e in zip(part, self.tokenizer.encode_batch_fast([w.decode() for w in part], add_special_tokens=False)):
-                held[w] = array("I", e.ids).tobytes()
+        held.update(self.encoded(list(set().union(*split).difference(held))))
         end = np.array([END], "<u4").tobytes()
         return [b"".join(map(held.__getitem__, words)) + end for words in split]
 
@@ -245,6 +279,7 @@ def tokenizer_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+@tidy
 def op8_pattern_packing(spark, sf_dir):
     """Query: all documents packed into sequences of 4096 tokens."""
     return packed(spark.read.parquet(f"{sf_dir}/documents.parquet"), tokenizer_path())
