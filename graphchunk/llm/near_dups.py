@@ -3,7 +3,7 @@
 1. One Arrow pass gives every text its 64-bit fingerprint; equal fingerprints are one node from there on.
 2. Two fingerprints that differ in at most r bits agree on at least one of r + 1 bit blocks (pigeonhole).  Each distinct
    fingerprint is therefore filed under its r + 1 (block, value) keys, and all links lie within keys.  A key that holds
-   more than ``shard`` fingerprints is split by the same rule on the bits outside the block, again and again, so that no
+   more than ``shard`` fingerprints is split by the same rule on the bits outside the block, until none is larger: no
    tree grows with the corpus and no link is lost.
 3. For each key a BK-tree is built: children hang at the integer Hamming distance to their parent.  The whole shard is
    sent down its tree at once; below a node only edges within r of the query's distance are followed.
@@ -30,8 +30,11 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..operators.components import connected_components
-from ..plans.storage import discard, materialise, staged
+from ..plans.skew import salted_join
+from ..plans.storage import discard, materialise, staged, tidy
+from . import setjoin
 from .substring_dedup import bitset, marked
+from .wordbytes import run_hashes, texts_of, word_keys
 
 U = np.uint64
 BITS = 64
@@ -136,44 +139,33 @@ def forest(fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
     return root[other], other
 
 
-def _bit_blocks(bits: list[int], parts: int) -> list[list[int]]:
-    return [list(x) for x in np.array_split(np.array(bits), parts)]
-
-
-def _pick(bits: list[int]):
-    """The given bits of column fp as a number of their own: neighbouring bits move together."""
-    out, at = F.lit(0).cast("long"), 0
-    for run in np.split(np.array(bits), np.flatnonzero(np.diff(bits) != 1) + 1):
-        mask = F.lit((1 << len(run)) - 1).cast("long")
-        out = out.bitwiseOR(F.shiftleft(F.shiftrightunsigned("fp", int(run[0])).bitwiseAND(mask), at))
-        at += len(run)
-    return out
-
-
 def filed(distinct: DataFrame, radius: int, shard: int) -> DataFrame:
-    """(key, fp): every pair within ``radius`` shares a key; keys hold up to ``shard`` fingerprints unless the bits end."""
-    done, level = None, [([], list(range(BITS)))]
-    keyed = distinct.select("fp", F.lit("").alias("key"), F.lit(0).alias("path"))
-    for depth in range(3):
-        nxt, cases = [], []
-        for i, (_, bits) in enumerate(level):
-            for block in _bit_blocks(bits, radius + 1):
-                nxt.append((block, [b for b in bits if b not in block]))
-                cases.append((i, len(nxt) - 1, block))
-        options = F.array(*[F.when(F.col("path") == i, F.struct(F.lit(j).alias("path"), _pick(block).alias("value"))) for i, j, block in cases])
-        spread = keyed.select("fp", "key", F.explode(F.filter(options, lambda x: x.isNotNull())).alias("o"))
-        spread = spread.select("fp", F.concat_ws("/", F.nullif("key", F.lit("")), F.concat_ws(":", F.col("o.path"), F.col("o.value"))).alias("key"), F.col("o.path").alias("path"))
-        if depth == 2:
-            return spread if done is None else done.unionByName(spread)
-        sizes = spread.groupBy("key").agg(F.count(F.lit(1)).alias("n"))
-        large = materialise(sizes.where(F.col("n") > shard).select("key"), f"large-{depth}")
+    """(key, fp): every pair within ``radius`` shares a key, and no key holds more than ``shard`` fingerprints.
+
+    A row carries the bits outside its key so far, moved together, and their number.  A key that is too large is filed again under
+    blocks of those.  It ends by itself: with m bits left a key has at most 2^m distinct fingerprints.
+    """
+    done, now = None, distinct.select("fp", F.lit(0).cast("long").alias("key"), F.col("fp").alias("rest"), F.lit(BITS).alias("m"))
+    parts = radius + 1
+    while True:
+        spread = now.select("fp", "key", "rest", "m", F.explode(F.array(*[F.lit(i) for i in range(parts)])).alias("i"))
+        spread = spread.withColumns({"lo": F.floor(F.col("i") * F.col("m") / parts).cast("int"), "hi": F.floor((F.col("i") + 1) * F.col("m") / parts).cast("int")})
+        one, shift = F.lit(1).cast("long"), lambda how, x, by: F.call_function(how, x, by)
+        below = shift("shiftleft", one, F.col("lo")) - 1
+        value = shift("shiftrightunsigned", F.col("rest"), F.col("lo")).bitwiseAND(shift("shiftleft", one, F.col("hi") - F.col("lo")) - 1)
+        above = F.when(F.col("hi") < 64, shift("shiftleft", shift("shiftrightunsigned", F.col("rest"), F.col("hi")), F.col("lo"))).otherwise(F.lit(0).cast("long"))
+        spread = spread.select("fp", F.xxhash64("key", "i", value).alias("key"), F.col("rest").bitwiseAND(below).bitwiseOR(above).alias("rest"), (F.col("m") - F.col("hi") + F.col("lo")).alias("m"))
+        sizes = spread.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.max("m").alias("most"))
+        large = materialise(sizes.where((F.col("n") > shard) & (F.col("most") >= parts)).select("key", F.col("n")), "large-keys")
         if large.isEmpty():
             discard(large)
-            return spread if done is None else done.unionByName(spread)
-        small = spread.join(large, "key", "left_anti")
+            out = spread.select("key", "fp")
+            return out if done is None else done.unionByName(out)
+        # a key with many fingerprints is a hot one: both sides are dealt out
+        split = materialise(salted_join(spread, large.withColumn("large", F.lit(True)), ["key"], "n", ["fp"], "left"), "filed")
+        small = split.where("large is null").select("key", "fp")
         done = small if done is None else done.unionByName(small)
-        keyed, level = spread.join(large, "key", "left_semi"), nxt
-    raise AssertionError("unreachable")
+        now = split.where("large").select("fp", "key", "rest", "m")
 
 
 def links(distinct: DataFrame, radius: int, shard: int = 20_000) -> DataFrame:
@@ -217,16 +209,17 @@ def _by_sorted_key(keyed: DataFrame, radius: int, words: tuple[str, ...] = ("fp"
 def near_duplicates(docs: DataFrame, width: int = 4, radius: int = 4, shard: int = 20_000) -> DataFrame:
     """Per document: doc_id, fp, component_id (smallest doc_id reachable over links of at most ``radius`` bits)."""
     prints = materialise(fingerprints(docs, width, ["doc_id"]), "fingerprints")
-    nodes = prints.groupBy("fp").agg(F.min("doc_id").alias("first_id"))
+    nodes = materialise(prints.groupBy("fp").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("n")), "fingerprint-nodes")
     found = materialise(links(prints.select("fp").distinct(), radius, shard), "links")
     groups = connected_components(found.select(F.col("a").alias("src"), F.col("b").alias("dst")))
     # a group's number is its smallest document: groups hold fingerprints, so the first ids decide
-    grouped = nodes.join(groups.select(F.col("v").alias("fp"), "label"), "fp", "left")
-    of_group = grouped.where("label is not null").groupBy("label").agg(F.min("first_id").alias("smallest"))
-    named = grouped.join(of_group, "label", "left").select("fp", F.coalesce("smallest", "first_id").alias("component_id"))
-    return prints.join(named, "fp").select("doc_id", "fp", "component_id")
+    grouped = materialise(nodes.join(groups.select(F.col("v").alias("fp"), "label"), "fp", "left"), "fingerprint-groups")
+    of_group = grouped.where("label is not null").groupBy("label").agg(F.min("first_id").alias("smallest"), F.count(F.lit(1)).alias("k"))
+    named = salted_join(grouped, of_group, ["label"], "k", ["fp"], "left").select("fp", "n", F.coalesce("smallest", "first_id").alias("component_id"))
+    return salted_join(prints, named, ["fp"], "n", ["doc_id"]).select("doc_id", "fp", "component_id")
 
 
+@tidy
 def op3_simhash_bktree(spark, sf_dir):
     """Query: fingerprints and components of all documents."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
@@ -234,211 +227,87 @@ def op3_simhash_bktree(spark, sf_dir):
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-#: Cells in which shingles are counted to put rare ones first; bounds what is collected and sent, not what is found.
-CELLS = 1 << 21
+def word_shingles(text: bytes, width: int) -> np.ndarray:
+    """Hashes of the runs of ``width`` words (all words, if fewer) of a text that is ASCII-lower-cased here."""
+    keys = word_keys(text.lower())
+    return run_hashes(keys, max(1, min(width, len(keys))))
 
 
-def shingle_set(text: bytes, width: int) -> np.ndarray:
-    """The distinct shingle hashes of a text, sorted."""
-    return np.unique(shingle_hashes(text, width))
+def _hashed_rows(docs: DataFrame, width: int) -> DataFrame:
+    """uid, _row, node (hash of the set of shingles) and fp of every document; and a row per task with cells and counts, no uid.
 
-
-def _cell(hashes: np.ndarray) -> np.ndarray:
-    return (hashes & (CELLS - 1)).astype(np.int64)
-
-
-def _sets_once(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, np.ndarray]]:
-    """(node, shingle hashes) of a task's rows, copies within the task left out."""
-    seen: set[int] = set()
-    for batch in batches:
-        lists = batch.column("shingles")
-        flat, ends = lists.values.to_numpy(), lists.offsets.to_numpy()
-        for i, node in enumerate(batch.column("node").to_pylist()):
-            if node not in seen:
-                seen.add(node)
-                yield node, flat[ends[i] : ends[i + 1]]
-
-
-def rarity(sets: DataFrame) -> np.ndarray:
-    """Per cell four times the binary logarithm of the number of shingles that fall into it."""
+    The sets themselves are not kept: they are larger than the texts.
+    """
+    rows = docs.select(F.monotonically_increasing_id().alias("uid"), F.struct(*[F.col(c) for c in docs.columns]).alias("_row"))
+    row_type = rows.schema["_row"].dataType
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts = np.zeros(CELLS, np.int64)
-        for _, hashes in _sets_once(batches):
-            np.add.at(counts, _cell(hashes), 1)
-        found = np.flatnonzero(counts)
-        for at in range(0, len(found), 1 << 16):
-            part = found[at : at + (1 << 16)]
-            yield pa.RecordBatch.from_arrays([pa.array(part.astype(np.int32)), pa.array(counts[part])], names=["cell", "n"])
-
-    sums = sets.mapInArrow(run, "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n")).where("n > 1")
-    table = sums.select("cell", F.round(4 * F.log2("n")).cast("short").alias("rank")).toArrow()
-    out = np.zeros(CELLS, np.uint8)
-    out[table.column("cell").to_numpy()] = table.column("rank").to_numpy()
-    return out
-
-
-def prefixes(sets: DataFrame, ranks: np.ndarray) -> DataFrame:
-    """(key, n, node, rest): the shingles of each set, rare ones first, up to the point where too few are left for a link.
-
-    ``rest`` counts the shingles from this one on.  All sets use one order, so the first shingle that two sets share is in both of
-    their prefixes if they are similar.
-    """
+        names, crowd, like = ["uid", "_row", "node", "fp", "cells", "counts"], setjoin.Crowd(), None
+        for batch in batches:
+            like, n = batch.column(1).type, batch.num_rows
+            nodes, prints = np.zeros(n, U), np.zeros(n, U)
+            for i, text in enumerate(texts_of(pc.struct_field(batch.column(1), "text"))):
+                hashes = word_shingles(text, width)
+                prints[i], distinct = majority(hashes), np.unique(hashes)
+                nodes[i] = xxhash.xxh64_intdigest(distinct.tobytes(), 42)
+                crowd.add(distinct)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(nodes.view(np.int64)), pa.array(prints.view(np.int64)), pa.nulls(n, pa.list_(pa.int32())), pa.nulls(n, pa.list_(pa.int64()))], names=names)
+        if like is not None:
+            cells, counts = crowd.crowded()
+            yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, like), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([cells], pa.list_(pa.int32())), pa.array([counts], pa.list_(pa.int64()))], names=names)
+
+    numbers = [T.StructField(n, T.LongType()) for n in ("node", "fp")]
+    reports = [T.StructField("cells", T.ArrayType(T.IntegerType())), T.StructField("counts", T.ArrayType(T.LongType()))]
+    return rows.mapInArrow(run, T.StructType([T.StructField("uid", T.LongType()), T.StructField("_row", row_type), *numbers, *reports]))
+
+
+def _sets(rows: DataFrame, width: int) -> DataFrame:
+    """(node, shingles): the sorted set of each row (node, text)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for node, hashes in _sets_once(batches):
-            n = len(hashes)
-            if n:
-                first = hashes[np.lexsort((hashes, ranks[_cell(hashes)]))[: n - -(-4 * n // 5) + 1]]
-                same = [pa.array(np.full(len(first), x, np.int64)) for x in (n, node)]
-                yield pa.RecordBatch.from_arrays([pa.array(first), *same, pa.array(n - np.arange(len(first)))], names=["key", "n", "node", "rest"])
-
-    return sets.mapInArrow(run, "key long, n long, node long, rest long")
-
-
-def _met(batches: Iterator[pa.RecordBatch]) -> Iterator[np.ndarray]:
-    """Of rows sorted by their first column, the distinct rows of each key that has several."""
-
-    def runs(table: np.ndarray) -> Iterator[np.ndarray]:
-        same = table[1:, 0] == table[:-1, 0]
-        table = table[np.append(same, False) | np.append(False, same)]
-        for part in np.split(table, np.flatnonzero(np.diff(table[:, 0])) + 1):
-            part = np.unique(part, axis=0)
-            if len(part) > 1:
-                yield part
-
-    held: list[np.ndarray] = []
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        table = np.stack([c.to_numpy() for c in batch.columns], axis=1)
-        if held and held[-1][-1, 0] == table[-1, 0]:
-            held.append(table)
-            continue
-        cut = np.searchsorted(table[:, 0], table[-1, 0])
-        yield from runs(np.concatenate([*held, table[:cut]]))
-        held = [table[cut:]]
-    if held:
-        yield from runs(np.concatenate(held))
-
-
-def _may_link(part: np.ndarray, i: int, others: np.ndarray) -> np.ndarray:
-    """Those of the others that can still reach the similarity with row i if this is the first shingle they share."""
-    return others[9 * np.minimum(part[i, 3], part[others, 3]) >= 4 * (part[i, 1] + part[others, 1])]
-
-
-def _sorted_by_key(rows: DataFrame) -> DataFrame:
-    return rows.repartition("key").sortWithinPartitions("key")
-
-
-def _pairs(a: list[np.ndarray], b: list[np.ndarray]) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(np.concatenate(a)), pa.array(np.concatenate(b))], names=["a", "b"])
-
-
-def _least_partners(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Pairs of each key's nodes with the smallest set they may be linked to: not more of them than rows."""
-    for part in _met(batches):
-        a, b, free = [], [], np.arange(1, len(part))
-        for i in range(len(part) - 1):
-            free = free[np.searchsorted(free, i, "right") :]
-            near = _may_link(part, i, free)
-            if len(near):
-                a.append(np.full(len(near), part[i, 2]))
-                b.append(part[near, 2])
-                free = np.setdiff1d(free, near, assume_unique=True)
-            if not len(free):
-                break
-        if a:
-            yield _pairs(a, b)
-
-
-def _cross_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """All pairs of a key's nodes that may be linked and have different labels."""
-    for part in _met(batches):
-        if (part[:, 4] == part[0, 4]).all():
-            continue
-        a, b, held = [], [], 0
-        for i in range(len(part) - 1):
-            others = np.arange(i + 1, len(part))
-            near = _may_link(part, i, others[part[others, 4] != part[i, 4]])
-            if len(near):
-                a.append(np.full(len(near), part[i, 2]))
-                b.append(part[near, 2])
-                held += len(near)
-            if held > 1 << 16:
-                yield _pairs(a, b)
-                a, b, held = [], [], 0
-        if a:
-            yield _pairs(a, b)
-
-
-def _several(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for part in _met(batches):
-        yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(c)) for c in part.T], names=["key", "n", "node", "rest"])
-
-
-def similar_pairs(pairs: DataFrame, sets: DataFrame, first: DataFrame) -> DataFrame:
-    """The pairs (a, b) of nodes whose shingle sets have a Jaccard similarity of 0.8 at least, counted on the sets.
-
-    ``sets`` has uid and shingles, ``first`` the row (uid) that stands for a node.
-    """
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(first, "node")
-    wanted = materialise(wanted.select("node", F.col("uid").alias("doc"), F.lit(0).cast("long").alias("th")), "similar-wanted")
-    chosen = marked(sets.select(F.col("uid").alias("doc"), F.lit(0).cast("long").alias("th"), "shingles"), bitset(wanted), True)
-    chosen = chosen.join(wanted, ["doc", "th"]).select("node", "shingles")
-    both = pairs.join(chosen.select(F.col("node").alias("a"), F.col("shingles").alias("x")), "a").join(chosen.select(F.col("node").alias("b"), F.col("shingles").alias("y")), "b")
-    return both.where(9 * F.size(F.array_intersect("x", "y")) >= 4 * (F.size("x") + F.size("y"))).select("a", "b")
+        for batch in batches:
+            sets = [np.unique(word_shingles(t, width)) for t in texts_of(batch.column(1))]
+            ends = np.cumsum([0, *map(len, sets)], dtype=np.int32)
+            lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, U), *sets]).view(np.int64)))
+            yield pa.RecordBatch.from_arrays([batch.column(0), lists], names=["node", "shingles"])
 
+    return rows.mapInArrow(run, "node long, shingles array<long>")
 
-def similar_groups(docs: DataFrame, width: int = 5) -> tuple[DataFrame, DataFrame]:
+
+def similar_groups(docs: DataFrame, width: int = 5, radius: int = 4) -> tuple[DataFrame, DataFrame]:
     """Whole rows (uid, _row), and the group of similar texts of each (uid, group).
 
     Two texts are linked if their sets of shingles have a Jaccard similarity of 0.8 at least; groups are the components of all
-    links, and no link is missed or taken on trust.  Equal sets are one node.  Candidates share a shingle of their prefixes.
-    First each node is paired, under each of its keys, with the smallest set it may be linked to.  Where the components of the
-    links among these do not yet unite a key's nodes, all pairs across components follow; pairs within one could add nothing.
+    links, and no link is missed or taken on trust.  The BK-trees bring the bulk of the candidates (equal fingerprints, and
+    fingerprints within ``radius``), which are decided on the sets; :mod:`setjoin` finds the links between what they leave apart.
     """
-    rows = docs.select(F.monotonically_increasing_id().alias("uid"), F.struct(*[F.col(c) for c in docs.columns]).alias("_row"))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            texts = pc.struct_field(batch.column(1), "text")
-            found = [shingle_set(t.as_py().encode() if t.is_valid else b"", width) for t in texts]
-            nodes = np.fromiter((xxhash.xxh64_intdigest(h.tobytes(), 42) for h in found), U, len(found))
-            ends = np.cumsum([0, *map(len, found)], dtype=np.int32)
-            lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, U), *found]).view(np.int64)))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(nodes.view(np.int64)), lists], names=["uid", "_row", "node", "shingles"])
-
-    schema = T.StructType([*rows.schema.fields, T.StructField("node", T.LongType()), T.StructField("shingles", T.ArrayType(T.LongType()))])
-    kept = materialise(rows.mapInArrow(run, schema), "similar-rows")
-    sets = kept.select("node", "shingles")
-    first = kept.groupBy("node").agg(F.min("uid").alias("uid"))
-    several = materialise(_sorted_by_key(prefixes(sets, rarity(sets))).mapInArrow(_several, "key long, n long, node long, rest long"), "similar-keys")
-
-    def linked(pairs: DataFrame, label: str) -> DataFrame:
-        pairs = materialise(pairs.distinct(), f"{label}-pairs")
-        return materialise(similar_pairs(pairs, kept.select("uid", "shingles"), first), label)
-
-    def components(found: DataFrame) -> DataFrame:
-        return connected_components(found.select(F.col("a").alias("src"), F.col("b").alias("dst"))).withColumnsRenamed({"v": "node"})
-
-    found = linked(_sorted_by_key(several).mapInArrow(_least_partners, "a long, b long"), "similar-links")
-    groups = components(found)
-    labelled = several.join(groups, "node", "left").select("key", "n", "node", "rest", F.coalesce("label", "node").alias("label"))
-    more = linked(_sorted_by_key(labelled).mapInArrow(_cross_pairs, "a long, b long"), "similar-cross")
-    if not more.isEmpty():
-        groups = components(found.union(more))
-    named = kept.select("uid", "node").join(groups, "node", "left")
-    return kept.select("uid", "_row"), named.select("uid", F.coalesce("label", "node").alias("group"))
+    every = materialise(_hashed_rows(docs, width), "similar-rows")
+    kept = every.where("uid is not null")
+    first = materialise(kept.groupBy("node").agg(F.min("uid").alias("uid"), F.count(F.lit(1)).alias("n")), "similar-nodes")
+    prints = materialise(kept.select("fp", "node").distinct(), "similar-prints")
+    least = materialise(prints.groupBy("fp").agg(F.min("node").alias("least"), F.count(F.lit(1)).alias("n")), "similar-least")
+    alike = salted_join(prints, least, ["fp"], "n", ["node"]).select(F.col("least").alias("a"), F.col("node").alias("b"))
+    of = lambda side: least.select(F.col("fp").alias(f"fp_{side}"), F.col("least").alias(side))
+    found = links(least.select("fp"), radius).withColumnsRenamed({"a": "fp_a", "b": "fp_b"})
+    near = found.join(of("a"), "fp_a").join(of("b"), "fp_b").select("a", "b")
+    texts, nodes = kept.select("uid", "node", F.col("_row.text").alias("text")), first.select("node", "uid")
+    hashed = lambda rows: _sets(rows, width)
+    verified = setjoin.similar_pairs(setjoin.distinct_pairs(alike.unionByName(near).where("a <> b"), "similar-verified"), texts, nodes, hashed, "similar-verified")
+    groups = setjoin.classes(texts, nodes, hashed, setjoin.ranks_of(every.where("uid is null").select("cells", "counts")), verified)
+    discard(prints, least)
+    named = first.join(groups, "node", "left").select("node", "n", F.coalesce("label", "node").alias("group"))
+    return kept.select("uid", "_row"), salted_join(kept.select("uid", "node"), named, ["node"], "n", ["uid"]).select("uid", "group")
 
 
 @staged
 def near_dup_stage(spark, docs, sf_dir):
     """Pipeline stage: of each group of similar texts the document with the smallest doc_id stays."""
     rows, groups = similar_groups(docs)
-    numbered = groups.join(rows.select("uid", F.col("_row.doc_id").alias("id")), "uid")
-    stays = numbered.groupBy("group").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "uid")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    gone = materialise(numbered.join(stays, "group").where(F.col("uid") != F.col("first.uid")).select(F.col("uid").alias("doc"), F.lit(0).cast("long").alias("th")), "similar-gone")
+    numbered = materialise(groups.join(rows.select("uid", F.col("_row.doc_id").alias("id")), "uid"), "similar-numbered")
+    place = F.struct(F.col("id").isNull().alias("none"), "id", "uid")
+    stays = materialise(numbered.groupBy("group").agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1"), "similar-stays")
+    gone = salted_join(numbered, stays, ["group"], "n", ["uid"]).where(F.col("uid") != F.col("first.uid"))
+    gone = materialise(gone.select(F.col("uid").alias("doc"), F.lit(0).cast("long").alias("th")), "similar-gone")
     bits = materialise(bitset(gone), "similar-bits")
     keyed = rows.select(F.col("uid").alias("doc"), F.lit(0).cast("long").alias("th"), "_row")
     kept = marked(keyed, bits, False).unionByName(marked(keyed, bits, True).join(gone, ["doc", "th"], "left_anti").select("doc", "th", "_row"))
