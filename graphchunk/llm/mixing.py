@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.storage import staged
+from ..plans.storage import materialise, staged, tidy
 
 WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (3.0, 1.0, 2.0)
@@ -101,7 +101,8 @@ def mix(
     ``block_words``-word blocks is read off that order from its start, again from the start when its end is passed;
     since a target is at most ``most`` times its source's size no document is taken more often than that.
     """
-    rows = docs.select(F.col("doc_id"), F.col("source"), word_count(F.col("text")).alias("size"), _row_hash(seed).alias("_h"))
+    # texts are read once; all that follows reads this narrow table
+    rows = materialise(docs.select(F.col("doc_id"), F.col("source"), word_count(F.col("text")).alias("size"), _row_hash(seed).alias("_h")), "mix-sizes")
     per_source = rows.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("n_rows"))
     targets = source_targets(per_source, weights, share, most)
     # whole blocks: the remainder of the pot (less than a block per source) is given up
@@ -127,6 +128,7 @@ def mix(
     return out.select("doc_id", "source", "size", "source_size", F.col("target").cast("double").alias("target"), "taken", "quota", "passes", F.col("_h").alias("row_hash"))
 
 
+@tidy
 def op4_source_mix(spark, sf_dir):
     """Query: the mix over all documents."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
