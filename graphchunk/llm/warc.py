@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.skew import salted_join
-from ..plans.storage import exists, materialise, new_path, remove, small_batches
+from ..plans.storage import exists, materialise, new_path, remove, small_batches, tidy
 from .substring_dedup import NO_ID, bitset, marked
 
 #: Fixed values of the archive format: magic number of the dictionary's skippable frame, and of an empty one.
@@ -269,11 +269,12 @@ def read_archives(spark: SparkSession, path: str, payloads: bool = True) -> Data
     return files.mapInArrow(run, READ_SCHEMA).select(*names)
 
 
+@tidy
 def op5_warc_zstd(spark, sf_dir):
     """Query: write the pages' archives, then read them back."""
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url", "html")
     path = new_path(spark, "warc")
     write_archives(pages, path, dictionary(pages))
     out = materialise(read_archives(spark, path, payloads=False).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"), "warc-read")
-    remove(spark, path)  # what was asked for has been read back
+    remove(spark, path)  # all of it has been read back
     return out
