@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators import vote
-from ..plans.storage import exists
+from ..plans.storage import exists, materialise
 
 
 def tumbling_counts(events: DataFrame, width: str = "1 hour", late: str | None = "2 hours") -> DataFrame:
@@ -82,7 +82,7 @@ class LabelStore:
         state = known.join(touched, "v", "full").select("v", F.coalesce("label", "v").alias("label"))
         voting = every.join(near.select(F.col("v").alias("src")), "src", "left_semi")
         for k in range(self.passes):
-            state = vote.one_pass(voting, state, None, "batches", self.batches, "keep_hash", self.seed, batch * self.passes + k)
+            state = materialise(vote.one_pass(voting, state, None, "batches", self.batches, "keep_hash", self.seed, batch * self.passes + k), "stream-labels")
         state.write.mode("overwrite").parquet(f"{self.path}/labels/v={batch}")
         self.last = batch
 
