@@ -234,7 +234,7 @@ def word_shingles(text: bytes, width: int) -> np.ndarray:
 
 
 def _hashed_rows(docs: DataFrame, width: int) -> DataFrame:
-    """uid, _row, node (hash of the set of shingles) and fp of every document; and a row per task with cells and counts, no uid.
+    """uid, _row, node (hash of the set of shingles), fp and sig of every document; and a row per task with cells and counts, no uid.
 
     The sets themselves are not kept: they are larger than the texts.
     """
@@ -242,21 +242,22 @@ def _hashed_rows(docs: DataFrame, width: int) -> DataFrame:
     row_type = rows.schema["_row"].dataType
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names, crowd, like = ["uid", "_row", "node", "fp", "cells", "counts"], setjoin.Crowd(), None
+        names, crowd, like = ["uid", "_row", "node", "fp", "sig", "cells", "counts"], setjoin.Crowd(), None
         for batch in batches:
             like, n = batch.column(1).type, batch.num_rows
-            nodes, prints = np.zeros(n, U), np.zeros(n, U)
+            nodes, prints, sigs = np.zeros(n, U), np.zeros(n, U), []
             for i, text in enumerate(texts_of(pc.struct_field(batch.column(1), "text"))):
                 hashes = word_shingles(text, width)
                 prints[i], distinct = majority(hashes), np.unique(hashes)
                 nodes[i] = xxhash.xxh64_intdigest(distinct.tobytes(), 42)
+                sigs.append(setjoin.signature(distinct))
                 crowd.add(distinct)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(nodes.view(np.int64)), pa.array(prints.view(np.int64)), pa.nulls(n, pa.list_(pa.int32())), pa.nulls(n, pa.list_(pa.int64()))], names=names)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(nodes.view(np.int64)), pa.array(prints.view(np.int64)), pa.array(sigs, pa.binary()), pa.nulls(n, pa.list_(pa.int32())), pa.nulls(n, pa.list_(pa.int64()))], names=names)
         if like is not None:
             cells, counts = crowd.crowded()
-            yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, like), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([cells], pa.list_(pa.int32())), pa.array([counts], pa.list_(pa.int64()))], names=names)
+            yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, like), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.array([cells], pa.list_(pa.int32())), pa.array([counts], pa.list_(pa.int64()))], names=names)
 
-    numbers = [T.StructField(n, T.LongType()) for n in ("node", "fp")]
+    numbers = [*(T.StructField(n, T.LongType()) for n in ("node", "fp")), T.StructField("sig", T.BinaryType())]
     reports = [T.StructField("cells", T.ArrayType(T.IntegerType())), T.StructField("counts", T.ArrayType(T.LongType()))]
     return rows.mapInArrow(run, T.StructType([T.StructField("uid", T.LongType()), T.StructField("_row", row_type), *numbers, *reports]))
 
@@ -279,7 +280,7 @@ def similar_groups(docs: DataFrame, width: int = 5, radius: int = 4) -> tuple[Da
 
     Two texts are linked if their sets of shingles have a Jaccard similarity of 0.8 at least; groups are the components of all
     links, and no link is missed or taken on trust.  The BK-trees bring the bulk of the candidates (equal fingerprints, and
-    fingerprints within ``radius``), which are decided on the sets; :mod:`setjoin` finds the links between what they leave apart.
+    fingerprints within ``radius``); :mod:`setjoin` adds those that they leave apart.  All are decided on the sets.
     """
     every = materialise(_hashed_rows(docs, width), "similar-rows")
     kept = every.where("uid is not null")
@@ -292,8 +293,9 @@ def similar_groups(docs: DataFrame, width: int = 5, radius: int = 4) -> tuple[Da
     near = found.join(of("a"), "fp_a").join(of("b"), "fp_b").select("a", "b")
     texts, nodes = kept.select("uid", "node", F.col("_row.text").alias("text")), first.select("node", "uid")
     hashed = lambda rows: _sets(rows, width)
-    verified = setjoin.similar_pairs(setjoin.distinct_pairs(alike.unionByName(near).where("a <> b"), "similar-verified"), texts, nodes, hashed, "similar-verified")
-    groups = setjoin.classes(texts, nodes, hashed, setjoin.ranks_of(every.where("uid is null").select("cells", "counts")), verified)
+    sigs = kept.select("node", "sig").dropDuplicates(["node"])
+    candidates = alike.unionByName(near).where("a <> b")
+    groups = setjoin.classes(texts, nodes, hashed, sigs, setjoin.ranks_of(every.where("uid is null").select("cells", "counts")), candidates)
     discard(prints, least)
     named = first.join(groups, "node", "left").select("node", "n", F.coalesce("label", "node").alias("group"))
     return kept.select("uid", "_row"), salted_join(kept.select("uid", "node"), named, ["node"], "n", ["uid"]).select("uid", "group")

@@ -72,3 +72,48 @@ def test_stage_with_nulls_ties_long_texts_and_clashing_columns(spark):
     d = spark.createDataFrame(rows, "doc_id long, text string, node string")
     out = near_dups.near_dup_stage(spark, d, None)
     assert out.columns == d.columns and sorted(r["doc_id"] for r in out.collect()) == [1, 2, 4, 6]
+
+
+def test_signatures_differ_in_no_more_cells_than_sets_in_elements():
+    rng = np.random.default_rng(7)
+    for n in (1, 30, 900, 5000):
+        x, new = rng.integers(0, 2**64, n, np.uint64), rng.integers(0, 2**64, n, np.uint64)
+        for k in (0, n // 5, n):
+            y = np.concatenate([x[k:], new[:k]])
+            for cells in (setjoin.PARITIES, setjoin.WIDE):
+                a, b = (np.frombuffer(setjoin.signature(z, cells), np.uint8) for z in (x, y))
+                assert np.bitwise_count(a ^ b).sum() <= 2 * k
+
+
+@pytest.mark.parametrize("tail, links", [(22, False), (5, True)])
+def test_candidates_of_a_large_group_grow_with_its_texts(spark, monkeypatch, tail, links):
+    """Texts of one template, all just below the threshold or all linked: what tasks give out is bounded by the number of rows, not of pairs."""
+    made = []
+
+    def counted(pairs, label, real=setjoin.distinct_pairs):
+        out = real(pairs, label)
+        made.append(out.count())
+        return out
+
+    monkeypatch.setattr(setjoin, "distinct_pairs", counted)
+    texts = [" ".join([f"h{k}" for k in range(100)] + [f"b{i}x{k}" for k in range(tail)]) for i in range(90)]
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert near_dups.similar_groups(d)[1].select("group").distinct().count() == (1 if links else 90)
+    assert sum(made) <= 8 * len(texts)
+
+
+def test_tasks_compare_a_group_and_give_out_a_forest():
+    rng = np.random.default_rng(8)
+    common = rng.integers(-(2**63), 2**63, 400)
+    sets = [np.sort(np.concatenate([common, rng.integers(-(2**63), 2**63, 30 + 5 * (i % 9))])) for i in range(60)]
+    t = np.array([[k, len(s), i, len(s), i] for k in range(3) for i, s in enumerate(sets)])
+    sigs = [setjoin.signature(sets[i]) for i in t[:, 2]]
+    names = [*COLUMNS, "label"]
+    batches = [pa.RecordBatch.from_arrays([*(pa.array(np.ascontiguousarray(c)) for c in t[at : at + 50].T), pa.array(sigs[at : at + 50], pa.binary())], names=[*names, "sig"]) for at in range(0, len(t), 50)]
+    groups = {tuple(r.values()) for b in setjoin._groups(iter(batches)) for r in b.to_pylist()}
+    assert len(groups) == 60  # the three keys have one and the same group
+    rows = sorted(groups)
+    shingles = pa.array([sets[r[2]].tolist() for r in rows], pa.list_(pa.int64()))
+    batch = pa.RecordBatch.from_arrays([*(pa.array(c) for c in zip(*rows)), shingles], names=[*names, "shingles"])
+    links = [(r["a"], r["b"]) for b in setjoin._forest(iter([batch])) for r in b.to_pylist()]
+    assert len(links) == 59 and all(setjoin._similar(sets[a], sets[b]) for a, b in links)
