@@ -262,14 +262,20 @@ def _hashed_rows(docs: DataFrame, width: int) -> DataFrame:
     return rows.mapInArrow(run, T.StructType([T.StructField("uid", T.LongType()), T.StructField("_row", row_type), *numbers, *reports]))
 
 
+def text_sets(batch: pa.RecordBatch, width: int) -> Iterator[tuple[int, np.ndarray]]:
+    """Node and sorted set of each row (node, text)."""
+    for node, text in zip(batch.column(0).to_pylist(), texts_of(batch.column(1))):
+        yield node, np.unique(word_shingles(text, width)).view(np.int64)
+
+
 def _sets(rows: DataFrame, width: int) -> DataFrame:
     """(node, shingles): the sorted set of each row (node, text)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = [np.unique(word_shingles(t, width)) for t in texts_of(batch.column(1))]
+            sets = [hashes for _, hashes in text_sets(batch, width)]
             ends = np.cumsum([0, *map(len, sets)], dtype=np.int32)
-            lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, U), *sets]).view(np.int64)))
+            lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int64), *sets])))
             yield pa.RecordBatch.from_arrays([batch.column(0), lists], names=["node", "shingles"])
 
     return rows.mapInArrow(run, "node long, shingles array<long>")
@@ -295,7 +301,7 @@ def similar_groups(docs: DataFrame, width: int = 5, radius: int = 4) -> tuple[Da
     hashed = lambda rows: _sets(rows, width)
     sigs = kept.select("node", "sig").dropDuplicates(["node"])
     candidates = alike.unionByName(near).where("a <> b")
-    groups = setjoin.classes(texts, nodes, hashed, sigs, setjoin.ranks_of(every.where("uid is null").select("cells", "counts")), candidates)
+    groups = setjoin.classes(texts, nodes, hashed, lambda batch: text_sets(batch, width), sigs, setjoin.ranks_of(every.where("uid is null").select("cells", "counts")), candidates)
     discard(prints, least)
     named = first.join(groups, "node", "left").select("node", "n", F.coalesce("label", "node").alias("group"))
     return kept.select("uid", "_row"), salted_join(kept.select("uid", "node"), named, ["node"], "n", ["uid"]).select("uid", "group")

@@ -82,13 +82,16 @@ def ranks_of(reports: DataFrame) -> np.ndarray:
     return out
 
 
-def prefixes(sets: DataFrame, ranks: np.ndarray) -> DataFrame:
-    """(key, n, node, rest): the elements of each set's prefix; ``rest`` counts the elements from this one on."""
+def prefixes(texts: DataFrame, sets: Callable[[pa.RecordBatch], Iterator[tuple[int, np.ndarray]]], ranks: np.ndarray) -> DataFrame:
+    """(key, n, node, rest): the elements of each set's prefix; ``rest`` counts the elements from this one on.
+
+    ``sets`` makes a batch of (node, text) into nodes and sets, so that whole sets never leave a worker.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keys, ns, nodes, rests = [], [], [], []
-            for node, hashes in _sets(batch):
+            for node, hashes in sets(batch):
                 n = len(hashes)
                 if n:
                     first = hashes[np.lexsort((hashes, ranks[_cell(hashes)]))[: n - -(-4 * n // 5) + 1]]
@@ -99,7 +102,7 @@ def prefixes(sets: DataFrame, ranks: np.ndarray) -> DataFrame:
             if keys:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in (keys, ns, nodes, rests)], names=["key", "n", "node", "rest"])
 
-    return sets.select("node", "shingles").mapInArrow(run, KEYS)
+    return texts.select("node", "text").mapInArrow(run, KEYS)
 
 
 def signature(hashes: np.ndarray, cells: int = PARITIES) -> bytes:
@@ -369,10 +372,10 @@ def _dealt(rows: DataFrame, hot: DataFrame, across: bool) -> DataFrame:
     return split.unionByName(pivots.select(F.xxhash64("key", "own").alias("key"), "pivot.*"))
 
 
-def classes(texts: DataFrame, first: DataFrame, hashed: Callable[[DataFrame], DataFrame], sigs: DataFrame, ranks: np.ndarray, candidates: DataFrame) -> DataFrame:
+def classes(texts: DataFrame, first: DataFrame, hashed: Callable[[DataFrame], DataFrame], sets: Callable, sigs: DataFrame, ranks: np.ndarray, candidates: DataFrame) -> DataFrame:
     """(node, label) of the nodes that are linked to others: the classes of all similar pairs.
 
-    ``texts``, ``first`` and ``hashed`` as in :func:`sets_of`; equal sets are one node.  ``sigs`` has node and sig, ``candidates`` pairs
+    ``texts``, ``first`` and ``hashed`` as in :func:`sets_of`, ``sets`` as in :func:`prefixes`; equal sets are one node.  ``sigs`` has node and sig, ``candidates`` pairs
     (a, b) that are likely to be links.
     """
 
@@ -382,7 +385,7 @@ def classes(texts: DataFrame, first: DataFrame, hashed: Callable[[DataFrame], Da
     def by_key(rows: DataFrame) -> DataFrame:
         return rows.repartition("key").sortWithinPartitions("key")
 
-    keyed = prefixes(hashed(texts.select("node", "text")), ranks).repartition("key").sortWithinPartitions("key", "node")
+    keyed = prefixes(texts, sets, ranks).repartition("key").sortWithinPartitions("key", "node")
     several = materialise(keyed.mapInArrow(_several, KEYS), "similar-keys")
 
     def signed(rows: DataFrame, across: bool) -> DataFrame:
@@ -404,13 +407,13 @@ def classes(texts: DataFrame, first: DataFrame, hashed: Callable[[DataFrame], Da
     discard(rows)
     if apart.isEmpty():
         return groups
-    sets = sets_of(apart.select("node"), texts, first, hashed, "similar-apart")
-    wide = sets.mapInArrow(wide_signatures, "node long, sig binary")
+    compared = sets_of(apart.select("node"), texts, first, hashed, "similar-apart")
+    wide = compared.mapInArrow(wide_signatures, "node long, sig binary")
     doubted = materialise(by_key(apart.join(wide, "node").select(*apart.columns, "sig")).mapInArrow(_groups, LABELLED).distinct(), "similar-doubted")
     more = None
     for part in range(SLICES):
         mine = doubted.where(F.pmod(F.xxhash64("key"), F.lit(SLICES)) == part)
-        links = materialise(by_key(mine.join(sets, "node").select(*apart.columns, "shingles")).mapInArrow(_forest, "a long, b long"), "similar-more")
+        links = materialise(by_key(mine.join(compared, "node").select(*apart.columns, "shingles")).mapInArrow(_forest, "a long, b long"), "similar-more")
         more = links if more is None else more.unionByName(links)
-    discard(sets, apart, doubted)
+    discard(compared, apart, doubted)
     return groups if more.isEmpty() else components(found.select("a", "b").unionByName(more))
