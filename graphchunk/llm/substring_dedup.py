@@ -29,6 +29,7 @@ from __future__ import annotations
 import hashlib
 import re
 from collections.abc import Callable, Iterator
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -153,8 +154,16 @@ def repeats(rows: DataFrame, key: list[str]) -> DataFrame:
     return materialise(rows.groupBy(*key).agg(F.min(place).alias("_first"), F.count(F.lit(1)).alias("_n")).where("_n > 1"), "repeats")
 
 
-def digest_of(words: list[bytes]) -> bytes:
-    return hashlib.blake2b(b" ".join(words), digest_size=16).digest()
+class Runs:
+    """Digests of runs of a text's words, cut from one joined text; words beyond its end are left out."""
+
+    def __init__(self, words: list[bytes]):
+        self.text, self.n = memoryview(b" ".join(words)), len(words)
+        self.at = [0, *accumulate(len(w) + 1 for w in words)]
+
+    def digests(self, width: int, starts: range) -> list[bytes]:
+        text, at, n, digest = self.text, self.at, self.n, hashlib.blake2b
+        return [digest(text[at[min(p, n)] : max(at[min(p + width, n)] - 1, 0)], digest_size=16).digest() for p in starts]
 
 
 def looked_up(docs: DataFrame, wanted: DataFrame, window: int) -> DataFrame:
@@ -172,11 +181,11 @@ def looked_up(docs: DataFrame, wanted: DataFrame, window: int) -> DataFrame:
             for start, size in spans(batch.column(3)):
                 found, sizes, rows, places = [], [], [], []
                 for i, text in enumerate(texts_of(batch.column(3).slice(start, size)), start):
-                    words = text.split()
+                    runs = Runs(text.split())
                     for r in at[i].as_py():
                         pos, n = r["pos"], r["n"]
                         width, steps = (n + window - 1, 1) if r["whole"] else (window, n)
-                        found += [digest_of(words[p : p + width]) for p in range(pos, pos + steps)]
+                        found += runs.digests(width, range(pos, pos + steps))
                         sizes += [width] * steps
                         rows += [i] * steps
                         places += range(pos, pos + steps)

@@ -78,3 +78,11 @@ def test_a_passage_in_most_documents_and_a_very_long_text(spark):
 
 def test_kept_text_keeps_leading_and_trailing_space():
     assert substring_dedup.kept_text(" \na b  c d ", [{"start": 1, "stop": 3}]) == " \na d "
+
+
+def test_digests_cut_from_one_text_equal_those_of_the_words():
+    for words in ([], [b"a"], [b"a", b"bb", "\u00e9\u00e8".encode(), b"a", b"c"]):
+        runs = substring_dedup.Runs(words)
+        for width in (1, 2, 4, 9):
+            want = [hashlib.blake2b(b" ".join(words[p : p + width]), digest_size=16).digest() for p in range(8)]
+            assert runs.digests(width, range(8)) == want
