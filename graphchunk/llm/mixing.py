@@ -107,15 +107,18 @@ def mix(
     targets = source_targets(per_source, weights, share, most)
     # whole blocks: the remainder of the pot (less than a block per source) is given up
     targets = targets.withColumn("_blocks", F.floor(F.sum("target").over(Window.partitionBy(F.lit(0))) / block_words).cast("long"))
-    targets = apportion(targets, ["ord"], [], "target", "_blocks").withColumnRenamed("n_seats", "source_blocks")
+    # apportioning reads its votes twice: small tables are written first, or each step would double the plan that the driver holds
+    targets = apportion(materialise(targets, "mix-targets"), ["ord"], [], "target", "_blocks").withColumnRenamed("n_seats", "source_blocks")
     targets = targets.withColumn("_shards", F.greatest(F.lit(1), F.ceil(F.col("source_size") / shard_words), F.ceil(F.col("n_rows") / shard_rows)).cast("long"))
+    targets = materialise(targets, "mix-sources")
     placed = (
         rows.alias("r")
         .join(targets.alias("t"), F.col("r.source").eqNullSafe(F.col("t.source")))
         .select("r.doc_id", "r.source", "r.size", "r._h", "t.ord", "t.source_size", "t.target", "t.source_blocks", F.pmod("r._h", F.col("t._shards")).alias("shard"))
     )
     per_shard = placed.groupBy("ord", "shard").agg(F.sum("size").alias("shard_size"), F.first("source_blocks").alias("source_blocks"))
-    quotas = apportion(per_shard, ["shard"], ["ord"], "shard_size", "source_blocks").select("ord", "shard", "shard_size", F.col("n_seats").alias("quota"))
+    quotas = apportion(materialise(per_shard, "mix-shards"), ["shard"], ["ord"], "shard_size", "source_blocks")
+    quotas = materialise(quotas.select("ord", "shard", "shard_size", F.col("n_seats").alias("quota")), "mix-quotas")
     joined = placed.join(quotas, ["ord", "shard"])
     order = Window.partitionBy("ord", "shard").orderBy(F.col("_h"), F.col("doc_id"), F.col("size"))
     start = F.coalesce(F.sum("size").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).cast("long")

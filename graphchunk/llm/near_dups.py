@@ -300,9 +300,9 @@ def similar_groups(docs: DataFrame, width: int = 5, radius: int = 4) -> tuple[Da
     texts, nodes = kept.select("uid", "node", F.col("_row.text").alias("text")), first.select("node", "uid")
     hashed = lambda rows: _sets(rows, width)
     sigs = kept.select("node", "sig").dropDuplicates(["node"])
-    candidates = alike.unionByName(near).where("a <> b")
+    candidates = materialise(alike.unionByName(near).where("a <> b"), "similar-candidates")
     groups = setjoin.classes(texts, nodes, hashed, lambda batch: text_sets(batch, width), sigs, setjoin.ranks_of(every.where("uid is null").select("cells", "counts")), candidates)
-    discard(prints, least)
+    discard(prints, least, candidates)
     named = first.join(groups, "node", "left").select("node", "n", F.coalesce("label", "node").alias("group"))
     return kept.select("uid", "_row"), salted_join(kept.select("uid", "node"), named, ["node"], "n", ["uid"]).select("uid", "group")
 

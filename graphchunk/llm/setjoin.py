@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.components import connected_components
-from ..plans.skew import salted_join
+from ..plans.skew import LEAST, salted_join
 from ..plans.storage import discard, materialise
 from .substring_dedup import bitset, marked
 from .wordbytes import joined
@@ -334,18 +334,22 @@ def similar_pairs(pairs: DataFrame, texts: DataFrame, first: DataFrame, hashed:
     take a part of the disk only.
     """
     sets = sets_of(pairs.select(F.explode(F.array("a", "b")).alias("node")), texts, first, hashed, label)
+    slice_of = F.pmod(F.xxhash64("b"), F.lit(SLICES))
+    # a set may stand in very many pairs of a slice (the smallest one of a large class): only then are its rows dealt out
+    ends = pairs.select(slice_of.alias("part"), F.explode(F.map_from_arrays(F.array(F.lit("a"), F.lit("b")), F.array("a", "b"))).alias("side", "node"))
+    heavy = materialise(ends.groupBy("part", "side", "node").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") >= LEAST), f"{label}-heavy")
+    none = heavy.isEmpty()
     out = None
     for part in range(SLICES):
         of = lambda side, name: sets.select(F.col("node").alias(side), F.col("shingles").alias(name))
-        slice_of = lambda c: F.pmod(F.xxhash64(c), F.lit(SLICES)) == part
-        mine = pairs.where(slice_of("b"))
-        counted = lambda side: mine.groupBy(side).agg(F.count(F.lit(1)).alias("_n"))
-        # a set may stand in very many pairs (the smallest one of a large class): its rows are dealt out
-        x = salted_join(mine, counted("a").join(of("a", "x"), "a"), ["a"], "_n", ["b"])
-        both = salted_join(x, counted("b").join(of("b", "y").where(slice_of("b")), "b"), ["b"], "_n", ["a"])
+        weights = lambda side: heavy.where((F.col("part") == part) & (F.col("side") == side)).select(F.col("node").alias(side), "_n")
+        both = pairs.where(slice_of == part)
+        for side, name, other in (("a", "x", "b"), ("b", "y", "a")):
+            table = of(side, name) if side == "a" else of(side, name).where(slice_of == part)
+            both = both.join(table, side) if none else salted_join(both, table, [side], "_n", [other], weights=weights(side))
         found = materialise(both.where(9 * F.size(F.array_intersect("x", "y")) >= 4 * (F.size("x") + F.size("y"))).select("a", "b"), label)
         out = found if out is None else out.unionByName(found)
-    discard(sets)
+    discard(sets, heavy)
     return out
 
 

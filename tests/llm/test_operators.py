@@ -272,6 +272,14 @@ def test_stages_take_empty_tables(spark, docs, stage):
     assert stage(spark, docs.where("false"), None).count() == 0
 
 
+def test_mixing_keeps_the_plans_of_the_driver_small(spark, docs, monkeypatch):
+    lines = lambda df: df._jdf.queryExecution().optimizedPlan().toString().count("\n")
+    seen = []
+    monkeypatch.setattr(mixing, "materialise", lambda df, *names, real=mixing.materialise: seen.append(lines(df)) or real(df, *names))
+    seen.append(lines(mixing.mixing_stage(spark, docs, None)))
+    assert max(seen) <= 60
+
+
 def test_near_dup_stage_keeps_one_of_each_group(spark, docs):
     out = near_dups.near_dup_stage(spark, docs, None)
     assert out.columns == docs.columns

@@ -102,6 +102,21 @@ def test_candidates_of_a_large_group_grow_with_its_texts(spark, monkeypatch, tai
     assert sum(made) <= 8 * len(texts)
 
 
+def test_pairs_of_one_set_with_very_many(spark, monkeypatch):
+    """A set in over 512 pairs of a slice is dealt out, others are not; sets are joined once either way, without counting them first."""
+    base = [f"h{k}" for k in range(60)]
+    texts = [" ".join(base)] + [" ".join(base + [f"b{i}x{k}" for k in range(5 if i % 3 else 30)]) for i in range(1, 1301)]
+    rows = spark.createDataFrame([(i, i, t) for i, t in enumerate(texts)], "uid long, node long, text string")
+    salted = []
+    monkeypatch.setattr(setjoin, "salted_join", lambda *a, real=setjoin.salted_join, **k: salted.append("shingles" in str(k["weights"].columns)) or real(*a, **k))
+    for last, hot in ((1301, True), (40, False)):
+        pairs = spark.range(1, last).selectExpr("0L AS a", "id AS b")
+        out = setjoin.similar_pairs(pairs, rows, rows.select("node", "uid"), lambda r: near_dups._sets(r, 5), "test")
+        assert sorted((r["a"], r["b"]) for r in out.collect()) == [(0, i) for i in range(1, last) if i % 3]
+        assert bool(salted) == hot and not any(salted)
+        salted.clear()
+
+
 def test_tasks_compare_a_group_and_give_out_a_forest():
     rng = np.random.default_rng(8)
     common = rng.integers(-(2**63), 2**63, 400)

@@ -98,6 +98,19 @@ def test_pagerank_sums_to_one(spark):
     assert out.agg(F.sum("value")).first()[0] == pytest.approx(1)
 
 
+def test_small_graphs_are_settled_by_one_task_as_by_rounds(spark, monkeypatch):
+    pairs = [(i * i % 97, (i * i + 7 * i) % 89 + 200 * (i % 3)) for i in range(60)] + [(900, 900), (5, 5), (None, 3), (4, None), (901, 902), (902, 901)]
+    made = []
+    monkeypatch.setattr(components, "materialise", lambda df, name, real=components.materialise: made.append(name) or real(df, name))
+    for kind in ("long", "int"):
+        e = spark.createDataFrame(pairs, f"src {kind}, dst {kind}")
+        out = components.connected_components(e)
+        assert made == ["cc"] and out.dtypes == [("v", "bigint" if kind == "long" else "int"), ("label", "bigint" if kind == "long" else "int")]
+        rounds = components.connected_components(e, local=10)
+        assert len(made) > 3 and labels_of(out) == labels_of(rounds) and out.count() == rounds.count() == len({v for p in pairs if None not in p for v in p})
+        made.clear()
+
+
 def test_components_and_depths(spark):
     e = undirected(spark, [(i, i + 1) for i in range(6)] + [(10, 11)])
     assert labels_of(components.connected_components(e)) == {**{i: 0 for i in range(7)}, 10: 10, 11: 10}
