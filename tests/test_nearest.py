@@ -34,3 +34,10 @@ def test_profile_of_many_vectors_in_time(spark, many):
     deg = np.bincount(np.array(sorted(many[1])).ravel())
     assert (row["n"], row["m"], row["max_degree"], row["median_degree"]) == (len(deg), len(many[1]), deg.max(), np.median(deg))
     assert time.time() - began < 120
+
+
+def test_degrees_of_many_vectors_in_time(spark, many):
+    began = time.time()
+    found = {r["v"]: r["deg"] for r in catalog.queries()["degree_knn"](spark, many[0]).collect()}
+    assert found == dict(enumerate(np.bincount(np.array(sorted(many[1])).ravel()).tolist()))
+    assert time.time() - began < 120
