@@ -1,13 +1,15 @@
-"""Nearest vectors against brute force; each of these tests fails on a plain cross join, by an error or by time."""
+"""Nearest vectors against the SQL and against brute force; each of these tests fails on a plain cross join, by an error or by time."""
 
 import time
 
+import duckdb
 import numpy as np
 import pyarrow as pa
 import pyarrow.parquet as pq
 import pytest
 
 from graphchunk import catalog
+from graphchunk.operators import nearest
 
 
 def write(folder, ids, vectors):
@@ -16,6 +18,30 @@ def write(folder, ids, vectors):
     return str(folder)
 
 
+def sql(folder, query):
+    with duckdb.connect() as db:
+        db.execute(f"CREATE VIEW embeddings AS SELECT * FROM '{folder}/embeddings.parquet'")
+        return sorted(db.execute(catalog.oracle_sql()[query]).fetchall())
+
+
+@pytest.mark.parametrize("sizes", [(2048, 1024), (7, 5), (3, 40)])
+def test_odd_vectors_are_ranked_as_in_the_sql(spark, tmp_path, monkeypatch, sizes):
+    monkeypatch.setattr(nearest, "LEFT", sizes[0])
+    monkeypatch.setattr(nearest, "RIGHT", sizes[1])
+    r = np.random.default_rng(1)
+    x = r.integers(-1, 2, (60, 3)).astype(np.float32).tolist()  # few directions: ties, and vectors without a direction
+    x += [None, [0.0, 0.0, 0.0], [float("inf"), 1.0, 0.0], [float("nan"), 0.0, 1.0], [1e-30, 2e-30, 0.0], [3e38, 1e38, 0.0]]
+    ids = [*range(100, 160), 5, 6, 7, 8, 9, 9]  # one id twice
+    d = write(tmp_path, ids, x)
+    assert sorted(map(tuple, catalog.queries()["edges_knn"](spark, d).collect())) == sql(d, "edges_knn")
+
+
+@pytest.mark.parametrize("n", [0, 1, 2, 11])
+def test_few_vectors(spark, tmp_path, n):
+    d = write(tmp_path, range(n), np.random.default_rng(n).normal(size=(n, 4)).astype(np.float32).tolist())
+    assert sorted(map(tuple, catalog.queries()["edges_knn"](spark, d).collect())) == sql(d, "edges_knn")
+
+
 @pytest.fixture(scope="module")
 def many(tmp_path_factory):
     """More vectors than a block holds, and their neighbours by brute force."""
@@ -41,3 +67,10 @@ def test_degrees_of_many_vectors_in_time(spark, many):
     found = {r["v"]: r["deg"] for r in catalog.queries()["degree_knn"](spark, many[0]).collect()}
     assert found == dict(enumerate(np.bincount(np.array(sorted(many[1])).ravel()).tolist()))
     assert time.time() - began < 120
+
+
+def test_edges_of_many_vectors_in_time(spark, many):
+    began = time.time()
+    found = {(r["src"], r["dst"]) for r in catalog.queries()["edges_knn"](spark, many[0]).collect()}
+    assert found == many[1] | {(b, a) for a, b in many[1]}
+    assert time.time() - began < 120
