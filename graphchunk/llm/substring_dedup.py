@@ -5,14 +5,16 @@ first grouped: each window is assigned to the ``anchor``-word run of least hash
 anchor form a *piece*, a stretch of a path in the graph.  Equal windows have equal anchors, so an anchor seen once proves that none of
 its windows repeats.
 
-1. Anchors are counted (one aggregation of two hashes per piece) and pieces with a repeated anchor are kept (a join).
-2. Where all pieces of an anchor are alike, a piece is a repeated nonbranching stretch.  Per distinct piece an aggregation tells whether
-   all occurrences have the same successor and the same predecessor; a join brings that to the occurrences, and runs of pieces
-   with only such links compact to one path, named after its first piece.  The end of a document counts as a branch, so that every
-   occurrence of a path is complete.
-3. Occurrences of a path that occurs more than once, and the windows of pieces whose anchor has different pieces (ends of shared
-   passages, edits), are looked up at their source coordinates: the words are read there and a 128-bit BLAKE2 digest of them is taken.
-   Only spans whose words have the same digest are the same span; the first by (document, text hash, start) stays.
+1. Pieces are written once.  Anchors are counted (one aggregation of two hashes per piece) and pieces with a repeated anchor are kept
+   (a join).
+2. Per distinct piece an aggregation tells whether all occurrences have the same successor and the same predecessor; a join brings
+   that to the occurrences, and runs of pieces with only such links compact to one path, named after its first piece.  The end of a
+   document counts as a branch, so that every occurrence of a path is complete.
+3. Two kinds of spans are looked up at their source coordinates: the words are read there and a 128-bit BLAKE2 digest of them is taken.
+   One kind is every occurrence of a path that occurs more than once, as a whole.  The other is every window of a piece whose anchor
+   has different pieces (ends of shared passages, edits), in the smallest document that holds the piece: alike pieces elsewhere
+   start later, and go with their paths.  Only spans whose words have the same digest are the same span; the first by (document,
+   text hash, start) stays.
 
 Words covered by a window that also starts earlier are removed.  Every step is an aggregation or an equi-join on hashed keys, whose
 heaviest keys are salted; no group of occurrences meets in one task.  The 64-bit hashes only choose what is looked up: nothing is removed
@@ -45,6 +47,7 @@ U = np.uint64
 NO_ID = -(2**63)
 LOW32 = 0xFFFFFFFF
 WORD_AND_GAP = re.compile(rb"[^ \t-\r]+[ \t-\r]*")
+GAPS, TO_SPACES = re.compile(rb"  +"), bytes.maketrans(b"\t\n\v\f\r", b" " * 5)
 
 
 def pieces_of(w: Words, window: int, anchor: int) -> dict[str, np.ndarray]:
@@ -81,22 +84,19 @@ def keyed(docs: DataFrame, *more: Column) -> DataFrame:
     return docs.select(F.coalesce(F.col("doc_id"), F.lit(NO_ID)).cast("long").alias("doc"), F.xxhash64("text").bitwiseAND(F.lit(LOW32)).alias("th"), F.col("text").alias("_text"), *more)
 
 
-def _pieces(docs: DataFrame, window: int, anchor: int, placed: bool) -> DataFrame:
-    """(a, c) of all pieces; with ``placed`` also doc, at (start word and text hash in one number) and n."""
-    names = ["a", "c", "doc", "at", "n"] if placed else ["a", "c"]
+def _pieces(docs: DataFrame, window: int, anchor: int) -> DataFrame:
+    """(a, c, doc, at, n) of all pieces; ``at`` is start word and text hash in one number."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             doc, th, text = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(2)
             for start, size in spans(text):
                 p = pieces_of(Words(text.slice(start, size)), window, anchor)
-                cols = [pa.array(p["a"].view(np.int64)), pa.array(p["c"].view(np.int64))]
-                if placed:
-                    row = p["text"] + start
-                    cols += [pa.array(doc[row]), pa.array((p["pos"] << 32) | th[row]), pa.array(p["n"].astype(np.int32))]
-                yield pa.RecordBatch.from_arrays(cols, names=names)
+                row = p["text"] + start
+                cols = [pa.array(c) for c in (p["a"].view(np.int64), p["c"].view(np.int64), doc[row], (p["pos"] << 32) | th[row], p["n"].astype(np.int32))]
+                yield pa.RecordBatch.from_arrays(cols, names=["a", "c", "doc", "at", "n"])
 
-    return keyed(docs).mapInArrow(run, "a long, c long" + ", doc long, at long, n int" * placed)
+    return keyed(docs).mapInArrow(run, "a long, c long, doc long, at long, n int")
 
 
 BITSET_WORDS = 1 << 17
@@ -128,23 +128,36 @@ def marked(rows: DataFrame, bits: DataFrame, wanted: bool) -> DataFrame:
     return joined.where(is_set if wanted else ~is_set).drop("_bit", "_word", "_mask")
 
 
-def paths(clean: DataFrame) -> DataFrame:
-    """Compaction: (head, doc, th, pos, total) for every occurrence of every path; clean has doc, th, pos, n, c."""
+def paths(found: DataFrame) -> DataFrame:
+    """Compaction: (doc, th, pos, n, run, head, open) of every piece; found has doc, th, pos, n, c, ragged.
+
+    A path's occurrence is the pieces of a ``run`` of (doc, th), and ``head``, of its first piece, names the path.  ``open`` marks pieces of
+    ragged anchors in the smallest document that holds them.
+    """
     in_text = Window.partitionBy("doc", "th").orderBy("pos")
     linked = materialise(
-        clean.select(
-            "doc", "th", "pos", "n", "c",
+        found.select(
+            "doc", "th", "pos", "n", "c", "ragged",
             F.when(F.lag(F.col("pos") + F.col("n")).over(in_text) == F.col("pos"), F.lag("c").over(in_text)).alias("prev"),
             F.when(F.lead("pos").over(in_text) == F.col("pos") + F.col("n"), F.lead("c").over(in_text)).alias("next"),
         ),
         "linked",
     )
     alone = lambda c: (F.count(c) == F.count(F.lit(1))) & (F.min(c) == F.max(c))
-    flags = materialise(linked.groupBy("c").agg(alone("prev").alias("left_ok"), alone("next").alias("right_ok"), F.count(F.lit(1)).alias("_n")), "flags")
+    of_piece = linked.groupBy("c").agg(alone("prev").alias("left_ok"), alone("next").alias("right_ok"), F.min("doc").alias("least"), F.count(F.lit(1)).alias("_n"))
+    flags = materialise(of_piece, "flags")
     both = salted_join(linked, flags, ["c"], "_n", ["doc", "th"])
     goes_on = F.col("prev").isNotNull() & F.coalesce("left_ok", F.lit(False)) & F.coalesce(F.lag("right_ok").over(in_text), F.lit(False))
     runs = both.withColumn("starts", ~goes_on).withColumn("run", F.sum(F.col("starts").cast("int")).over(in_text))
-    out = runs.groupBy("doc", "th", "run").agg(F.max(F.when(F.col("starts"), F.col("c"))).alias("head"), F.min("pos").alias("pos"), F.sum("n").alias("total"))
+    head = F.when(F.col("starts"), F.col("c")).alias("head")
+    out = materialise(runs.select("doc", "th", "pos", "n", "run", head, (F.col("ragged") & (F.col("doc") == F.col("least"))).alias("open")), "runs")
+    discard(linked, flags)
+    return out
+
+
+def occurrences(runs: DataFrame) -> DataFrame:
+    """(head, doc, th, pos, total) of every occurrence of every path."""
+    out = runs.groupBy("doc", "th", "run").agg(F.max("head").alias("head"), F.min("pos").alias("pos"), F.sum("n").alias("total"))
     return out.select("head", "doc", "th", "pos", F.col("total").cast("long").alias("total"))
 
 
@@ -178,13 +191,13 @@ def looked_up(docs: DataFrame, wanted: DataFrame, window: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             doc, th, at = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(2)
+            ends, asked = at.offsets.to_pylist(), list(zip(*(at.values.field(k).to_pylist() for k in ("pos", "n", "whole"))))
             for start, size in spans(batch.column(3)):
                 found, sizes, rows, places = [], [], [], []
                 for i, text in enumerate(texts_of(batch.column(3).slice(start, size)), start):
                     runs = Runs(text.split())
-                    for r in at[i].as_py():
-                        pos, n = r["pos"], r["n"]
-                        width, steps = (n + window - 1, 1) if r["whole"] else (window, n)
+                    for pos, n, whole in asked[ends[i] : ends[i + 1]]:
+                        width, steps = (n + window - 1, 1) if whole else (window, n)
                         found += runs.digests(width, range(pos, pos + steps))
                         sizes += [width] * steps
                         rows += [i] * steps
@@ -199,18 +212,21 @@ def looked_up(docs: DataFrame, wanted: DataFrame, window: int) -> DataFrame:
 
 def repeated_spans(docs: DataFrame, window: int = 20, anchor: int = 6) -> DataFrame:
     """(doc, th, spans): word ranges [start, stop) of each document that repeat something earlier."""
-    seen = _pieces(docs, window, anchor, False).groupBy("a").agg(F.count(F.lit(1)).alias("_n"), F.min("c").alias("_lo"), F.max("c").alias("_hi"))
+    pieces = materialise(_pieces(docs, window, anchor), "all-pieces")
+    seen = pieces.groupBy("a").agg(F.count(F.lit(1)).alias("_n"), F.min("c").alias("_lo"), F.max("c").alias("_hi"))
     seen = materialise(seen.where("_n > 1").select("a", (F.col("_lo") != F.col("_hi")).alias("ragged"), "_n"), "anchors")
-    found = salted_join(_pieces(docs, window, anchor, True), seen, ["a"], "_n", ["doc", "at"])
+    found = salted_join(pieces, seen, ["a"], "_n", ["doc", "at"])
     found = materialise(found.select("doc", F.col("at").bitwiseAND(F.lit(LOW32)).alias("th"), F.shiftright("at", 32).alias("pos"), "n", "c", "ragged"), "pieces")
-    discard(seen)
-    once = ["doc", "th", "pos"]
-    of_paths = materialise(paths(found.where("not ragged").repartition("doc", "th").dropDuplicates(once)), "paths")
+    discard(seen, pieces)
+    runs = paths(found.repartition("doc", "th").dropDuplicates(["doc", "th", "pos"]))
+    discard(found)
+    of_paths = materialise(occurrences(runs), "paths")
     again = repeats(of_paths, ["head", "total"])
     whole = salted_join(of_paths, again, ["head", "total"], "_n", ["doc", "th"]).select("doc", "th", "pos", F.col("total").cast("int").alias("n"), F.lit(True).alias("whole"))
-    ragged = found.where("ragged").select("doc", "th", "pos", "n", F.lit(False).alias("whole")).dropDuplicates(once)
-    spans_ = materialise(looked_up(docs, materialise(whole.unionByName(ragged), "wanted"), window), "lookups")
-    discard(found, of_paths)
+    single = runs.where("open").select("doc", "th", "pos", "n", F.lit(False).alias("whole"))
+    wanted = materialise(whole.unionByName(single), "wanted")
+    discard(runs, of_paths)
+    spans_ = materialise(looked_up(docs, wanted, window), "lookups")
     digest = ["d0", "d1", "size"]
     later = salted_join(spans_, repeats(spans_, digest), digest, "_n", ["doc", "th"]).where(F.struct("doc", "th", "pos") > F.col("_first"))
     out = later.groupBy("doc", "th").agg(F.collect_list(F.struct(F.col("pos").alias("start"), (F.col("pos") + F.col("size")).alias("stop"))).alias("spans"))
@@ -219,6 +235,22 @@ def repeated_spans(docs: DataFrame, window: int = 20, anchor: int = 6) -> DataFr
     return out
 
 
+def merged(column: pa.Array) -> list[list[dict] | None]:
+    """Per row of a list column of (start, stop): the union of its ranges, as ranges apart from one another; None for null."""
+    row = np.repeat(np.arange(len(column)), np.diff(column.offsets.to_numpy()))
+    first, last = column.offsets[0].as_py(), column.offsets[-1].as_py()
+    start, stop = (column.values.field(k).to_numpy(zero_copy_only=False)[first:last] + (row << 40) for k in ("start", "stop"))
+    order = np.argsort(start, kind="stable")
+    start, stop, row = start[order], np.maximum.accumulate(stop[order]), row[order]
+    head = np.flatnonzero(np.append(True, start[1:] > stop[:-1])[: len(start)])
+    tail = np.append(head[1:], len(start))[: len(head)] - 1
+    out: list[list[dict] | None] = [[] if valid else None for valid in column.is_valid().to_pylist()]
+    low = (1 << 40) - 1
+    for i, a, b in zip(row[head].tolist(), (start[head] & low).tolist(), (stop[tail] & low).tolist()):
+        out[i].append({"start": a, "stop": b})
+    return out
+
+
 def removed_words(n_words: int, ranges: list | None) -> np.ndarray:
     """Mask of the words that the ranges cover."""
     edge = np.zeros(n_words + 1, np.int64)
@@ -236,7 +268,7 @@ def with_spans(docs: DataFrame, found: DataFrame, make: Callable[[pa.RecordBatch
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ranges = batch.column(batch.num_columns - 1).to_pylist() if batch.num_columns > len(names) else [None] * batch.num_rows
+            ranges = merged(batch.column(batch.num_columns - 1)) if batch.num_columns > len(names) else [None] * batch.num_rows
             yield make(batch, ranges)
 
     plain = marked(rows, bits, False).select(*names).mapInArrow(run, schema)
@@ -244,18 +276,28 @@ def with_spans(docs: DataFrame, found: DataFrame, make: Callable[[pa.RecordBatch
     return plain.unionByName(joined)
 
 
+def one_spaced(text: bytes) -> bytes:
+    """The words of a text joined by one space."""
+    return GAPS.sub(b" ", text.translate(TO_SPACES)).strip(b" ")
+
+
 def digests(batch: pa.RecordBatch, ranges: list) -> pa.RecordBatch:
     """n_words, n_removed and kept_sha256 of each document; the fourth column of the batch is doc_id."""
     n_words, n_removed, sha = [], [], []
-    for text, spans_ in zip(batch.column(2), ranges):
-        words = text.as_py().encode().split() if text.is_valid else []
-        kept = words
+    for text, spans_ in zip(texts_of(batch.column(2)), ranges):
+        kept = one_spaced(text)
+        n = kept.count(b" ") + 1 if kept else 0
+        left = n
         if spans_:
-            gone = removed_words(len(words), spans_)
-            kept = [x for x, g in zip(words, gone.tolist()) if not g]
-        n_words.append(len(words))
-        n_removed.append(len(words) - len(kept))
-        sha.append(hashlib.sha256(b" ".join(kept)).hexdigest())
+            words, parts, at = kept.split(b" "), [], 0
+            for r in spans_:
+                parts += words[at : r["start"]]
+                at = r["stop"]
+            parts += words[at:]
+            kept, left = b" ".join(parts), len(parts)
+        n_words.append(n)
+        n_removed.append(n - left)
+        sha.append(hashlib.sha256(kept).hexdigest())
     return pa.RecordBatch.from_arrays([batch.column(3), pa.array(n_words, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(sha, pa.string())], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
 
 
